@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import mixing, quality
+from . import mixing, packing, quality
 
 QUERIES = {
+    "op8_pack_sequences": packing.query,
     "op9_mix_sources": mixing.query,
     "op10_quality_outliers": quality.query,
 }
