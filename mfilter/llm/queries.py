@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from . import mixing, packing, quality
+from . import mixing, packing, quality, warc
 
 QUERIES = {
+    "op7_warc_archives": warc.query,
     "op8_pack_sequences": packing.query,
     "op9_mix_sources": mixing.query,
     "op10_quality_outliers": quality.query,
 }
 
 ORACLES = {
+    "op7_warc_archives": warc.ORACLE,
     "op9_mix_sources": mixing.ORACLE,
 }
