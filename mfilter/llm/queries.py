@@ -2,9 +2,10 @@
 
 from __future__ import annotations
 
-from . import mixing, packing, quality, warc
+from . import mixing, neardup, packing, quality, warc
 
 QUERIES = {
+    "op1_embedding_neardup": neardup.query,
     "op7_warc_archives": warc.query,
     "op8_pack_sequences": packing.query,
     "op9_mix_sources": mixing.query,
