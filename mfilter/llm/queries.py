@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from . import mixing, neardup, packing, quality, warc
+from . import mixing, neardup, packing, quality, setjoin, warc
 
 QUERIES = {
     "op1_embedding_neardup": neardup.query,
+    "op3_ngram_jaccard": setjoin.query,
     "op7_warc_archives": warc.query,
     "op8_pack_sequences": packing.query,
     "op9_mix_sources": mixing.query,
