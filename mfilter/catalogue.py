@@ -1,4 +1,6 @@
 """All queries of the library by name, with their SQL."""
 
-QUERIES: dict = {}
-ORACLES: dict = {}
+from .plans import methods
+
+QUERIES = dict(methods.QUERIES)
+ORACLES = dict(methods.ORACLES)
