@@ -43,6 +43,7 @@ class FilterParams:
     seed: int = 1
     family: str = "frac"
     blocks: int = 1
+    block_seed: int = 0
 
     @staticmethod
     def for_load(n: int, k: int = 5, gamma: float = BEST_LOAD, **more) -> FilterParams:
@@ -69,7 +70,12 @@ class FilterParams:
             raise ValueError(f"filters differ: {self} and {other}")
 
     def reseed(self, by: int = 101, m: int | None = None) -> FilterParams:
-        return replace(self, seed=self.seed + by, m=m or self.m)
+        """Independent functions; a key stays in its block."""
+        return replace(self, seed=self.seed + by, m=m or self.m, block_seed=self._block_seed)
+
+    @property
+    def _block_seed(self) -> int:
+        return self.block_seed or self.seed
 
     def to_json(self) -> str:
         return json.dumps(asdict(self), sort_keys=True)
@@ -100,8 +106,8 @@ class FilterParams:
         if self.blocks == 1:
             return F.lit(0).cast("long")
         if self.family == "xx":
-            return F.pmod(F.xxhash64(F.lit(self.seed - 1), key), F.lit(self.blocks))
-        return F.conv(F.substring(F.md5(F.concat(F.lit(f"{self.seed}:block:"), key.cast("string"))), 1, 8), 16, 10).cast("long") % self.blocks
+            return F.pmod(F.xxhash64(F.lit(self._block_seed - 1), key), F.lit(self.blocks))
+        return F.conv(F.substring(F.md5(F.concat(F.lit(f"{self._block_seed}:block:"), key.cast("string"))), 1, 8), 16, 10).cast("long") % self.blocks
 
     def positions(self, key: Column) -> Column:
         """Distinct positions of a key over all blocks; a position that two functions share counts once."""
@@ -127,7 +133,7 @@ class FilterParams:
     def block_sql(self, key: str) -> str:
         if self.blocks == 1:
             return "0"
-        return f"(('0x' || substr(md5('{self.seed}:block:' || ({key})::VARCHAR), 1, 8))::BIGINT % {self.blocks})"
+        return f"(('0x' || substr(md5('{self._block_seed}:block:' || ({key})::VARCHAR), 1, 8))::BIGINT % {self.blocks})"
 
     def positions_sql(self, key: str, m: str | None = None) -> str:
         base = f"{self.block_sql(key)} * ({m or self.m}) + " if self.blocks > 1 else ""

@@ -131,7 +131,7 @@ def build_blocks(df: DataFrame, params: FilterParams, key: str = "key", weight:
     keys = counts.groupBy("block_id").agg(F.count(F.lit(1)).alias("n_keys"))
     cells = counts.select("block_id", F.explode(F.array_distinct(F.array(*[s.cast("long") for s in params.slots(F.col("key"))]))).alias("pos"), "f")
     cells = cells.select("block_id", "pos", F.col("f").alias("cnt"))
-    zeros = keys.select("block_id", F.explode(F.sequence(F.lit(0), F.lit(params.m - 1))).cast("long").alias("pos"), F.lit(0).cast("long").alias("cnt"))
+    zeros = keys.select("block_id", F.explode(F.sequence(F.lit(0).cast("long"), F.lit(params.m - 1).cast("long"))).alias("pos"), F.lit(0).cast("long").alias("cnt"))
     listed = cells.unionByName(zeros).groupBy("block_id", "pos").agg(F.sum("cnt").alias("cnt")).groupBy("block_id").agg(
         F.sort_array(F.collect_list(F.struct("pos", "cnt"))).alias("l")
     )
