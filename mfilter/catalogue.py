@@ -1,6 +1,6 @@
 """All queries of the library by name, with their SQL."""
 
-from .plans import methods
+from .plans import methods, surface
 
-QUERIES = dict(methods.QUERIES)
-ORACLES = dict(methods.ORACLES)
+QUERIES = methods.QUERIES | surface.QUERIES
+ORACLES = methods.ORACLES | surface.ORACLES
