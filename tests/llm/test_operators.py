@@ -1,0 +1,384 @@
+import hashlib
+import re
+import zlib
+from collections import Counter, deque
+
+import numpy as np
+import pytest
+from conftest import same
+from pyspark.sql import functions as F
+
+from mfilter.llm import common, language, maintext, mixing, neardup, packing, quality, secrets, setjoin, sharding, warc
+
+DOCS = "doc_id long, text string, lang string, source string, n_chars long"
+WORDS = re.compile(r"[^\x20\x09-\x0D]+")
+
+
+def docs_of(spark, rows):
+    return spark.createDataFrame([(i, t, la, s, len(t) if t is not None else None) for i, t, la, s in rows], DOCS)
+
+
+def odd_rows():
+    long = " ".join(f"w{i}" for i in range(30_000))
+    return [
+        (1, None, None, None), (2, "", "en", "s"), (3, " \n\t", None, "s"), (4, "one", "en", None), (4, "one", "en", None),
+        (5, long, "en", "s"), (6, long, "en", "s"), (7, "a b c d e f g h", "fr", "t"), (8, "a b c d e f g h", "fr", "t"), (None, "no id", "de", "t"),
+    ]
+
+
+def with_clash(df):
+    """Extra columns with names that the operators use themselves."""
+    for name in ("size", "rid", "n", "key", "_b", "start", "kept", "component"):
+        df = df.withColumn(name, F.lit("x"))
+    return df
+
+
+def components(ids, linked):
+    comp = {}
+    for a in sorted(ids):
+        if a not in comp:
+            comp[a], todo = a, deque([a])
+            while todo:
+                for b in linked[todo.popleft()]:
+                    if b not in comp:
+                        comp[b] = a
+                        todo.append(b)
+    return comp
+
+
+def test_components_of_chains_stars_and_pairs(spark):
+    edges = [(i, i + 1) for i in range(1, 60)] + [(100, i) for i in range(101, 180)] + [(200, 201), (201, 200), (300, 300)]
+    got = {r["node"]: r["component"] for r in common.components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {**dict.fromkeys(range(1, 61), 1), **dict.fromkeys(range(100, 180), 100), 200: 200, 201: 200}
+    assert common.components(spark.createDataFrame([], "a long, b long")).count() == 0
+
+
+# 1 -----------------------------------------------------------------------------------------------------------------------
+
+
+def brute_vectors(rows, cosine):
+    good = {i: np.array(v, float) for i, v in rows if i is not None and v and all(x is not None and np.isfinite(x) for x in v) and any(v)}
+    cos = lambda a, b: len(a) == len(b) and a @ b / np.linalg.norm(a) / np.linalg.norm(b) >= cosine
+    linked = {i: [j for j in good if j != i and cos(good[i], good[j])] for i in good}
+    comp = components(good, linked)
+    return {i: (len(linked.get(i, [])), comp.get(i, i)) for i, _ in rows}
+
+
+@pytest.mark.parametrize("tile", [8, 64, 4096])
+def test_vectors_against_brute_force(spark, tile):
+    rng = np.random.default_rng(0)
+    centres = rng.standard_normal((9, 10))
+    rows = [(i, [float(x) for x in np.float32(centres[i % 9] + 0.25 * rng.standard_normal(10))]) for i in range(150)]
+    rows += [(150, rows[0][1]), (151, None), (152, [0.0] * 10), (153, [1.0, None] + [0.0] * 8), (154, [float("nan")] * 10), (155, []), (156, [1.0] * 3), (157, [2.0] * 3), (None, rows[1][1])]
+    df = with_clash(spark.createDataFrame(rows, "vec_id long, embedding array<float>"))
+    got = {r["vec_id"]: (r["n_links"], r["component_id"], r["kept"]) for r in neardup.near_duplicates(df, tile=tile).collect()}
+    want = brute_vectors(rows, 0.9)
+    assert {k: v[:2] for k, v in got.items()} == want
+    assert all(v[2] == (v[1] == k or k is None) for k, v in got.items())
+
+
+def test_vectors_of_an_empty_table(spark):
+    assert neardup.near_duplicates(spark.createDataFrame([], "vec_id long, embedding array<float>")).count() == 0
+
+
+# 2 -----------------------------------------------------------------------------------------------------------------------
+
+PAGES = {
+    "<p>a &amp; b\n c<br>d</p>": "a & b c d",
+    "<html><body><nav><a href=x>Home</a></nav><div class=cookie-notice>We use cookies, ok?</div><div class='wrap has-sidebar'><div class=post-content><h1>Title</h1><p>First, with commas, and long enough to count as a paragraph.<p>Second, also here.<ul><li>one<li>two</ul></div><div class=sidebar><p>Side, side, side, side, with commas.</div></div><form><p>Join, now</form><div class=comments><p>Reader, says, many, things, with commas, and more.</div><footer>x</footer></body></html>": "Title\n\nFirst, with commas, and long enough to count as a paragraph.\n\nSecond, also here.\n\none\n\ntwo",
+    "<main><article><p>a b</p></article><section class=comments><p>no, no, no</p></section></main>": "a b",
+    "just &lt;text&gt;": "just <text>",
+    "<div>" * 3000 + "deep" + "</div>" * 3000: "deep",
+    "<script>var t='<p>no</p>'</script><style>p{}</style><!-- <p>no</p> --><p>yes</p>": "yes",
+    "<p>cut <b>off": "cut off",
+    "": "",
+    None: "",
+}
+
+
+def test_main_text(spark):
+    df = with_clash(spark.createDataFrame([(i, "u", h) for i, h in enumerate(PAGES)], "page_id long, url string, html string"))
+    got = {r["page_id"]: r for r in maintext.extract_pages(df).collect()}
+    assert [got[i]["text"] for i in range(len(PAGES))] == list(PAGES.values())
+    assert all(r["n_chars"] == len(r["text"]) for r in got.values())
+
+
+def test_main_text_of_the_given_pages_is_the_article(spark, sf):
+    import html
+
+    pages = {r["page_id"]: r["html"] for r in common.table(spark, sf, "pages").collect()}
+    for r in maintext.query(spark, sf).collect():
+        inner = re.search(r"<article>(.*?)</article>", pages[r["page_id"]], re.S)[1]
+        parts = [" ".join(html.unescape(re.sub("<[^>]+>", " ", re.sub("</?b>", "", p))).split()) for p in re.split("</?(?:p|h1)>", inner)]
+        assert r["text"] == "\n\n".join(p for p in parts if p)
+
+
+# 3 -----------------------------------------------------------------------------------------------------------------------
+
+
+def brute_texts(rows, size=5, similarity=0.8):
+    sets = {}
+    for i, text in rows:
+        w = WORDS.findall(text or "")
+        if w and i is not None:
+            sets[i] = {tuple(w[k : k + size]) for k in range(max(1, len(w) - size + 1))}
+    links = {i: [j for j in sets if j != i and len(sets[i] & sets[j]) >= similarity * len(sets[i] | sets[j]) - 1e-9] for i in sets}
+    comp = components(sets, links)
+    return {i: (len(links.get(i, [])), comp.get(i, i)) for i, _ in rows}
+
+
+@pytest.mark.parametrize("options", [{}, {"leaf": 16, "tile": 20}])
+def test_similar_texts_against_brute_force(spark, options):
+    rng = np.random.default_rng(0)
+    base = [f"w{k}" for k in range(120)]
+    rows = [(i, " ".join(w if rng.random() > 0.012 else f"x{i}_{k}" for k, w in enumerate(base))) for i in range(90)]
+    rows += [(200, None), (201, ""), (202, "a b"), (203, "a b"), (204, "a b c"), (205, " \n"), (None, "a b")]
+    df = with_clash(spark.createDataFrame(rows, "doc_id long, text string"))
+    got = {r["doc_id"]: (r["n_links"], r["component_id"]) for r in setjoin.similar_texts(df, **options).collect()}
+    assert got == brute_texts(rows)
+
+
+def test_similar_texts_of_the_given_documents(spark, sf):
+    rows = [(r["doc_id"], r["text"]) for r in common.table(spark, sf, "documents").select("doc_id", "text").collect()]
+    got = {r["doc_id"]: (r["n_links"], r["component_id"]) for r in setjoin.query(spark, sf).collect()}
+    assert got == brute_texts(rows)
+
+
+def test_near_copy_stage_keeps_one_of_each_group(spark):
+    rows = odd_rows()
+    kept = setjoin.stage(spark, docs_of(spark, rows), "").collect()
+    assert Counter(r["doc_id"] for r in kept) == Counter([1, 2, 3, 4, 4, 5, 7, None])
+
+
+# 4 -----------------------------------------------------------------------------------------------------------------------
+
+
+@pytest.fixture(scope="module")
+def scanner():
+    return secrets.Scanner()
+
+
+def test_forest_on_findings_that_it_has_not_seen(scanner):
+    fresh = secrets.labelled_findings(1200, seed=99)
+    x = np.array([secrets.describe(t, s, e, p, scanner.lexicon) for t, s, e, p, _ in fresh])
+    right = (scanner.forest.score(x) >= 0.5) == np.array([f[4] == 1 for f in fresh])
+    assert right.mean() > 0.98
+
+
+def test_scan_and_redact(spark, scanner):
+    key, word, digest = "AKIA" + "Q7ZX2M4KD9PWLT3B", "password=b7db7aa4a5fcc78305", "1beb58b8af68854f0e01b4ad40cdbb6ae7f578ae"
+    text = f"before {key} and {word} then token = \"{digest}\" after 4344038194988314 keitlichenlichkeitbe"
+    rows = [(1, text, "en", "s"), (2, None, None, None), (3, "", "en", "s"), (4, "plain words only", "en", "s")]
+    df = docs_of(spark, rows)
+    found = [r for r in secrets.scan(with_clash(df), scanner).collect() if r["is_secret"]]
+    assert sorted(text[r["start"] : r["start"] + r["length"]] for r in found) == sorted([key, word.split("=")[1], digest])
+    assert {r["value_sha256"] for r in found} >= {hashlib.sha256(key.encode()).hexdigest()}
+    out = {r["doc_id"]: r for r in secrets.redact(df, scanner).collect()}
+    assert out[1]["text"] == text.replace(key, "[SECRET]").replace(word, "password=[SECRET]").replace(digest, "[SECRET]")
+    assert out[1]["n_chars"] == len(out[1]["text"]) and out[4]["text"] == "plain words only" and out[2]["text"] is None
+
+
+def test_scan_of_the_given_documents(spark, sf):
+    planted = re.compile(r'AKIA[A-Z0-9]{16}|(?<=password=)[0-9a-f]{18}|(?<=token = ")[0-9a-f]{40}')
+    want = {(r["doc_id"], m.start()) for r in common.table(spark, sf, "documents").collect() for m in planted.finditer(r["text"] or "")}
+    assert {(r["doc_id"], r["start"]) for r in secrets.query(spark, sf).where("is_secret").collect()} >= want
+
+
+# 5 -----------------------------------------------------------------------------------------------------------------------
+
+
+def test_shards(spark, sf, duck):
+    same(sharding.query(spark, sf), duck, sharding.ORACLE)
+    store = sharding.Store(spark, common.work_path(spark, "store"))
+    for i in range(6):
+        store.append(spark.range(i * 1000, i * 1000 + 1000), rows=300)
+    before = store.manifest()
+    assert before["version"] == 6 and len(before["shards"]) >= 24
+    store.compact(target=100_000)
+    after = store.manifest()
+    assert len(after["shards"]) < len(before["shards"]) and after["version"] > 6
+    assert sorted(r["id"] for r in store.read().collect()) == list(range(6000)) and store.read(3).count() == 3000
+    assert not store._publish({"version": after["version"], "schema": None, "shards": {}})
+    with pytest.raises(sharding.Conflict):
+        store.commit({}, list(before["shards"])[:1])
+    assert store.vacuum() >= 6 and store.read().count() == 6000
+    empty = sharding.Store(spark, common.work_path(spark, "store"))
+    empty.append(spark.range(0))
+    assert empty.read().count() == 0 and empty.compact() == 1
+
+
+# 6 -----------------------------------------------------------------------------------------------------------------------
+
+
+def test_language_on_rows_held_out(spark, sf):
+    rows = language.query(spark, sf).collect()
+    truth = {r["doc_id"]: r["lang"] for r in common.table(spark, sf, "documents").select("doc_id", "lang").collect()}
+    held = [r for r in rows if r["held_out"]]
+    assert all(r["held_out"] == (zlib.crc32(str(r["doc_id"]).encode()) % 3 == 1) for r in rows) and len(rows) == len(truth)
+    assert np.mean([r["lang_pred"] == truth[r["doc_id"]] for r in held]) > 0.95
+    assert all(0 <= r["score"] <= 1 for r in rows)
+
+
+def test_language_of_odd_rows(spark):
+    df = docs_of(spark, odd_rows() + [(20, "123 !!", "en", "s"), (21, "日本", "en", "s")])
+    model = language.fit(with_clash(df))
+    got = {r["doc_id"]: r for r in language.identify(df, model).collect()}
+    assert {i for i, r in got.items() if r["lang_pred"] == "und"} == {1, 2, 3, 20}
+    assert all(got[i]["score"] == 0 for i in (1, 2, 3, 20)) and got[21]["lang_pred"] in ("en", "fr", "de")
+    none = language.fit(df.limit(0))
+    assert {r["lang_pred"] for r in language.identify(df, none).collect()} == {"und"}
+    kept = language.stage(spark, df, "")
+    assert kept.columns == df.columns and {r["doc_id"] for r in kept.collect()} == {4, 5, 6, 7, 8, None, 21}
+
+
+# 7 -----------------------------------------------------------------------------------------------------------------------
+
+
+def test_archives_round_trip(spark, sf, duck):
+    same(warc.query(spark, sf), duck, warc.ORACLE)
+    long = "x" * 1200
+    rows = [(1, "u", long), (2, None, long), (3, "u\nv", long), (4, "u", "é"), (5, "u", "é"), (6, "u", None), (3, "w", long)]
+    df = with_clash(spark.createDataFrame(rows, "page_id long, url string, html string"))
+    folder = common.work_path(spark, "warc")
+    index = warc.write_archives(df, folder, archive_bytes=400)
+    got = warc.read_records(index, folder, gap=10, span=500).collect()
+    kinds = Counter((r["page"], r["record_type"], r["refers_to"]) for r in got)
+    assert kinds == Counter({("1", "revisit", "3"): 1, ("2", "revisit", "3"): 1, ("3", "response", None): 2, ("4", "response", None): 1, ("5", "response", None): 1, ("6", "response", None): 1})
+    for r in got:
+        if r["record_type"] == "response":
+            assert hashlib.sha1(r["block"]).hexdigest() == r["payload_digest"] and len(r["block"]) == r["payload_bytes"]
+    one = warc.read_records(index.where("page_id = 4"), folder).collect()
+    assert [bytes(r["block"]).decode() for r in one] == ["é"]
+
+
+# 8 -----------------------------------------------------------------------------------------------------------------------
+
+
+def test_word_by_word_ids_equal_the_tokenizer():
+    import random
+
+    ids = packing._Ids(packing.default_path())
+    rng = random.Random(1)
+    letters = "abcÀéß'sx 12  \x1c\x85́　<|endoftext|>..,!²½ªºµÿŸİıǅ_-\n\t日本😀Ⅷ"
+    for _ in range(1500):
+        s = "".join(rng.choice(letters) for _ in range(rng.randint(0, 40))) + rng.choice(["", "it's don'T <|endoftext|>x", "<|startoftext|>"])
+        assert ids.document(s) == ids.encode(s)
+
+
+def test_packs_hold_every_id_once(spark, sf):
+    from tokenizers import Tokenizer
+
+    tokenizer = Tokenizer.from_file(packing.default_path())
+    df = docs_of(spark, odd_rows()).unionByName(common.table(spark, sf, "documents"))
+    df = df.withColumn("doc_id", F.monotonically_increasing_id())
+    texts = {r["doc_id"]: r["text"] or "" for r in df.collect()}
+    rows = packing.pack(with_clash(df), packing.default_path()).collect()
+    by_doc, by_sequence = {}, {}
+    for r in rows:
+        by_doc.setdefault(r["doc_id"], []).append(r)
+        by_sequence.setdefault(r["sequence_id"], []).append(r)
+    assert set(by_doc) == set(texts)
+    for doc, parts in by_doc.items():
+        want = np.array(tokenizer.encode(texts[doc], add_special_tokens=False).ids + [2], "<u4").tobytes()
+        parts.sort(key=lambda r: r["start"])
+        assert b"".join(bytes(r["ids"]) for r in parts) == want
+        assert all(r["ids_crc32"] == zlib.crc32(bytes(r["ids"])) and r["doc_tokens"] == len(want) // 4 and r["length"] <= 4096 for r in parts)
+    for parts in by_sequence.values():
+        at = 0
+        for r in sorted(parts, key=lambda r: r["offset"]):
+            assert r["offset"] == at
+            at += r["length"]
+        assert at <= 4096
+    assert sum(r["length"] for r in rows) > 0.93 * 4096 * len(by_sequence)
+    assert packing.pack(df.limit(0), packing.default_path()).count() == 0
+
+
+def test_patterns_use_every_length_once():
+    rng = np.random.default_rng(2)
+    for _ in range(30):
+        counts = Counter(int(x) for x in rng.integers(1, 65, rng.integers(1, 400)))
+        patterns = packing.pack_histogram(dict(counts), 64)
+        used = Counter()
+        for lengths, n in patterns:
+            assert n > 0 and sum(lengths) <= 64
+            for x in lengths:
+                used[x] += n
+        assert used == counts
+
+
+# 9 -----------------------------------------------------------------------------------------------------------------------
+
+
+def test_mixture(spark, sf, duck):
+    same(mixing.query(spark, sf), duck, mixing.ORACLE)
+    rows = mixing.mix(with_clash(docs_of(spark, odd_rows())), block=16, bucket_rows=2).collect()
+    assert len(rows) == len(odd_rows())
+    per = {}
+    for r in rows:
+        assert r["taken"] <= 2 * r["size"] and r["target"] <= 2 * r["source_size"] + 1e-6
+        per.setdefault(r["source"], []).append(r)
+    for own in per.values():
+        assert abs(sum(r["taken"] for r in own) - own[0]["target"]) <= 16
+    assert mixing.mix(docs_of(spark, [])).count() == 0
+    assert {r["taken"] for r in mixing.mix(docs_of(spark, [(1, None, None, None), (2, " ", "en", "s")])).collect()} == {0}
+
+
+def test_quotas_are_those_of_dealing_seats_one_by_one(spark):
+    targets = {"a": 900.0, "b": 333.0, "c": 41.0, "d": 0.0, "e": 7.0}
+    df = spark.createDataFrame([(k, v) for k, v in targets.items()], "source_key string, target double")
+    got = {r["source_key"]: r["quota"] for r in mixing.apportion(df, 10).collect()}
+    seats = Counter()
+    for _ in range(int(sum(targets.values()) / 10 + 0.5)):
+        seats[max(targets, key=lambda k: targets[k] / (2 * seats[k] + 1))] += 1
+    assert got == {k: seats[k] for k in targets}
+
+
+# 10 ----------------------------------------------------------------------------------------------------------------------
+
+
+def brute_statistics(text):
+    w, places = WORDS.findall(text or ""), {}
+    for i in range(len(w) - 2):
+        places.setdefault(tuple(w[i : i + 3]), []).append(i)
+    covered = {i + k for at in places.values() if len(at) > 1 for i in at for k in range(3)}
+    seen, dup = set(), 0
+    for line in (text or "").split("\n"):
+        if WORDS.search(line):
+            dup += line in seen
+            seen.add(line)
+    return len(w), sum(map(len, w)), len(re.findall(r"[#*$%&|<>]", text or "")), dup, len(covered)
+
+
+def test_statistics_against_brute_force(spark, sf):
+    rows = odd_rows() + [(30, "x y z x y z x y", "en", "s"), (31, "a\na\n\n \na\nb", "en", "s"), (32, "# $|", "en", "s"), (33, "t " * 60, "en", "s")]
+    df = docs_of(spark, rows).unionByName(common.table(spark, sf, "documents").limit(60))
+    want = Counter((r["doc_id"], *brute_statistics(r["text"])) for r in df.collect())
+    got = quality.judge(with_clash(df)).collect()
+    assert Counter((r["doc_id"], r["n_words"], r["word_chars"], r["n_symbols"], r["n_dup_lines"], r["n_repeat_words"]) for r in got) == want
+    assert all(r["base_failed"] == (r["n_words"] < 50 or 100 * r["n_repeat_words"] > 50 * r["n_words"]) for r in got)
+    assert not any(r["kept"] for r in got if r["base_failed"])
+    assert quality.judge(docs_of(spark, [])).count() == 0
+
+
+def test_outliers_are_rejected_and_others_kept(spark):
+    rng = np.random.default_rng(5)
+    rows = [(i, " ".join("".join(rng.choice(list("abcdefgh"), rng.integers(2, 9))) for _ in range(rng.integers(60, 200))), "en", "s") for i in range(200)]
+    rows += [(1000 + i, " ".join(f"{w}***" for w in rows[i][1].split()), "en", "s") for i in range(20)]
+    kept = {r["doc_id"] for r in quality.judge(docs_of(spark, rows)).collect() if r["kept"]}
+    assert kept == set(range(200))
+
+
+# Pipeline ----------------------------------------------------------------------------------------------------------------
+
+
+def test_pipeline(spark, sf):
+    import corpus_pipeline
+
+    assert [n for n, _ in corpus_pipeline.STAGES] == ["language", "near_copies", "secrets", "mixture", "packing"]
+    docs = common.table(spark, sf, "documents")
+    for _, stage in corpus_pipeline.STAGES[:-1]:
+        after = common.materialize(stage(spark, docs, sf), "test")
+        assert after.columns == docs.columns and 0 < after.count() <= 2 * docs.count()
+        docs = after
+    out = corpus_pipeline.run(spark, sf)
+    assert {r["doc_id"] for r in out.select("doc_id").collect()} == {r["doc_id"] for r in docs.select("doc_id").collect()}
