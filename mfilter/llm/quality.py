@@ -29,7 +29,7 @@ COVER = 0.75
 STEPS = 3
 LEAST_GROUP = 30
 FLOORS = (0.0009, 0.0064, 0.25, 0.0064)
-CUTOFF = 40.0
+CUTOFF = 48.0
 DIMS = 4
 
 
