@@ -1,7 +1,7 @@
 """N-gram Jaccard join: chosen paths.
 
-A text's set is its word shingles. The set is embedded in a fixed number of tokens: token i is the set's first shingle
-hash at or after point i of a seeded ring, so two sets agree in it with the probability of their Jaccard similarity. A
+A text's set is its word shingles. The set is embedded in a fixed number of tokens: token i is the least of the set's
+hashes under seeded function i, so two sets agree in it with the probability of their Jaccard similarity. A
 run sends every set down the tokens that the node's own hash samples, 1 / similarity of them on average, and again
 below each node that still holds many sets; small nodes are brute-forced on the tokens. Runs repeat until a pair at the
 threshold is found with the target recall. What the nodes link, by a wide margin, forms candidate groups, and inside a
@@ -43,7 +43,8 @@ BROADCAST_ROWS = 2_000_000
 SEED = 7_919
 
 NOT_WORD = "[\\x20\\x09-\\x0D]+"
-_POINTS = np.sort(np.random.default_rng(SEED).integers(0, 2**64, TOKENS, dtype=np.uint64))
+_ODD = (np.random.default_rng(SEED).integers(0, 2**31, TOKENS, dtype=np.uint32) * np.uint32(2) + np.uint32(1))[:, None]
+_XOR = np.random.default_rng(SEED + 2).integers(0, 2**32, TOKENS, dtype=np.uint32)[:, None]
 _FACTORS = np.random.default_rng(SEED + 1).integers(0, 2**63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
 _INDEX = np.arange(TOKENS, dtype=np.uint64) << np.uint64(16)
 
@@ -69,6 +70,15 @@ def shingles(words: np.ndarray, size: int) -> np.ndarray:
     return np.unique(mix(out))
 
 
+def tokens_of(hashes: np.ndarray) -> np.ndarray:
+    """The embedding of a set: 16 bits of the least hash under each function."""
+    low = (hashes >> np.uint64(32)).astype(np.uint32)
+    least = np.full((TOKENS, 1), 0xFFFFFFFF, np.uint32)
+    for at in range(0, len(low), 2048):
+        np.minimum(least, ((low[at : at + 2048] ^ _XOR) * _ODD).min(axis=1, keepdims=True), out=least)
+    return (mix(least[:, 0].astype(np.uint64)) >> np.uint64(48)).astype("<u2")
+
+
 def runs_for(recall: float, similarity: float) -> int:
     """Runs that find a pair at the threshold with the target recall, its chance in one run taken two levels deep."""
     # A node samples each of the shared tokens, similarity * TOKENS of them, with probability 1 / (similarity * TOKENS).
@@ -94,27 +104,29 @@ def _lists(column: pa.Array):
 def _sketcher(size: int):
     def sketch(batches):
         for batch in batches:
-            counts, tokens = [], []
+            counts, tokens, marks = [], [], []
             for words in _lists(batch.column("words")):
                 h = shingles(words, size)
                 counts.append(len(h))
                 if len(h):
-                    picked = h[np.searchsorted(h, _POINTS) % len(h)]
-                    tokens.append((mix(picked) >> np.uint64(48)).astype("<u2").tobytes())
+                    token = tokens_of(h)
+                    tokens.append(token.tobytes())
+                    marks.append(token.astype("u1").tobytes())
                 else:
                     tokens.append(b"")
+                    marks.append(b"")
             yield pa.record_batch(
-                [batch.column("doc_id"), batch.column("h1"), batch.column("h2"), pa.array(counts, pa.int64()), pa.array(tokens, pa.binary())],
-                ["doc_id", "h1", "h2", "n", "tokens"],
+                [batch.column("doc_id"), batch.column("h1"), batch.column("h2"), pa.array(counts, pa.int64()), pa.array(tokens, pa.binary()), pa.array(marks, pa.binary())],
+                ["doc_id", "h1", "h2", "n", "tokens", "marks"],
             )
 
     return sketch
 
 
-def _stack(column) -> np.ndarray:
+def _stack(column, kind: str) -> np.ndarray:
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    return np.frombuffer(b"".join(column.to_pylist()), "<u2").reshape(-1, TOKENS)
+    return np.frombuffer(b"".join(column.to_pylist()), kind).reshape(-1, TOKENS)
 
 
 def _walker(nodes: np.ndarray | None, similarity: float):
@@ -125,7 +137,7 @@ def _walker(nodes: np.ndarray | None, similarity: float):
         for batch in batches:
             for lo in range(0, batch.num_rows, 2000):
                 part = batch.slice(lo, 2000)
-                x = mix(_stack(part.column("tokens")).astype(np.uint64) | _INDEX)
+                x = mix(_stack(part.column("tokens"), "<u2").astype(np.uint64) | _INDEX)
                 at = nodes if nodes is not None else mix(part.column("key").to_numpy().view(np.uint64))[None, :]
                 rid, keys, rids = part.column("rid").to_numpy(), [], []
                 for node in at:
@@ -140,10 +152,9 @@ def _walker(nodes: np.ndarray | None, similarity: float):
     return walk
 
 
-def _agreeing(n1, n2, similarity: float):
-    """Tokens that must agree: four deviations below the threshold. Points that share a shingle of a small set count less."""
-    spread = np.sqrt(similarity * (1 - similarity) * (1 / TOKENS + 2 / np.minimum(n1, n2)))
-    return np.maximum(1, TOKENS * (similarity - 4 * spread))
+def _agreeing(similarity: float) -> float:
+    """Tokens that must agree for a candidate: four standard deviations below the threshold."""
+    return TOKENS * (similarity - 4 * math.sqrt(similarity * (1 - similarity) / TOKENS))
 
 
 def _leaf(similarity: float):
@@ -152,15 +163,16 @@ def _leaf(similarity: float):
         order = np.lexsort((own, t1, t0, node))
         node, t0, t1, own = node[order], t0[order], t1[order], own[order]
         rid, n = group.column("rid").to_numpy()[order], group.column("n").to_numpy()[order]
-        tokens = _stack(group.column("tokens"))[order]
+        marks = _stack(group.column("marks"), "u1")[order]
         new = np.flatnonzero(np.r_[True, (node[1:] != node[:-1]) | (t0[1:] != t0[:-1]) | (t1[1:] != t1[:-1])])
         size = np.diff(np.r_[new, len(node)])
         run = np.repeat(np.arange(len(new)), size)
         label = np.arange(len(node))
 
         def link(i, j):
-            agree = (tokens[i] == tokens[j]).sum(axis=1)
-            ok = agree >= _agreeing(n[i], n[j], similarity)
+            ok = np.minimum(n[i], n[j]) >= similarity * np.maximum(n[i], n[j]) - 1e-9  # else no overlap can suffice
+            i, j = i[ok], j[ok]
+            ok = (marks[i] == marks[j]).sum(axis=1) >= _agreeing(similarity)
             return i[ok], j[ok]
 
         small = np.flatnonzero(size[run] <= 32)  # rows of small nodes: each against those after it, by distance
@@ -261,39 +273,44 @@ def _tiled(rows: DataFrame, tiles) -> DataFrame:
 def similar_texts(docs: DataFrame, similarity: float = SIMILARITY, size: int = SHINGLE, recall: float = RECALL, leaf: int = LEAF, depth: int = DEPTH, tile: int = TILE) -> DataFrame:
     """docs: doc_id (long), text. Returns doc_id, n_links (other documents at least so similar), component_id (least
     doc_id reachable by links) and kept (doc_id = component_id)."""
-    spark = docs.sparkSession
+    spark, docs = docs.sparkSession, docs.select("doc_id", "text")
     hashed = docs.select(
         "doc_id", F.xxhash64("text").alias("h1"), F.xxhash64(F.lit(SEED), "text").alias("h2"), word_hashes(docs).alias("words")
     )
     sketches = common.materialize(
-        hashed.mapInArrow(_sketcher(size), "doc_id long, h1 long, h2 long, n long, tokens binary"), "sketches"
+        hashed.mapInArrow(_sketcher(size), "doc_id long, h1 long, h2 long, n long, tokens binary, marks binary"), "sketches"
     )
     joins = F.col("doc_id").isNotNull() & (F.col("n") > 0)
     classes = common.materialize(
         sketches.where(joins).groupBy("h1", "h2").agg(
-            F.min("doc_id").alias("rid"), F.count(F.lit(1)).alias("size"), F.first("n").alias("n"), F.first("tokens").alias("tokens")
+            F.min("doc_id").alias("rid"), F.count(F.lit(1)).alias("size"), F.first("n").alias("n"), F.first("tokens").alias("tokens"), F.first("marks").alias("marks")
         ), "classes",
     )
     sets = classes.select("rid", "n", "tokens")
     roots = mix(np.arange(1, runs_for(recall, similarity) + 1, dtype=np.uint64) * np.uint64(SEED))
-    level = sets.mapInArrow(_walker(roots, similarity), "key long, rid long")
-    leaves = None
+    below = sets.mapInArrow(_walker(roots, similarity), "key long, rid long")
+    leaves, levels = None, []
     for d in range(1, depth + 1):
-        held = level.groupBy(F.col("key").alias("_k")).agg(F.count(F.lit(1)).alias("held")).where("held > 1")
-        level = common.materialize(level.join(held, F.col("key") == F.col("_k")).select("key", "rid", "held"), "level")
-        done = level if d == depth else level.where(F.col("held") <= leaf)
+        # Nodes that hold the same sets, as those of a pair in many runs do, are one node: the first of them stays.
+        fingerprint = [F.bit_xor(F.xxhash64(F.lit(i), "rid")).alias(f"x{i}") for i in range(2)]
+        held = below.groupBy("key").agg(F.count(F.lit(1)).alias("held"), *fingerprint).where("held > 1")
+        held = held.groupBy("held", "x0", "x1").agg(F.min("key").alias("_k")).select("_k", "held")
+        levels.append(common.materialize(below.join(held, F.col("key") == F.col("_k")).select("key", "rid", "held"), "level"))
+        done = levels[-1] if d == depth else levels[-1].where(F.col("held") <= leaf)
         leaves = done if leaves is None else leaves.unionByName(done)
-        large = level.where(F.col("held") > leaf)
+        large = levels[-1].where(F.col("held") > leaf)
         if d == depth or large.isEmpty():
             break
-        level = large.join(sets, "rid").select("key", "rid", "tokens").mapInArrow(_walker(None, similarity), "key long, rid long").distinct()
-    tiled = _tiled(leaves, F.ceil(F.col("held") / tile)).join(sets, "rid")
+        below = large.join(sets, "rid").select("key", "rid", "tokens").mapInArrow(_walker(None, similarity), "key long, rid long").distinct()
+    tiled = _tiled(leaves, F.ceil(F.col("held") / tile)).join(classes.select("rid", "n", "marks"), "rid")
     bins = max(1, leaves.count() // BIN_ROWS)
     place = F.pmod(F.xxhash64("key", "t0", "t1"), F.lit(bins))
-    edges = tiled.withColumn("bin", place).select("bin", "key", "t0", "t1", "own", "rid", "n", "tokens").groupBy("bin").applyInArrow(
+    edges = tiled.withColumn("bin", place).select("bin", "key", "t0", "t1", "own", "rid", "n", "marks").groupBy("bin").applyInArrow(
         _leaf(similarity), "a long, b long"
     )
     groups = common.materialize(common.components(edges), "groups")
+    for df in levels:
+        common.drop_files(df)
     members = groups.join(classes.select("rid", "size", "n"), F.col("node") == F.col("rid"))
     held = members.groupBy(F.col("component").alias("_c")).agg(F.count(F.lit(1)).alias("_m"), F.sum("n").alias("_s"))
     tiles = F.greatest(F.ceil(F.col("_m") / tile), F.ceil(F.col("_s") / TILE_SHINGLES))
