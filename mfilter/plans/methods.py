@@ -679,12 +679,14 @@ def _(spark, sf):
 
 T1 = [(i, 0.5, g, 5, 0.5, 0.5) for i, g in enumerate((1.0, 0.83, 0.7, 0.625, 0.5))]
 T2 = [(i, 0.5, 0.7, 5, 0.5, x) for i, x in enumerate((1.0, 0.5, 0.33, 0.25, 0.2, 0.1))]
+#: The filters that take table 2's extra memory themselves, with more hash functions: loads n * k / (m * (1 + extra)).
+T2_LARGER = [(i, 0.5, 0.7 * k / 5 / (1 + x), k, 0.5, 0.5) for i, (x, k) in enumerate(((1.0, 10), (0.5, 7), (0.33, 6), (0.25, 6), (0.2, 6), (0.1, 5)))]
 SKEW = [(i, t, 0.7, 5, 1 / 3, 0.0) for i, t in enumerate((0.0, 0.4, 0.8, 1.2, 1.6, 2.0))]
 GAMMA = [(i, 0.5, g, 5, 1 / 3, 0.0) for i, g in enumerate((0.12, 0.25, 0.5, 0.7, 1.0, 1.5, 2.0))]
 KS = [(i, 0.5, 0.7, k, 1 / 3, 0.0) for i, k in enumerate(range(1, 9))]
 SPLIT = [(i, 0.5, 0.7, 5, s, 0.0) for i, s in enumerate((0.2, 0.25, 0.33, 0.5))]
 
-for _name, _rows in (("table1_rows", T1), ("table2_rows", T2), ("sweep_skew", SKEW), ("sweep_gamma", GAMMA), ("sweep_k", KS), ("sweep_split", SPLIT)):
+for _name, _rows in (("table1_rows", T1), ("table2_rows", T2), ("table2_larger_ms", T2_LARGER), ("sweep_skew", SKEW), ("sweep_gamma", GAMMA), ("sweep_k", KS), ("sweep_split", SPLIT)):
 
     @query(_name, sweeps.run_sql(_rows))
     def _(spark, sf, rows=_rows):

@@ -97,8 +97,6 @@ def run_sql(rows: list[tuple], n: int = 1000, seed: int = 11) -> str:
           SELECT p.*, c.cnt FROM (SELECT *, unnest({_positions_sql('key', m, 'k', sd)}) AS pos FROM {src}) p
           JOIN (SELECT cfg, pos, sum(f) AS cnt FROM (SELECT cfg, f, unnest({_positions_sql('key', m, 'k', sd)}) AS pos FROM {src}) GROUP BY 1, 2) c USING (cfg, pos)))
       GROUP BY ALL HAVING true"""
-    group = "SELECT cfg, theta, gamma, k, key, f, m2, min(est)::BIGINT AS est, min(n_min) AS n_min FROM ({}) GROUP BY ALL"
-    del group
     return f"""
 WITH z AS ({counts_sql(thetas, n)}), g(cfg, theta, gamma, k, share, extra) AS (VALUES {values}),
 b0 AS (SELECT z.*, g.cfg, g.gamma, g.k, g.share, g.extra, ceil(nd * g.k / g.gamma) AS m FROM z JOIN g ON z.theta = g.theta),
