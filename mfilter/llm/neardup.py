@@ -3,7 +3,7 @@
 Unit vectors are rotated by a seeded orthogonal matrix and split into blocks of few dimensions. Two vectors within the
 squared distance t lie within t * (block dims / dims) of each other in at least one block, so a range join of each
 block under that budget finds every pair. A block's range join is a grid on its first coordinates: a vector is at home
-in one cell and visits the cells that its range meets. What the blocks find is verified on the original vectors in
+in one cell and visits those cells before it that its range meets, so that each pair of cells meets once. What the blocks find is verified on the original vectors in
 double precision, once, in the first block that can find it.
 
 Defined cases: vectors that are null, zero, or hold null or non-finite components, and rows without an id, link with
@@ -29,7 +29,7 @@ BLOCK_DIMS = 8
 GRID_DIMS = 2
 CELL_RANGES = 2.0
 #: Vectors of one side in a tile: larger cells are cut into tiles, each pair of home and visiting tiles a task.
-TILE = 4096
+TILE = 16_384
 SEED = 20_011
 SLACK = 1e-6
 
@@ -59,7 +59,7 @@ class Layout:
         return out / np.sqrt(norm)[:, None]
 
     def cells(self, z: np.ndarray):
-        """For each block: its number, the home cell of every row, and (rows, cells) of the visits."""
+        """For each block: its number, the home cell of every row, and (rows, cells) of the visits to earlier cells."""
         for b, (lo, hi) in enumerate(zip(self.edges, self.edges[1:])):
             g = min(self.grid, hi - lo)
             c, r, side = z[:, lo : lo + g], math.sqrt(self.budget[b]), self.side[b]
@@ -68,13 +68,14 @@ class Layout:
             low, high = np.floor((c - r) / side).astype(np.int64) + span // 2, np.floor((c + r) / side).astype(np.int64) + span // 2
             weight = span ** np.arange(g)
             steps = range(int((high - low).max(initial=0)) + 1)
-            rows, cells = [], []
+            home, rows, cells = (at * weight).sum(axis=1), [], []
             for step in itertools.product(steps, repeat=g):
                 to = low + np.array(step)
-                ok = np.flatnonzero((to <= high).all(axis=1))
+                cell = (to * weight).sum(axis=1)
+                ok = np.flatnonzero((to <= high).all(axis=1) & (cell < home))
                 rows.append(ok)
-                cells.append((to[ok] * weight).sum(axis=1))
-            yield b, (at * weight).sum(axis=1), np.concatenate(rows), np.concatenate(cells)
+                cells.append(cell[ok])
+            yield b, home, np.concatenate(rows), np.concatenate(cells)
 
 
 def _matrix(column: pa.ChunkedArray | pa.Array, dims: int) -> np.ndarray:
@@ -112,15 +113,22 @@ def _dealer(shape: tuple, counts: dict, tile: int):
                 rid = part.column("rid").to_numpy()
                 salt = (rid.astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(33)
                 for b, home, rows, cells in layout.cells(layout.rotated(_matrix(part.column("embedding"), dims))):
-                    for side, who, where in ((0, np.arange(len(rid)), home), (1, rows, cells)):
+                    # Side 0 are homes, 1 visitors; where a cell has several tiles, 3 are homes as one side and 2 as the other.
+                    everyone = np.arange(len(rid))
+                    for side, who, where in ((0, everyone, home), (1, rows, cells), (2, everyone, home)):
                         keys, inverse = np.unique(where, return_inverse=True)
-                        own = np.array([max(1, -(-counts.get((dims, b, int(k), side), 1) // tile)) for k in keys], np.int64)[inverse]
-                        other = np.array([-(-counts.get((dims, b, int(k), 1 - side), 0) // tile) for k in keys], np.int64)[inverse]
-                        mine = (salt[who] % own.astype(np.uint64)).astype(np.int64)
+                        homes = np.array([counts.get((dims, b, int(k), 0), 0) for k in keys], np.int64)[inverse]
+                        others = homes + np.array([counts.get((dims, b, int(k), 1), 0) for k in keys], np.int64)[inverse]
+                        homes, others = -(-homes // tile), -(-others // tile)
+                        own, other = (homes, others) if side == 0 else (others, homes)
+                        if side == 2:
+                            other = np.where(others > 1, other, 0)
+                        mine = (salt[who] % np.maximum(own, 1).astype(np.uint64)).astype(np.int64)
                         for t in range(int(other.max(initial=0))):
                             ok = np.flatnonzero(other > t)
                             theirs = np.full(len(ok), t, np.int64)
                             first, second = (mine[ok], theirs) if side == 0 else (theirs, mine[ok])
+                            sides = np.where(other > 1, 3, 0) if side == 0 else np.full(len(other), side)
                             n = len(ok)
                             for lo in range(0, n, 20_000):
                                 at = slice(lo, lo + 20_000)
@@ -129,7 +137,7 @@ def _dealer(shape: tuple, counts: dict, tile: int):
                                 yield pa.record_batch(
                                     [
                                         pa.array(np.full(size, dims)), pa.array(np.full(size, b)), pa.array(where[ok[at]]),
-                                        pa.array(first[at]), pa.array(second[at]), pa.array(np.full(size, side)),
+                                        pa.array(first[at]), pa.array(second[at]), pa.array(sides[ok[at]]),
                                         taken.column("rid"), taken.column("size"), taken.column("embedding"),
                                     ],
                                     ["dims", "block", "cell", "t0", "t1", "side", "rid", "size", "embedding"],
@@ -163,16 +171,19 @@ def _joiner(shape: tuple, cosine: float):
         rid, size = group.column("rid").to_numpy(), group.column("size").to_numpy()
         names = ["rid", "n", "root"]
         nothing = pa.table([pa.array([], pa.int64())] * 3, names)
-        hs, vs = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
-        if not len(hs) or not len(vs):
+        hs, vs = np.flatnonzero((side == 0) | (side == 3)), np.flatnonzero(side != 3)
+        if not len(hs) or len(vs) < 2:
             return nothing
+        ahead = np.where(side[vs] == 1, np.iinfo(np.int64).max, rid[vs])  # a pair of homes counts from its lesser id
         x = _matrix(group.column("embedding"), dims)
         z = layout.rotated(x)
         unit = x / np.sqrt((x * x).sum(axis=1))[:, None]
         lo, hi = layout.edges[block], layout.edges[block + 1]
         f = z.astype(np.float32)
         near = f[:, lo:hi]
-        sq = (near * near).sum(axis=1)
+        sq, one = (near * near).sum(axis=1, keepdims=True), np.ones((len(near), 1), np.float32)
+        # Squared distances in the block as one product: [x, |x|^2, 1] . [-2 y, 1, |y|^2].
+        left, right = np.hstack([near, sq, one]), np.ascontiguousarray(np.hstack([-2 * near, one, sq])[vs].T)
         ids, index = np.unique(rid, return_inverse=True)  # a vector is there as home and as visitor
         counts, label = np.zeros(len(ids), np.int64), np.arange(len(ids))
         sizes = np.zeros(len(ids), np.int64)
@@ -181,11 +192,14 @@ def _joiner(shape: tuple, cosine: float):
         rest = [i for i in range(dims) if not lo <= i < hi][:16]
         far = np.ascontiguousarray(f[:, rest])
         budget = layout.budget
-        for at in range(0, len(hs), 512):
-            h = hs[at : at + 512]
-            d = sq[h][:, None] + sq[vs][None, :] - 2 * (near[h] @ near[vs].T)
-            i, j = np.nonzero((d <= budget[block] + 1e-5) & (rid[h][:, None] < rid[vs][None, :]))
-            i, j = h[i], vs[j]
+        step = max(16, (1 << 20) // len(vs))  # the products of a step stay in the cache
+        most = np.float32(budget[block] + 1e-5)
+        for at in range(0, len(hs), step):
+            h = hs[at : at + step]
+            hit = np.flatnonzero(left[h] @ right <= most)
+            i, j = np.divmod(hit, len(vs))
+            ok = rid[h[i]] < ahead[j]
+            i, j = h[i[ok]], vs[j[ok]]
             for cut in range(0, len(i), 400_000):
                 p, q = i[cut : cut + 400_000], j[cut : cut + 400_000]
                 ok = ((far[p] - far[q]) ** 2).sum(axis=1) <= layout.limit + 1e-4
