@@ -172,14 +172,17 @@ def _joiner(shape: tuple, cosine: float):
         names = ["rid", "n", "root"]
         nothing = pa.table([pa.array([], pa.int64())] * 3, names)
         hs, vs = np.flatnonzero((side == 0) | (side == 3)), np.flatnonzero(side != 3)
+        whole = bool((side == 0).any())
+        if whole:  # the homes are on both sides: in the order of their ids, each is held against those after it
+            hs = hs[np.argsort(rid[hs], kind="stable")]
+            vs = np.concatenate([hs, np.flatnonzero(side == 1)])
         if not len(hs) or len(vs) < 2:
             return nothing
         ahead = np.where(side[vs] == 1, np.iinfo(np.int64).max, rid[vs])  # a pair of homes counts from its lesser id
         x = _matrix(group.column("embedding"), dims)
-        z = layout.rotated(x)
         unit = x / np.sqrt((x * x).sum(axis=1))[:, None]
         lo, hi = layout.edges[block], layout.edges[block + 1]
-        f = z.astype(np.float32)
+        f = unit.astype(np.float32) @ layout.rotation.astype(np.float32)  # for the filters, which allow for its error
         near = f[:, lo:hi]
         sq, one = (near * near).sum(axis=1, keepdims=True), np.ones((len(near), 1), np.float32)
         # Squared distances in the block as one product: [x, |x|^2, 1] . [-2 y, 1, |y|^2].
@@ -196,8 +199,10 @@ def _joiner(shape: tuple, cosine: float):
         most = np.float32(budget[block] + 1e-5)
         for at in range(0, len(hs), step):
             h = hs[at : at + step]
-            hit = np.flatnonzero(left[h] @ right <= most)
-            i, j = np.divmod(hit, len(vs))
+            first = at if whole else 0
+            hit = np.flatnonzero(left[h] @ right[:, first:] <= most)
+            i, j = np.divmod(hit, len(vs) - first)
+            j += first
             ok = rid[h[i]] < ahead[j]
             i, j = h[i[ok]], vs[j[ok]]
             for cut in range(0, len(i), 400_000):
@@ -207,10 +212,13 @@ def _joiner(shape: tuple, cosine: float):
                 ok = (unit[p] * unit[q]).sum(axis=1) >= cosine
                 p, q = p[ok], q[ok]
                 mine = np.ones(len(p), bool)
+                used, both = np.unique(np.concatenate([p, q]), return_inverse=True)
+                z = layout.rotated(x[used])
+                zp, zq = z[both[: len(p)]], z[both[len(p) :]]
                 for b in range(block + 1):
                     part = np.zeros(len(p))
                     for c in range(layout.edges[b], layout.edges[b + 1]):
-                        part += (z[p, c] - z[q, c]) ** 2
+                        part += (zp[:, c] - zq[:, c]) ** 2
                     mine &= (part <= budget[b]) == (b == block)
                 p, q = index[p[mine]], index[q[mine]]
                 np.add.at(counts, p, sizes[q])
