@@ -46,7 +46,7 @@ NOT_WORD = "[\\x20\\x09-\\x0D]+"
 _ODD = (np.random.default_rng(SEED).integers(0, 2**31, TOKENS, dtype=np.uint32) * np.uint32(2) + np.uint32(1))[:, None]
 _XOR = np.random.default_rng(SEED + 2).integers(0, 2**32, TOKENS, dtype=np.uint32)[:, None]
 _FACTORS = np.random.default_rng(SEED + 1).integers(0, 2**63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
-_INDEX = np.arange(TOKENS, dtype=np.uint64) << np.uint64(16)
+_INDEX = np.arange(TOKENS, dtype=np.uint64) << np.uint64(32)
 
 
 def mix(x: np.ndarray) -> np.ndarray:
@@ -71,12 +71,12 @@ def shingles(words: np.ndarray, size: int) -> np.ndarray:
 
 
 def tokens_of(hashes: np.ndarray) -> np.ndarray:
-    """The embedding of a set: 16 bits of the least hash under each function."""
+    """The embedding of a set: 32 bits of the least hash under each function."""
     low = (hashes >> np.uint64(32)).astype(np.uint32)
     least = np.full((TOKENS, 1), 0xFFFFFFFF, np.uint32)
     for at in range(0, len(low), 2048):
         np.minimum(least, ((low[at : at + 2048] ^ _XOR) * _ODD).min(axis=1, keepdims=True), out=least)
-    return (mix(least[:, 0].astype(np.uint64)) >> np.uint64(48)).astype("<u2")
+    return (mix(least[:, 0].astype(np.uint64)) >> np.uint64(32)).astype("<u4")
 
 
 def runs_for(recall: float, similarity: float) -> int:
@@ -137,7 +137,7 @@ def _walker(nodes: np.ndarray | None, similarity: float):
         for batch in batches:
             for lo in range(0, batch.num_rows, 2000):
                 part = batch.slice(lo, 2000)
-                x = mix(_stack(part.column("tokens"), "<u2").astype(np.uint64) | _INDEX)
+                x = mix(_stack(part.column("tokens"), "<u4").astype(np.uint64) | _INDEX)
                 at = nodes if nodes is not None else mix(part.column("key").to_numpy().view(np.uint64))[None, :]
                 rid, keys, rids = part.column("rid").to_numpy(), [], []
                 for node in at:
@@ -302,7 +302,8 @@ def similar_texts(docs: DataFrame, similarity: float = SIMILARITY, size: int = S
         if d == depth or large.isEmpty():
             break
         below = large.join(sets, "rid").select("key", "rid", "tokens").mapInArrow(_walker(None, similarity), "key long, rid long").distinct()
-    tiled = _tiled(leaves, F.ceil(F.col("held") / tile)).join(classes.select("rid", "n", "marks"), "rid")
+    # A set is one byte per token here, so a tile takes eight times as many as one of whole sets.
+    tiled = _tiled(leaves, F.ceil(F.col("held") / (8 * tile))).join(classes.select("rid", "n", "marks"), "rid")
     bins = max(1, leaves.count() // BIN_ROWS)
     place = F.pmod(F.xxhash64("key", "t0", "t1"), F.lit(bins))
     edges = tiled.withColumn("bin", place).select("bin", "key", "t0", "t1", "own", "rid", "n", "marks").groupBy("bin").applyInArrow(

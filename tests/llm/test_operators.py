@@ -127,7 +127,7 @@ def brute_texts(rows, size=5, similarity=0.8):
     return {i: (len(links.get(i, [])), comp.get(i, i)) for i, _ in rows}
 
 
-@pytest.mark.parametrize("options", [{}, {"leaf": 16, "tile": 20}])
+@pytest.mark.parametrize("options", [{}, {"leaf": 16, "tile": 5}])
 def test_similar_texts_against_brute_force(spark, options):
     rng = np.random.default_rng(0)
     base = [f"w{k}" for k in range(120)]
