@@ -291,10 +291,12 @@ def similar_texts(docs: DataFrame, similarity: float = SIMILARITY, size: int = S
     below = sets.mapInArrow(_walker(roots, similarity), "key long, rid long")
     leaves, levels = None, []
     for d in range(1, depth + 1):
-        # Nodes that hold the same sets, as those of a pair in many runs do, are one node: the first of them stays.
+        # Nodes that hold the same sets, as those of a pair in many runs do, are brute-forced once: the first of them
+        # stays. Those that are split further all stay, since each of them samples its own tokens.
         fingerprint = [F.bit_xor(F.xxhash64(F.lit(i), "rid")).alias(f"x{i}") for i in range(2)]
         held = below.groupBy("key").agg(F.count(F.lit(1)).alias("held"), *fingerprint).where("held > 1")
-        held = held.groupBy("held", "x0", "x1").agg(F.min("key").alias("_k")).select("_k", "held")
+        split = F.when((F.col("held") > leaf) & F.lit(d < depth), F.col("key")).alias("_s")
+        held = held.groupBy("held", "x0", "x1", split).agg(F.min("key").alias("_k")).select("_k", "held")
         levels.append(common.materialize(below.join(held, F.col("key") == F.col("_k")).select("key", "rid", "held"), "level"))
         done = levels[-1] if d == depth else levels[-1].where(F.col("held") <= leaf)
         leaves = done if leaves is None else leaves.unionByName(done)

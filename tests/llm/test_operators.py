@@ -138,6 +138,13 @@ def test_similar_texts_against_brute_force(spark, options):
     assert got == brute_texts(rows)
 
 
+def test_large_groups_of_equal_shingle_sets_are_found(spark):
+    """300 texts with the same words, apart in white space only, for each of eight word lists."""
+    rows = [(g * 1000 + i, " ".join(f"g{g}w{k}" + "\n" * (i >> k & 1) for k in range(40))) for g in range(8) for i in range(300)]
+    got = {(r["doc_id"], r["n_links"], r["component_id"]) for r in setjoin.similar_texts(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
+    assert got == {(i, 299, i // 1000 * 1000) for i, _ in rows}
+
+
 def test_similar_texts_of_the_given_documents(spark, sf):
     rows = [(r["doc_id"], r["text"]) for r in common.table(spark, sf, "documents").select("doc_id", "text").collect()]
     got = {r["doc_id"]: (r["n_links"], r["component_id"]) for r in setjoin.query(spark, sf).collect()}
