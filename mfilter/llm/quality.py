@@ -2,11 +2,13 @@
 
 Every text gives a vector of transformed statistics. For each language and source the location and scatter come from
 the h = 75 % of its vectors with the least determinant, found from a robust start by concentration steps that all
-groups take together as aggregates; documents at a large Mahalanobis distance are rejected. DataFrame functions only.
+groups take together as aggregates; documents at a large Mahalanobis distance are rejected. A language and source with
+too few vectors for a scatter is judged by the estimate of its language, and a language with too few by that of all
+documents, so every document past the base rules is tested. DataFrame functions only.
 
 Defined cases: a null, empty or wordless text has zero counts and fails the base rules; null lang or source are groups
-of their own; groups too small or too flat for a scatter take a floor on the variances; repeated rows count each; an
-empty table gives no rows; extra columns are ignored.
+of their own; groups too flat for a scatter, and all documents together if they are few, take a floor on the variances;
+repeated rows count each; an empty table gives no rows; extra columns are ignored.
 """
 
 from __future__ import annotations
@@ -22,7 +24,7 @@ NOT_WORD = "[\\x20\\x09-\\x0D]+"
 #: Base rules.
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
-#: Method parameters: share of a group that the estimate covers, concentration steps, smallest group, least variance of
+#: Method parameters: share of a group that the estimate covers, concentration steps, least rows of an estimate, least variance of
 #: each transformed statistic (most texts have no symbol or repeated line, so their own scatter may vanish), and the
 #: squared distance beyond which a vector is rejected (above the 0.9999 quantile 23.5 of chi square with four degrees).
 COVER = 0.75
@@ -175,13 +177,33 @@ def robust_distances(rows: DataFrame, keys: list[str], steps: int = STEPS) -> Da
     raise AssertionError
 
 
+def pooled(rows: DataFrame) -> DataFrame:
+    """rows: lang, source and more. Returns the rows once for each estimate that they are part of, with its keys pool (0: of
+    a language and source, 1: of a language, 2: of all), p_lang and p_source, and whether it judges the row (own)."""
+    groups = rows.groupBy("lang", "source").agg(F.count(F.lit(1)).alias("_c"))
+    langs = groups.groupBy(F.col("lang").alias("_l")).agg(F.sum("_c").alias("_cl"), F.min("_c").alias("_least"))
+    any_few = langs.agg(F.coalesce(F.min("_cl") < LEAST_GROUP, F.lit(False)).alias("_few"))
+    pool = F.when(F.col("_c") >= LEAST_GROUP, 0).when(F.col("_cl") >= LEAST_GROUP, 1).otherwise(2)
+    parts = [(pool == 0, 0), ((F.col("_least") < LEAST_GROUP) & (F.col("_cl") >= LEAST_GROUP), 1), (F.col("_few"), 2)]
+    parts = F.array_compact(F.array(*[F.when(needed, F.lit(level)) for needed, level in parts]))
+    groups = groups.join(langs, F.col("lang").eqNullSafe(F.col("_l"))).crossJoin(F.broadcast(any_few)).select(
+        F.col("lang").alias("_gl"), F.col("source").alias("_gs"), pool.alias("_pool"), parts.alias("_parts")
+    )
+    on = F.col("lang").eqNullSafe(F.col("_gl")) & F.col("source").eqNullSafe(F.col("_gs"))
+    return rows.join(groups, on).select(*rows.columns, "_pool", F.explode("_parts").alias("pool")).select(
+        *rows.columns, "pool", F.when(F.col("pool") < 2, F.col("lang")).alias("p_lang"),
+        F.when(F.col("pool") < 1, F.col("source")).alias("p_source"), (F.col("pool") == F.col("_pool")).alias("own"),
+    )
+
+
 def judge(docs: DataFrame, cutoff: float = CUTOFF) -> DataFrame:
     """Returns doc_id, lang, source, the statistics, base_failed, d2 (null if it failed) and kept."""
     stats = common.materialize(statistics(docs), "stats")
     n = F.greatest(F.col("n_words"), F.lit(1))
     rows = stats.where("NOT base_failed").select("*", *[v.alias(f"v{i}") for i, v in enumerate(vector(n))])
-    seen = robust_distances(rows, ["lang", "source"])
-    seen = seen.withColumn("kept", (F.col("_n") < F.lit(int(LEAST_GROUP * COVER))) | (F.col("d2") <= cutoff))
+    rows = common.materialize(pooled(rows), "pools")
+    seen = robust_distances(rows, ["pool", "p_lang", "p_source"]).where("own")
+    seen = seen.withColumn("kept", F.col("d2") <= cutoff)
     cols = [*stats.columns, "d2", "kept"]
     failed = stats.where("base_failed").select("*", F.lit(None).cast("double").alias("d2"), F.lit(False).alias("kept"))
     return seen.select(*cols).unionByName(failed.select(*cols))

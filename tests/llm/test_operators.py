@@ -375,6 +375,19 @@ def test_outliers_are_rejected_and_others_kept(spark):
     assert kept == set(range(200))
 
 
+def test_outliers_of_small_groups_are_rejected(spark):
+    """Groups of five documents, of a large language, of a small one and without a language, each with one outlier."""
+    rng = np.random.default_rng(6)
+    plain = lambda: " ".join("".join(rng.choice(list("abcdefgh"), rng.integers(2, 9))) for _ in range(rng.integers(60, 200)))
+    rows = [(i, plain(), "en", "s") for i in range(100)]
+    rows += [(100 + i, plain(), "en", f"t{i // 5}") for i in range(50)] + [(200 + i, plain(), "fr", "s") for i in range(5)]
+    rows += [(300 + i, plain(), None, None) for i in range(5)]
+    odd = {100, 117, 200, 300}
+    rows = [(i, " ".join(f"{w}***" for w in t.split()) if i in odd else t, la, s) for i, t, la, s in rows]
+    got = quality.judge(docs_of(spark, rows)).collect()
+    assert len(got) == len(rows) and {r["doc_id"] for r in got if not r["kept"]} == odd
+
+
 # Pipeline ----------------------------------------------------------------------------------------------------------------
 
 
