@@ -2,8 +2,8 @@
 
 A text's set is its word shingles. The set is embedded in a fixed number of tokens: token i is the least of the set's
 hashes under seeded function i, so two sets agree in it with the probability of their Jaccard similarity. A
-run sends every set down the tokens that the node's own hash samples, 1 / similarity of them on average, and again
-below each node that still holds many sets; small nodes are brute-forced on the tokens. Runs repeat until a pair at the
+run sends every set down the tokens that the node's own hash samples, 1 / similarity of them on average, and again, with
+somewhat more of them, below each node that still holds many sets; small nodes are brute-forced on the tokens. Runs repeat until a pair at the
 threshold is found with the target recall. What the nodes link, by a wide margin, forms candidate groups, and inside a
 group every pair is verified exactly on the whole shingle sets, so that a link which no node found is still found if
 the group holds both sets.
@@ -79,11 +79,27 @@ def tokens_of(hashes: np.ndarray) -> np.ndarray:
     return (mix(least[:, 0].astype(np.uint64)) >> np.uint64(48)).astype("<u2")
 
 
+def chance(depth: int, rate: float) -> float:
+    """The chance of a pair at the threshold in one run, if each of its nodes above `depth` is split further: the root
+    samples one shared token on average, the nodes below it `rate` of them."""
+    # The shared tokens are sampled independently, so their number is about Poisson at every node.
+    found = 1.0
+    for level in range(depth, 0, -1):
+        found = 1 - math.exp(-(1.0 if level == 1 else rate) * found)
+    return found
+
+
 def runs_for(recall: float, similarity: float) -> int:
     """Runs that find a pair at the threshold with the target recall, its chance in one run taken two levels deep."""
-    # A node samples each of the shared tokens, similarity * TOKENS of them, with probability 1 / (similarity * TOKENS).
-    deep = 1 - math.exp(-(1 - math.exp(-1)))
-    return math.ceil(math.log(1 - recall) / math.log(1 - deep))
+    return math.ceil(math.log(1 - recall) / math.log(1 - chance(2, 1.0)))
+
+
+def rate_for(recall: float, depth: int, runs: int) -> float:
+    """Shared tokens that a node below the root samples, so that the runs reach the target recall at the full depth too."""
+    rate = 1.0
+    while (1 - chance(depth, rate)) ** runs > 1 - recall:
+        rate += 0.01
+    return rate
 
 
 def word_hashes(docs: DataFrame):
@@ -129,9 +145,9 @@ def _stack(column, kind: str) -> np.ndarray:
     return np.frombuffer(b"".join(column.to_pylist()), kind).reshape(-1, TOKENS)
 
 
-def _walker(nodes: np.ndarray | None, similarity: float):
+def _walker(nodes: np.ndarray | None, similarity: float, rate: float = 1.0):
     """One level down: for every row, the children of its node (of every run's root at the top) along sampled tokens."""
-    limit = np.uint64(int(2**64 / (similarity * TOKENS)))
+    limit = np.uint64(min(2**64 - 1, int(rate * 2**64 / (similarity * TOKENS))))
 
     def walk(batches):
         for batch in batches:
@@ -287,7 +303,9 @@ def similar_texts(docs: DataFrame, similarity: float = SIMILARITY, size: int = S
         ), "classes",
     )
     sets = classes.select("rid", "n", "tokens")
-    roots = mix(np.arange(1, runs_for(recall, similarity) + 1, dtype=np.uint64) * np.uint64(SEED))
+    runs = runs_for(recall, similarity)
+    rate = rate_for(recall, depth, runs)
+    roots = mix(np.arange(1, runs + 1, dtype=np.uint64) * np.uint64(SEED))
     below = sets.mapInArrow(_walker(roots, similarity), "key long, rid long")
     leaves, levels = None, []
     for d in range(1, depth + 1):
@@ -303,7 +321,7 @@ def similar_texts(docs: DataFrame, similarity: float = SIMILARITY, size: int = S
         large = levels[-1].where(F.col("held") > leaf)
         if d == depth or large.isEmpty():
             break
-        below = large.join(sets, "rid").select("key", "rid", "tokens").mapInArrow(_walker(None, similarity), "key long, rid long").distinct()
+        below = large.join(sets, "rid").select("key", "rid", "tokens").mapInArrow(_walker(None, similarity, rate), "key long, rid long").distinct()
     tiled = _tiled(leaves, F.ceil(F.col("held") / tile)).join(classes.select("rid", "n", "marks"), "rid")
     bins = max(1, leaves.count() // BIN_ROWS)
     place = F.pmod(F.xxhash64("key", "t0", "t1"), F.lit(bins))

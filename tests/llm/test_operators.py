@@ -4,6 +4,7 @@ import zlib
 from collections import Counter, deque
 
 import numpy as np
+import pyarrow as pa
 import pytest
 from conftest import same
 from pyspark.sql import functions as F
@@ -145,6 +146,26 @@ def test_large_groups_of_equal_shingle_sets_are_found(spark):
     assert got == {(i, 299, i // 1000 * 1000) for i, _ in rows}
 
 
+def test_paths_reach_the_recall_at_their_full_depth():
+    """Pairs that share 80 % of the tokens, walked to the last level in every run as below nodes of many sets."""
+    rng = np.random.default_rng(8)
+    runs, pairs = setjoin.runs_for(setjoin.RECALL, 0.8), 4000
+    tokens = rng.integers(0, 1 << 16, (2, pairs, setjoin.TOKENS)).astype("<u2")
+    shared = round(0.8 * setjoin.TOKENS)
+    tokens[1, :, :shared] = tokens[0, :, :shared]
+    rows = [(t.tobytes(), i) for side in tokens for i, t in enumerate(side)]
+    roots = setjoin.mix(np.arange(1, runs + 1, dtype=np.uint64))
+    walkers = [setjoin._walker(roots, 0.8)] + [setjoin._walker(None, 0.8, setjoin.rate_for(setjoin.RECALL, setjoin.DEPTH, runs))] * (setjoin.DEPTH - 1)
+    node = [None] * len(rows)
+    for walk in walkers:
+        batch = pa.record_batch([pa.array([t for t, _ in rows], pa.binary()), pa.array(range(len(rows)), pa.int64())] + ([] if node[0] is None else [pa.array(node, pa.int64())]), ["tokens", "rid"] + ([] if node[0] is None else ["key"]))
+        below = {(k, rows[r]) for out in walk([batch]) for k, r in zip(out.column(0).to_pylist(), out.column(1).to_pylist())}
+        met = Counter((k, i) for k, (_, i) in below)
+        live = sorted((k, t, i) for k, (t, i) in below if met[k, i] == 2)
+        node, rows = [k for k, _, _ in live], [(t, i) for _, t, i in live]
+    assert len({i for _, i in rows}) >= 0.998 * pairs
+
+
 def test_similar_texts_of_the_given_documents(spark, sf):
     rows = [(r["doc_id"], r["text"]) for r in common.table(spark, sf, "documents").select("doc_id", "text").collect()]
     got = {r["doc_id"]: (r["n_links"], r["component_id"]) for r in setjoin.query(spark, sf).collect()}
