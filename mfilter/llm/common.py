@@ -2,12 +2,31 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
+from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+#: Rows that a worker turns into Python objects at a time.
+SLICE_ROWS = 500
+
+
+def slices(batches: Iterator[pa.RecordBatch], rows: int = SLICE_ROWS) -> Iterator[pa.RecordBatch]:
+    """The batches in small pieces, so that a worker holds little beside the batch itself, and gives back at its end what
+    it took: workers are kept and used again, and what each has grown to adds up beside the executor's heap."""
+    pa.set_memory_pool(pa.system_memory_pool())
+    for batch in batches:
+        for at in range(0, batch.num_rows, rows):
+            yield batch.slice(at, rows)
+    try:
+        ctypes.CDLL(None).malloc_trim(0)
+    except (AttributeError, OSError):  # not the GNU C library
+        pass
+
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
@@ -31,9 +50,14 @@ def work_path(spark: SparkSession, what: str) -> str:
     return f"{shared_dir(spark)}/{what}-{uuid.uuid4().hex}"
 
 
+#: Folders that this process has written to, in order.
+_made: list[str] = []
+
+
 def materialize(df: DataFrame, what: str) -> DataFrame:
     """Cut the lineage: write the rows as Parquet in the shared folder and read them back."""
     path = work_path(df.sparkSession, what)
+    _made.append(path)
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
 
@@ -50,6 +74,26 @@ def drop_files(df: DataFrame) -> None:
         remove(df.sparkSession, files[0].rsplit("/", 1)[0])
 
 
+def settle(df: DataFrame, what: str, since: int) -> DataFrame:
+    """The rows written as one folder, and all folders that were made for them, those from number `since` on, deleted."""
+    out = materialize(df, what)
+    for path in _made[since:-1]:
+        remove(df.sparkSession, path)
+    del _made[since:]
+    return out
+
+
+def made() -> int:
+    return len(_made)
+
+
+def fresh(name: str, taken: list[str]) -> str:
+    """The name, with as many underscores before it as it needs to be none of those taken."""
+    while name.lower() in (t.lower() for t in taken):
+        name = "_" + name
+    return name
+
+
 def once(value: Column, name: str) -> Column:
     """The value as a generated column, so that the optimizer does not repeat its expression at each use."""
     return F.explode(F.array(value)).alias(name)

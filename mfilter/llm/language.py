@@ -132,7 +132,7 @@ class Model:
 def _featurizer():
     def run(batches):
         letters = _letters()
-        for batch in batches:
+        for batch in common.slices(batches):
             langs, numbers, counts = [], [], []
             for lang, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 found = features(text.as_py() or "", letters)
@@ -170,7 +170,7 @@ def fit(labelled: DataFrame, sample: int = SAMPLE) -> Model:
 def _predictor(shared):
     def run(batches):
         model, letters = shared.value, _letters()
-        for batch in batches:
+        for batch in common.slices(batches):
             found = [model.predict(features(t.as_py() or "", letters)) for t in batch.column(1)]
             yield pa.record_batch(
                 [batch.column(0), pa.array([f[0] for f in found], pa.string()), pa.array([f[1] for f in found], pa.float64())],
@@ -205,7 +205,7 @@ def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
     def run(batches):
         model, letters = shared.value, _letters()
-        for batch in batches:
+        for batch in common.slices(batches):
             found = [model.predict(features(t.as_py() or "", letters))[0] for t in batch.column("text")]
             batch = batch.set_column(names.index("lang"), "lang", pa.array(found, pa.string()))
             yield batch.filter(pa.array([f != UNKNOWN for f in found], pa.bool_()))

@@ -295,7 +295,7 @@ def extract_pages(pages: DataFrame) -> DataFrame:
     """pages: page_id, url, html. Returns page_id, url, text, n_chars (code points)."""
 
     def run(batches):
-        for batch in batches:
+        for batch in common.slices(batches):
             texts = [extract(h.as_py()) for h in batch.column(2)]
             sizes = pa.array([len(t) for t in texts], pa.int64())
             yield pa.record_batch([batch.column(0), batch.column(1), pa.array(texts, pa.string()), sizes], ["page_id", "url", "text", "n_chars"])

@@ -24,16 +24,15 @@ SEED = "mix-1"
 #: Documents in one bucket of a source's seeded order, about.
 BUCKET_ROWS = 20_000
 
-NOT_WORD = "[\\x20\\x09-\\x0D]+"
+#: A word with the blanks beside it, and whether there is one.
+_WORD = "[\\x20\\x09-\\x0D]*+[^\\x20\\x09-\\x0D]++[\\x20\\x09-\\x0D]*+"
+_ANY = "[^\\x20\\x09-\\x0D]"
 
 
 def word_count(text: Column) -> Column:
-    """Number of maximal runs of characters other than space and \\x09-\\x0D; 0 for null."""
-    parts = F.split(text, NOT_WORD)
-    blank = F.when(F.element_at(parts, 1) == "", 1).otherwise(0) + F.when(
-        (F.size(parts) > 1) & (F.element_at(parts, -1) == ""), 1
-    ).otherwise(0)
-    return F.coalesce((F.size(parts) - blank).cast("long"), F.lit(0).cast("long"))
+    """Number of maximal runs of characters other than space and \\x09-\\x0D; 0 for null. Each becomes one character, so
+    that no array of words is made."""
+    return F.when(text.rlike(_ANY), F.length(F.regexp_replace(text, _WORD, "x"))).otherwise(0).cast("long")
 
 
 def targets(sources: DataFrame, share: float, limit: int) -> DataFrame:
@@ -115,7 +114,7 @@ def mix(
     weighed = stats.withColumn("weight", F.element_at(wheel, (order % len(weights) + 1).cast("int")))
     quotas = apportion(targets(weighed, share, limit), block).select(
         "source_key", "source_size", "target", "quota",
-        F.least(F.lit(4096), F.ceil(F.col("_rows") / bucket_rows)).cast("long").alias("_buckets"),
+        F.least(F.lit(1 << 20), F.ceil(F.col("_rows") / bucket_rows)).cast("long").alias("_buckets"),
     )
     top = F.conv(F.substring("_h", 1, 8), 16, 10).cast("long")
     keyed = sized.join(quotas, "source_key").withColumn(
@@ -144,11 +143,11 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Keeps the documents of which the mix takes at least half, each as often as it is taken, rounded."""
-    plan = mix(docs).select(F.col("doc_id").alias("_id"), "size", "taken")
+    own, many, copy = (common.fresh(n, docs.columns) for n in ("_id", "_times", "_copy"))
     times = F.when(F.col("size") > 0, F.floor(F.col("taken") / F.col("size") + 0.5)).otherwise(0).cast("int")
-    plan = plan.groupBy("_id").agg(F.max(times).alias("_times"))
-    joined = docs.join(plan, docs["doc_id"].eqNullSafe(plan["_id"])).where("_times > 0")
-    return joined.withColumn("_copy", F.explode(F.sequence(F.lit(1), F.col("_times")))).select(*docs.columns)
+    plan = mix(docs).groupBy(F.col("doc_id").alias(own)).agg(F.max(times).alias(many)).where(F.col(many) > 0)
+    joined = docs.join(plan, F.col("doc_id").eqNullSafe(F.col(own)))
+    return joined.withColumn(copy, F.explode(F.sequence(F.lit(1), F.col(many)))).select(*docs.columns)
 
 
 ORACLE = """

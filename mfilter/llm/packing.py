@@ -27,7 +27,7 @@ from . import common
 SEQUENCE = 4096
 END_ID = 2
 #: Words kept with their ids in a worker, and the longest such word.
-CACHE_WORDS = 600_000
+CACHE_WORDS = 150_000
 CACHE_CHARS = 64
 #: Rows of one length in a bucket of the ranking, about.
 BUCKET_ROWS = 50_000
@@ -92,7 +92,7 @@ def _cutter(path: str, sequence: int, end_id: int, with_ids: bool):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, end, step = _Ids(path), np.array([end_id], "<u4").tobytes(), 4 * sequence
         names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"] + ["ids"] * with_ids
-        for batch in batches:
+        for batch in common.slices(batches):
             rows: tuple[list, ...] = tuple([] for _ in names)
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 ids = words.document(text.as_py() or "") + end

@@ -284,7 +284,7 @@ def scan(docs: DataFrame, scanner: Scanner | None = None, threshold: float = THR
 
     def run(batches):
         own = shared.value
-        for batch in batches:
+        for batch in common.slices(batches):
             rows = []
             for doc, text, path in zip(batch.column(0).to_pylist(), batch.column(1), batch.column(2).to_pylist()):
                 text = text.as_py() or ""
@@ -307,7 +307,7 @@ def redact(docs: DataFrame, scanner: Scanner | None = None, threshold: float = T
 
     def run(batches):
         own = shared.value
-        for batch in batches:
+        for batch in common.slices(batches):
             texts, paths = batch.column("text").to_pylist(), batch.column("source").to_pylist()
             lengths = batch.column("n_chars").to_pylist() if "n_chars" in names else None
             for i, (text, path) in enumerate(zip(texts, paths)):
