@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import functools
 from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
@@ -183,11 +184,11 @@ def _cust_events(spark, sf):
 for _mode in ("bulk", "occurrence"):
     _c = _mi_sql(MI, _CUST_EVENTS, _mode == "bulk")
 
-    @query(f"mi_{_mode}_build", _c if _mode == "bulk" else None)
+    @query(f"mi_{_mode}_build", _c)
     def _(spark, sf, mode=_mode):
         return ordered.minimal_increase(_cust_events(spark, sf), MI, mode=mode)
 
-    @query(f"mi_{_mode}_estimate", f"SELECT key, est, n_min FROM ({sql.estimates(sql.KEYS['cust'], _c, MI, str(MI.m))})" if _mode == "bulk" else None)
+    @query(f"mi_{_mode}_estimate", f"SELECT key, est, n_min FROM ({sql.estimates(sql.KEYS['cust'], _c, MI, str(MI.m))})")
     def _(spark, sf, mode=_mode):
         df = _cust_events(spark, sf)
         return filters.estimate(df.select("key").distinct(), ordered.minimal_increase(df, MI, mode=mode), MI)
@@ -677,70 +678,104 @@ def _(spark, sf):
 
 # Workloads --------------------------------------------------------------------------------------------------------------
 
-T1 = [(i, 0.5, g, 5, 0.5, 0.5) for i, g in enumerate((1.0, 0.83, 0.7, 0.625, 0.5))]
-T2 = [(i, 0.5, 0.7, 5, 0.5, x) for i, x in enumerate((1.0, 0.5, 0.33, 0.25, 0.2, 0.1))]
-#: The filters that take table 2's extra memory themselves, with more hash functions: loads n * k / (m * (1 + extra)).
-T2_LARGER = [(i, 0.5, 0.7 * k / 5 / (1 + x), k, 0.5, 0.5) for i, (x, k) in enumerate(((1.0, 10), (0.5, 7), (0.33, 6), (0.25, 6), (0.2, 6), (0.1, 5)))]
-SKEW = [(i, t, 0.7, 5, 1 / 3, 0.0) for i, t in enumerate((0.0, 0.4, 0.8, 1.2, 1.6, 2.0))]
-GAMMA = [(i, 0.5, g, 5, 1 / 3, 0.0) for i, g in enumerate((0.12, 0.25, 0.5, 0.7, 1.0, 1.5, 2.0))]
-KS = [(i, 0.5, 0.7, k, 1 / 3, 0.0) for i, k in enumerate(range(1, 9))]
-SPLIT = [(i, 0.5, 0.7, 5, s, 0.0) for i, s in enumerate((0.2, 0.25, 0.33, 0.5))]
+T1 = [(10 * i + j, d, g, 5, 0.5, 0.5) for i, d in enumerate(("z0.5", "part", "word")) for j, g in enumerate((1.0, 0.83, 0.7, 0.625, 0.5))]
+#: Table 2: the extra memory, and the hash functions with which minimum selection makes use of it.
+EXTRA = ((1.0, 10), (0.5, 7), (0.33, 6), (0.25, 6), (0.2, 6), (0.1, 5))
+T2 = [(10 * i + j, d, 0.7, 5, 0.5, x) for i, d in enumerate(("z0.5", "part", "word")) for j, (x, _) in enumerate(EXTRA)]
+#: The filters that take the extra memory themselves: loads n * k / (m * (1 + extra)).
+T2_LARGER = [(10 * i + j, d, 0.7 * k / 5 / (1 + x), k, 0.5, 0.5) for i, d in enumerate(("z0.5", "part", "word")) for j, (x, k) in enumerate(EXTRA)]
+SKEW = [(i, d, 0.7, 5, 1 / 3, 0.0) for i, d in enumerate(("z0.0", "z0.4", "z0.8", "z1.2", "z1.6", "z2.0", "part", "word"))]
+GAMMAS, MOST = (0.12, 0.25, 0.5, 0.7, 1.0, 1.5, 2.0), 9
+GAMMA = {d: [(i, d, g, 5, 1 / 3, 0.0) for i, g in enumerate(GAMMAS)] for d in ("z0.5", "part", "cust")}
+KS = {d: [(i, d, 0.7, k, 1 / 3, 0.0) for i, k in enumerate(range(1, MOST))] for d in ("z0.5", "part")}
+SPLIT = [(i, "z0.5", 0.7, 5, s, 0.0) for i, s in enumerate((0.2, 0.25, 0.33, 0.5))]
+SIZES = [(i, d, 0.7, 5, 1 / 3, 0.0) for i, d in enumerate(("z0.5/8", "z0.5/4", "z0.5/2", "z0.5"))]
 
-for _name, _rows in (("table1_rows", T1), ("table2_rows", T2), ("table2_larger_ms", T2_LARGER), ("sweep_skew", SKEW), ("sweep_gamma", GAMMA), ("sweep_k", KS), ("sweep_split", SPLIT)):
+_ALL = ("ms", "mi", "rm")
+for _name, _rows, _which, _blocked in (
+    ("table1_rows", T1, ("ms", "rm"), False), ("table2_rows", T2, ("ms", "rm"), False), ("table2_larger_ms", T2_LARGER, ("ms",), False),
+    ("sweep_skew", SKEW, _ALL, True), ("sweep_gamma", GAMMA["z0.5"], _ALL, True), ("sweep_gamma_part", GAMMA["part"], _ALL, True),
+    ("sweep_gamma_cust", GAMMA["cust"], _ALL, True), ("sweep_k", KS["z0.5"], _ALL, True), ("sweep_k_part", KS["part"], _ALL, True),
+    ("sweep_split", SPLIT, ("rm",), True), ("sweep_occurrences", SIZES, _ALL, True),
+):
 
-    @query(_name, sweeps.run_sql(_rows))
-    def _(spark, sf, rows=_rows):
-        return sweeps.run(spark, sf, rows)
+    @query(_name, sweeps.run_sql(_rows, _which, blocked=_blocked))
+    def _(spark, sf, rows=_rows, which=_which, blocked=_blocked):
+        return sweeps.run(spark, sf, rows, which, blocked=blocked)
 
 
-@query("table1_formulas")
+@query("table2_ratio", f"""SELECT a.cfg, a.data, a.k, b.error_ratio AS ms_error, a.error_ratio AS rm_error, round(b.error_ratio / nullif(a.error_ratio, 0), 4) AS ratio
+  FROM ({sweeps.run_sql(T2, ('rm',), blocked=False)}) a JOIN ({sweeps.run_sql(T2_LARGER, ('ms',), blocked=False)}) b USING (cfg)""")
+def _(spark, sf):
+    """Error of minimum selection with the extra memory over that of the recurring minimum; above 1 favours the latter."""
+    a = sweeps.run(spark, sf, T2, ("rm",), blocked=False)
+    b = sweeps.run(spark, sf, T2_LARGER, ("ms",), blocked=False).select(F.col("cfg").alias("_c"), F.col("error_ratio").alias("ms_error"))
+    ratio = F.round(F.col("ms_error") / F.nullif(F.col("error_ratio"), F.lit(0.0)), 4)
+    return a.join(b, F.col("cfg") == F.col("_c")).select("cfg", "data", "k", "ms_error", F.col("error_ratio").alias("rm_error"), ratio.alias("ratio"))
+
+
+_T1_SQL = sweeps.run_sql(T1, ("rm",), blocked=False)
+
+
+@query("table1_formulas", f"""SELECT cfg, data, gamma, round(eb, 6) AS e_b, p_recurring, p_error_recurring, round(gs, 6) AS gamma_s, round(es, 9) AS e_b_s, round(erm, 9) AS e_rm, round(eb / nullif(erm, 0), 3) AS gain FROM (
+  SELECT *, p_recurring * p_error_recurring + (1 - p_recurring) * es AS erm FROM (SELECT *, pow(1 - exp(-gs), 5) AS es FROM (
+    SELECT *, pow(1 - exp(-gamma), 5) AS eb, gamma * (1 - p_recurring) * 2 AS gs FROM ({_T1_SQL}))))""")
 def _(spark, sf):
     """What follows in closed form from the measured shares of table1_rows."""
-    rows = sweeps.run(spark, sf, T1).where("method = 'rm'").select("gamma", "p_recurring", "p_error_recurring")
+    rows = sweeps.run(spark, sf, T1, ("rm",), blocked=False).select("cfg", "data", "gamma", "p_recurring", "p_error_recurring")
     e_b = F.pow(1 - F.exp(-F.col("gamma")), 5)
     gs = F.col("gamma") * (1 - F.col("p_recurring")) * 2
     es = F.pow(1 - F.exp(-gs), 5)
     erm = F.col("p_recurring") * F.col("p_error_recurring") + (1 - F.col("p_recurring")) * es
-    return rows.select("gamma", F.round(e_b, 6).alias("e_b"), "p_recurring", "p_error_recurring", F.round(gs, 6).alias("gamma_s"), F.round(es, 9).alias("e_b_s"), F.round(erm, 9).alias("e_rm"), F.round(e_b / F.nullif(erm, F.lit(0.0)), 3).alias("gain"))
+    return rows.select("cfg", "data", "gamma", F.round(e_b, 6).alias("e_b"), "p_recurring", "p_error_recurring", F.round(gs, 6).alias("gamma_s"), F.round(es, 9).alias("e_b_s"), F.round(erm, 9).alias("e_rm"), F.round(e_b / F.nullif(erm, F.lit(0.0)), 3).alias("gain"))
 
 
-def _phases(spark, sf, thetas):
-    """Five rounds of insertions, each followed by the deletion of all occurrences so far of one key in twenty."""
-    out = None
-    days = F.datediff(F.col("l_shipdate").cast("date"), F.lit("1970-01-01").cast("date"))
-    u = tables.uniform(F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey"), F.col("l_suppkey"), days)
-    order = F.pmod(F.xxhash64(*tables.LINE_ORDER), F.lit(1 << 40))
-    for cfg, theta in enumerate(thetas):
-        df = tables.table(spark, sf, "lineitem").select(F.lit(cfg).alias("cfg"), tables.zipf_rank(u, theta, 1000).alias("key"), order.alias("o")).withColumn("phase", F.col("o") % 5)
-        ins = df.select("cfg", "key", (F.col("phase") * (1 << 42) + F.col("o")).alias("seq"), F.lit(1).alias("w"))
-        gone = df.withColumn("at", F.pmod(F.xxhash64("key"), F.lit(20))).where("at < 5 AND phase <= at")
-        dele = gone.select("cfg", "key", (F.col("at") * (1 << 42) + (1 << 41) + F.col("o")).alias("seq"), F.lit(-1).alias("w"))
-        both = ins.unionByName(dele)
-        out = both if out is None else out.unionByName(both)
-    return out
+_SKEWS = (0.0, 0.4, 0.8, 1.2, 1.6, 2.0)
 
 
-_THETAS = (0.0, 0.4, 0.8, 1.2, 1.6, 2.0)
+def _streams(spark, sf):
+    """cfg, key, o: the Zipf keys of lineitem in the order of a digest, then users by event and customers by order."""
+    df = tables.table(spark, sf, "lineitem").select(tables.line_digest().alias("d"))
+    u = tables.digits(F.col("d"), 1).cast("double") / 4294967296.0
+    every = [df.select(F.lit(i).alias("cfg"), tables.zipf_rank(u, t, 1000).alias("key"), F.conv(F.substring("d", 9, 10), 16, 10).cast("long").alias("o")) for i, t in enumerate(_SKEWS)]
+    natural = (("events", "user_id", "event_id"), ("orders", "o_custkey", "o_orderkey"))
+    every += [tables.table(spark, sf, t).select(F.lit(len(_SKEWS) + i).alias("cfg"), F.col(k).alias("key"), F.col(o).cast("long").alias("o")) for i, (t, k, o) in enumerate(natural)]
+    return functools.reduce(DataFrame.unionByName, every)
+
+
+def _phases(spark, sf):
+    """Five rounds of insertions, each followed by the deletion of all occurrences so far of one key in twenty."""
+    df = _streams(spark, sf).withColumn("phase", F.col("o") % 5)
+    ins = df.select("cfg", "key", (F.col("phase") * (1 << 42) + F.col("o")).alias("seq"), F.lit(1).alias("w"))
+    gone = df.withColumn("at", F.pmod(F.xxhash64("key"), F.lit(20))).where("at < 5 AND phase <= at")
+    return ins.unionByName(gone.select("cfg", "key", (F.col("at") * (1 << 42) + (1 << 41) + F.col("o")).alias("seq"), F.lit(-1).alias("w")))
 
 
 @query("sweep_delete")
 def _(spark, sf):
-    return sweeps.ordered_run(_phases(spark, sf, _THETAS), {i: 7143 for i in range(len(_THETAS))})
+    return sweeps.ordered_run(_phases(spark, sf))
 
 
 @query("sweep_insert_order")
 def _(spark, sf):
-    return sweeps.ordered_run(_phases(spark, sf, _THETAS).where("w > 0"), {i: 7143 for i in range(len(_THETAS))})
+    return sweeps.ordered_run(_phases(spark, sf).where("w > 0"))
 
 
 @query("sweep_window")
 def _(spark, sf):
-    out = None
-    for cfg, theta in enumerate(_THETAS):
-        df = tables.zipf_range(spark, theta, 1000, 100_000, cfg)
-        one = ordered.window_deltas(df, 20_000).select(F.lit(cfg).alias("cfg"), "key", "seq", "w")
-        out = one if out is None else out.unionByName(one)
-    return sweeps.ordered_run(out, {i: 7143 for i in range(len(_THETAS))})
+    """Windows of the last fifth of 100,000 Zipf keys, of the events and of the orders."""
+    every = [tables.zipf_range(spark, t, 1000, 100_000, i).select(F.lit(i).alias("cfg"), "key", "seq") for i, t in enumerate(_SKEWS)]
+    every += [tables.table(spark, sf, t).select(F.lit(len(_SKEWS) + i).alias("cfg"), F.col(k).alias("key"), F.col(o).cast("long").alias("seq")) for i, (t, k, o) in enumerate((("events", "user_id", "event_id"), ("orders", "o_custkey", "o_orderkey")))]
+    return sweeps.ordered_run(functools.reduce(DataFrame.unionByName, [_last_fifth(x) for x in every]))
+
+
+def _last_fifth(df: DataFrame) -> DataFrame:
+    """The insertions and deletions of a window of a fifth of the places."""
+    top = df.agg(F.floor(F.max("seq") / 5).cast("long").alias("_size"), F.max("seq").alias("_top"))
+    both = df.crossJoin(F.broadcast(top))
+    ins = both.select("cfg", "key", (F.col("seq") * 2 + 1).alias("seq"), F.lit(1).alias("w"))
+    out = both.where(F.col("seq") + F.col("_size") <= F.col("_top"))
+    return ins.unionByName(out.select("cfg", "key", ((F.col("seq") + F.col("_size")) * 2).alias("seq"), F.lit(-1).alias("w")))
 
 
 @query("nonmember_probes", f"SELECT count(*) AS probes, count(*) FILTER (est > 0) AS wrong FROM ({sql.estimates('SELECT o_orderkey AS key FROM orders ANTI JOIN lineitem ON o_orderkey = l_orderkey', _LO, _OP, _OM)})")

@@ -1,131 +1,249 @@
-"""Experiments over many configurations in one plan: the configuration is a column, and so are m and k."""
+"""Experiments over many configurations in one plan: the configuration and the seed of a run are columns.
+
+A configuration names its keys (`DATA`), load, hash functions and the share or extra memory of the secondary. Every
+configuration is run with five seeds, of which the measures are the means. A run cuts its counters into blocks of
+about 1000 keys each, the same for all methods, so that minimal increase, which is sequential, is walked block by block.
+"""
 
 from __future__ import annotations
 
+from functools import reduce
+
 import numpy as np
 import pandas as pd
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..sources import tables
-from . import measures
+from . import measures, sql
 
 MOST_K = 10
+SEEDS = (11, 23, 37, 53, 71)
+BLOCK_KEYS = 1000
+N = 1000
 
 
 def alphas(seed: int) -> list[float]:
-    return [float(a) for a in np.random.default_rng(seed).random(MOST_K)]
+    """Multipliers of the hash functions, and last that of the block."""
+    return [float(a) for a in np.random.default_rng(seed).random(MOST_K + 1)]
+
+
+# Keys ---------------------------------------------------------------------------------------------------------------
+
+#: Zipf keys of all lineitem rows by skew, of a part of the rows (the last number: one row in so many), and natural keys.
+ZIPF = {f"z{t}": (t, 1) for t in (0.0, 0.4, 0.5, 0.8, 1.2, 1.6, 2.0)} | {f"z0.5/{d}": (0.5, d) for d in (2, 4, 8)}
+NATURAL = ("part", "cust", "word")
+
+
+def _word_number(c: Column) -> Column:
+    return F.conv(F.substring(F.md5(c), 1, 8), 16, 10).cast("long")
+
+
+def counts(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
+    """key (a number), f. word: the 1000 most frequent words by a digest."""
+    if name in ZIPF:
+        theta, part = ZIPF[name]
+        return tables.zipf_lineitem(spark, sf_dir, theta, N, part).groupBy("key").agg(F.count(F.lit(1)).alias("f"))
+    if name == "word":
+        top = tables.words(tables.table(spark, sf_dir, "documents")).groupBy("key").agg(F.count(F.lit(1)).alias("f"))
+        return top.orderBy(F.desc("f"), "key").limit(N).select(_word_number(F.col("key")).alias("key"), "f")
+    table, column = {"part": ("lineitem", "l_partkey"), "cust": ("orders", "o_custkey")}[name]
+    return tables.table(spark, sf_dir, table).groupBy(F.col(column).alias("key")).agg(F.count(F.lit(1)).alias("f"))
 
 
-def _positions(key: Column, m: Column, k: Column, seed: int) -> Column:
-    v = key.cast("double")
-    every = F.array(*[F.floor(m.cast("double") * (F.lit(a) * v - F.floor(F.lit(a) * v))).cast("long") for a in alphas(seed)])
-    return F.array_distinct(F.slice(every, F.lit(1), k))
+def counts_sql(name: str) -> str:
+    if name in ZIPF:
+        theta, part = ZIPF[name]
+        return f"SELECT {tables.zipf_sql(tables.LINE_U_SQL, theta, N)} AS key, count(*) AS f FROM lineitem WHERE {tables.LINE_PART_SQL} % {part} = 0 GROUP BY 1"
+    if name == "word":
+        return f"SELECT ('0x' || substr(md5(key), 1, 8))::BIGINT AS key, f FROM (SELECT key, count(*) AS f FROM ({sql.KEYS['word']}) GROUP BY 1 ORDER BY f DESC, key LIMIT {N})"
+    return f"SELECT key, count(*) AS f FROM ({sql.KEYS[name]}) GROUP BY 1"
 
 
-def _positions_sql(key: str, m: str, k: str, seed: int) -> str:
-    v = f"({key})::DOUBLE"
-    every = ", ".join(f"floor(({m})::DOUBLE * ({a!r}::DOUBLE * {v} - floor({a!r}::DOUBLE * {v})))::BIGINT" for a in alphas(seed))
-    return f"list_distinct(list_slice([{every}], 1, {k}))"
+# Positions ------------------------------------------------------------------------------------------------------------
 
 
-def configs(spark: SparkSession, rows: list[tuple]) -> DataFrame:
-    """cfg, theta, m, k, m2 (counters of the secondary), k2; m and m2 are per distinct key if given as a load."""
-    return F.broadcast(spark.createDataFrame(rows, "cfg int, theta double, gamma double, k int, share double, extra double"))
+def _fraction(a: Column) -> Column:
+    v = F.col("key").cast("double")
+    return a * v - F.floor(a * v)
 
 
-def counts(spark: SparkSession, sf_dir: str, thetas: list[float], n: int = 1000) -> DataFrame:
-    """theta, key, f of the Zipf keys of lineitem, and nd, the number of distinct keys."""
-    frames = [tables.zipf_lineitem(spark, sf_dir, t, n).groupBy("key").agg(F.count(F.lit(1)).alias("f")).select(F.lit(t).alias("theta"), "key", "f") for t in thetas]
-    out = frames[0]
-    for f in frames[1:]:
-        out = out.unionByName(f)
-    size = out.groupBy(F.col("theta").alias("_t")).agg(F.count(F.lit(1)).alias("nd"))
-    return out.join(F.broadcast(size), F.col("theta") == F.col("_t")).drop("_t")
+def _block() -> Column:
+    return F.floor(F.col("blocks").cast("double") * _fraction(F.col("a0"))).cast("long")
 
 
-def counts_sql(thetas: list[float], n: int = 1000) -> str:
-    parts = [f"SELECT {t!r}::DOUBLE AS theta, {tables.zipf_sql(tables.LINE_U_SQL, t, n)} AS key, count(*) AS f FROM lineitem GROUP BY 1, 2" for t in thetas]
-    return f"SELECT *, count(*) OVER (PARTITION BY theta) AS nd FROM ({' UNION ALL '.join(parts)})"
+def _slots(alpha: str, m: str) -> Column:
+    """Distinct places of the key in its block of ceil(m / blocks) counters."""
+    size = F.ceil(F.col(m) / F.col("blocks")).cast("double")
+    return F.array_distinct(F.transform(F.slice(F.col(alpha), F.lit(1), F.col("k")), lambda a: F.floor(size * _fraction(a)).cast("long")))
 
 
-def _seen(rows: DataFrame, m: str, k: str, seed: int, keep: list[str]) -> DataFrame:
-    """rows: cfg, key, f, m and k columns; adds est and n_min."""
-    pos = rows.select(*keep, F.explode(_positions(F.col("key"), F.col(m), F.col(k), seed)).alias("pos"))
-    cells = pos.groupBy(F.col("cfg").alias("_c"), F.col("pos").alias("_p")).agg(F.sum("f").alias("cnt"))
-    got = pos.join(cells, (F.col("cfg") == F.col("_c")) & (F.col("pos") == F.col("_p")))
-    out = got.groupBy(*keep).agg(F.min("cnt").alias("est"), F.collect_list("cnt").alias("_l"))
-    return out.withColumn("n_min", F.size(F.filter("_l", lambda c: c == F.col("est")))).drop("_l")
+_V = "key::DOUBLE"
+_FRACTION = f"({{0}} * {_V} - floor({{0}} * {_V}))"
+_BLOCK_SQL = f"floor(blocks::DOUBLE * {_FRACTION.format('a0')})::BIGINT"
 
 
-def run(spark: SparkSession, sf_dir: str, rows: list[tuple], n: int = 1000, seed: int = 11) -> DataFrame:
-    """Per configuration the accuracy of minimum selection on m = nd * k / gamma counters and of the two-pass recurring
-    minimum: with extra = 0 it splits the same m, the secondary taking `share` of it; else the secondary is extra * m on
-    top. Columns cfg, theta, gamma, k, method, n, error_ratio, additive_error, false_negative_share, mean_error,
-    mean_frequency, p_recurring, p_error_recurring."""
-    thetas = sorted({r[1] for r in rows})
-    base = counts(spark, sf_dir, thetas, n).join(configs(spark, rows).withColumnRenamed("theta", "_th"), F.col("theta") == F.col("_th")).drop("_th")
-    m = F.ceil(F.col("nd") * F.col("k") / F.col("gamma"))
+def _slots_sql(alpha: str, m: str) -> str:
+    return f"list_distinct(list_transform(list_slice({alpha}, 1, k), lambda a: floor(ceil({m} / blocks)::DOUBLE * {_FRACTION.format('a')})::BIGINT))"
+
+
+# Runs -----------------------------------------------------------------------------------------------------------------
+
+CONFIG = "cfg int, data string, gamma double, k int, share double, extra double"
+MEASURES = ("error_ratio", "additive_error", "false_negative_share", "mean_error", "mean_frequency", "p_recurring", "p_error_recurring")
+BY = ["cfg", "data", "gamma", "k"]
+
+
+def _runs(spark: SparkSession, rows: list[tuple], seeds: tuple[int, ...], blocked: bool) -> DataFrame:
+    """One row per configuration and seed, with the multipliers of the primary (al) and the secondary (al2)."""
+    every = [(*r, s, alphas(s)[:MOST_K], alphas(s + 500)[:MOST_K], alphas(s)[MOST_K], blocked) for r in rows for s in seeds]
+    return spark.createDataFrame(every, f"{CONFIG}, seed int, al array<double>, al2 array<double>, a0 double, blocked boolean")
+
+
+def _keyed(spark: SparkSession, sf_dir: str, rows: list[tuple], seeds: tuple[int, ...], blocked: bool) -> DataFrame:
+    """The keys of every run with its sizes: m, or m1 and m2 for the two parts of the recurring minimum."""
+    names = sorted({r[1] for r in rows})
+    keys = reduce(DataFrame.unionByName, [counts(spark, sf_dir, n).select(F.lit(n).alias("_data"), "key", "f") for n in names])
+    size = keys.groupBy(F.col("_data").alias("_d")).agg(F.count(F.lit(1)).alias("nd"))
+    runs = _runs(spark, rows, seeds, blocked).join(F.broadcast(size), F.col("data") == F.col("_d")).drop("_d")
+    runs = runs.withColumn("m", F.ceil(F.col("nd") * F.col("k") / F.col("gamma")))
     split = F.col("extra") == 0
-    base = base.withColumn("m", m).withColumn("m1", F.when(split, F.ceil(m * (1 - F.col("share")))).otherwise(m)).withColumn(
-        "m2", F.when(split, F.ceil(m * F.col("share"))).otherwise(F.ceil(m * F.col("extra")))
-    )
-    keep = ["cfg", "theta", "gamma", "k", "key", "f", "m", "m1", "m2"]
-    ms = _seen(base.select(*keep), "m", "k", seed, keep)
-    one = _seen(base.select(*keep), "m1", "k", seed, keep).withColumnRenamed("est", "e1").withColumnRenamed("n_min", "n1")
-    moved = one.withColumn("fs", F.when(F.col("n1") == 1, F.col("f")))
-    pos = moved.select("cfg", "key", "f", "fs", "e1", "n1", "theta", "gamma", "k", F.explode(_positions(F.col("key"), F.col("m2"), F.col("k"), seed + 50)).alias("pos"))
-    cells = pos.where("fs IS NOT NULL").groupBy(F.col("cfg").alias("_c"), F.col("pos").alias("_p")).agg(F.sum("fs").alias("cnt"))
-    got = pos.join(cells, (F.col("cfg") == F.col("_c")) & (F.col("pos") == F.col("_p")), "left")
-    rm = got.groupBy("cfg", "theta", "gamma", "k", "key", "f", "e1", "n1").agg(F.min(F.coalesce("cnt", F.lit(0))).alias("e2"))
-    rm = rm.withColumn("est", F.when((F.col("n1") == 1) & (F.col("e2") > 0), F.col("e2")).otherwise(F.col("e1")))
-    by = ("cfg", "theta", "gamma", "k")
-    a = measures.accuracy(ms, by).withColumn("method", F.lit("ms")).withColumn("p_recurring", F.lit(None).cast("double")).withColumn("p_error_recurring", F.lit(None).cast("double"))
-    parts = rm.groupBy(F.col("cfg").alias("_g")).agg(
-        F.round(F.avg((F.col("n1") > 1).cast("int")), 6).alias("p_recurring"),
-        F.round(F.avg(F.when(F.col("n1") > 1, (F.col("e1") != F.col("f")).cast("int"))), 6).alias("p_error_recurring"),
+    runs = runs.withColumn("blocks", F.when(F.col("blocked"), F.greatest(F.lit(1), F.floor(F.col("nd") / BLOCK_KEYS))).otherwise(1).cast("long"))
+    runs = runs.withColumn("m1", F.when(split, F.ceil(F.col("m") * (1 - F.col("share")))).otherwise(F.col("m")))
+    runs = runs.withColumn("m2", F.when(split, F.ceil(F.col("m") * F.col("share"))).otherwise(F.ceil(F.col("m") * F.col("extra")))).drop("nd", "blocked")
+    return keys.join(F.broadcast(runs), F.col("data") == F.col("_data")).drop("_data")
+
+
+def _minimum(rows: DataFrame, alpha: str, m: str, weight: str = "f") -> DataFrame:
+    """rows with est, the least of the counters to which the rows with a weight add it, and n_min, how many hold it."""
+    keep = [c for c in rows.columns if c not in ("est", "n_min")]
+    pos = rows.select(*keep, _block().alias("_b"), F.explode(_slots(alpha, m)).alias("_p"))
+    cells = pos.where(F.col(weight).isNotNull()).groupBy(*[F.col(c).alias(f"_{c}") for c in ("cfg", "seed")], F.col("_b").alias("_b2"), F.col("_p").alias("_p2")).agg(F.sum(weight).alias("_cnt"))
+    same = (F.col("cfg") == F.col("_cfg")) & (F.col("seed") == F.col("_seed")) & (F.col("_b") == F.col("_b2")) & (F.col("_p") == F.col("_p2"))
+    cnt = F.coalesce("_cnt", F.lit(0))
+    got = pos.join(cells, same, "left").groupBy("cfg", "seed", "key").agg(
+        F.min(cnt).alias("est"), F.collect_list(cnt).alias("_l"), *[F.first(c).alias(c) for c in keep if c not in ("cfg", "seed", "key")]
     )
-    b = measures.accuracy(rm, by).withColumn("method", F.lit("rm")).join(parts, F.col("cfg") == F.col("_g")).drop("_g")
-    return a.unionByName(b)
-
-
-def run_sql(rows: list[tuple], n: int = 1000, seed: int = 11) -> str:
-    thetas = sorted({r[1] for r in rows})
-    values = ", ".join(f"({c}, {t!r}::DOUBLE, {g!r}::DOUBLE, {k}, {s!r}::DOUBLE, {x!r}::DOUBLE)" for c, t, g, k, s, x in rows)
-    seen = lambda src, m, sd: f"""SELECT cfg, theta, gamma, k, key, f, m2, min(cnt) AS est, count(*) FILTER (cnt = low) AS n_min FROM (
-        SELECT *, min(cnt) OVER (PARTITION BY cfg, key) AS low FROM (
-          SELECT p.*, c.cnt FROM (SELECT *, unnest({_positions_sql('key', m, 'k', sd)}) AS pos FROM {src}) p
-          JOIN (SELECT cfg, pos, sum(f) AS cnt FROM (SELECT cfg, f, unnest({_positions_sql('key', m, 'k', sd)}) AS pos FROM {src}) GROUP BY 1, 2) c USING (cfg, pos)))
-      GROUP BY ALL HAVING true"""
-    return f"""
-WITH z AS ({counts_sql(thetas, n)}), g(cfg, theta, gamma, k, share, extra) AS (VALUES {values}),
-b0 AS (SELECT z.*, g.cfg, g.gamma, g.k, g.share, g.extra, ceil(nd * g.k / g.gamma) AS m FROM z JOIN g ON z.theta = g.theta),
-b AS (SELECT *, CASE WHEN extra = 0 THEN ceil(m * (1 - share)) ELSE m END AS m1, CASE WHEN extra = 0 THEN ceil(m * share) ELSE ceil(m * extra) END AS m2 FROM b0),
-ms AS ({seen('b', 'm', seed)}),
-one AS ({seen('b', 'm1', seed)}),
-pos AS (SELECT *, unnest({_positions_sql('key', 'm2', 'k', seed + 50)}) AS pos FROM one),
-c2 AS (SELECT cfg, pos, sum(f) AS cnt FROM pos WHERE n_min = 1 GROUP BY 1, 2),
-rm AS (SELECT cfg, theta, gamma, k, key, f, n1, e1, CASE WHEN n1 = 1 AND e2 > 0 THEN e2 ELSE e1 END AS est FROM (
-   SELECT pos.cfg, theta, gamma, k, key, f, n_min AS n1, est AS e1, min(coalesce(cnt, 0)) AS e2 FROM pos LEFT JOIN c2 ON pos.cfg = c2.cfg AND pos.pos = c2.pos GROUP BY ALL)),
-parts AS (SELECT cfg, round(avg((n1 > 1)::INT), 6) AS p_recurring, round(avg((e1 <> f)::INT) FILTER (n1 > 1), 6) AS p_error_recurring FROM rm GROUP BY 1)
-SELECT *, 'ms' AS method, NULL::DOUBLE AS p_recurring, NULL::DOUBLE AS p_error_recurring FROM ({measures.accuracy_sql('SELECT * FROM ms', 'cfg, theta, gamma, k')})
-UNION ALL BY NAME
-SELECT a.*, 'rm' AS method, p_recurring, p_error_recurring FROM ({measures.accuracy_sql('SELECT * FROM rm', 'cfg, theta, gamma, k')}) a JOIN parts USING (cfg)
-"""
+    return got.withColumn("n_min", F.size(F.filter("_l", lambda c: c == F.col("est")))).drop("_l")
+
+
+def _increase(rows: DataFrame) -> DataFrame:
+    """rows with est by minimal increase, one insertion per key with its whole count, in an order that a digest of the seed
+    and the key gives; a block of a run is walked alone."""
+    order = F.md5(F.concat_ws(":", "seed", "key"))
+    events = rows.select(*BY, "seed", "key", "f", _block().alias("block"), order.alias("at"), _slots("al", "m").alias("slots"), F.ceil(F.col("m") / F.col("blocks")).alias("size"))
+
+    def walk(pdf: pd.DataFrame) -> pd.DataFrame:
+        pdf = pdf.sort_values("at", kind="stable")
+        cells = np.zeros(int(pdf["size"].iloc[0]), np.int64)
+        for slots, f in zip(pdf.slots, pdf.f):
+            cells[slots] = np.maximum(cells[slots], cells[slots].min() + f)
+        pdf["est"] = [int(cells[slots].min()) for slots in pdf.slots]
+        return pdf[[*BY, "seed", "key", "f", "est"]]
+
+    return events.groupBy("cfg", "seed", "block").applyInPandas(walk, "cfg int, data string, gamma double, k int, seed int, key long, f long, est long")
+
+
+def mean_of_runs(seen: DataFrame, by: list[str]) -> DataFrame:
+    """seen: the measures of every run. Their means over the runs that have them, summed as decimals, which keeps the sum free
+    of the order; runs: their number, n: the keys of a run."""
+    mean = lambda c: F.round(F.sum(F.col(c).cast("decimal(24,6)")).cast("double") / F.count(c), 6)
+    return seen.groupBy(*by, "method").agg(F.count(F.lit(1)).alias("runs"), F.max("n").alias("n"), *[mean(c).alias(c) for c in MEASURES])
+
+
+def mean_of_runs_sql(seen: str, by: str) -> str:
+    mean = lambda c: f"round(sum({c}::DECIMAL(24, 6))::DOUBLE / nullif(count({c}), 0), 6) AS {c}"
+    return f"SELECT {by}, method, count(*) AS runs, max(n) AS n, {', '.join(mean(c) for c in MEASURES)} FROM ({seen}) GROUP BY {by}, method"
+
+
+def run(spark: SparkSession, sf_dir: str, rows: list[tuple], methods: tuple[str, ...] = ("ms", "mi", "rm"), seeds: tuple[int, ...] = SEEDS, blocked: bool = True) -> DataFrame:
+    """Accuracy of minimum selection (ms) and minimal increase (mi) on m = nd * k / gamma counters, and of the two-pass
+    recurring minimum (rm): with extra = 0 it splits the same m, the secondary taking `share` of it, else the secondary is
+    extra * m on top. Means over the seeds; columns BY, method, runs, n and MEASURES."""
+    base, by = _keyed(spark, sf_dir, rows, seeds, blocked), (*BY, "seed")
+    none = [F.lit(None).cast("double").alias(c) for c in ("p_recurring", "p_error_recurring")]
+    out = []
+    if "ms" in methods:
+        ms = _minimum(base.select(*BY, "seed", "key", "f", "al", "a0", "blocks", "m"), "al", "m")
+        out.append(measures.accuracy(ms, by).select("*", F.lit("ms").alias("method"), *none))
+    if "mi" in methods:
+        out.append(measures.accuracy(_increase(base), by).select("*", F.lit("mi").alias("method"), *none))
+    if "rm" in methods:
+        one = _minimum(base.select(*BY, "seed", "key", "f", "al", "al2", "a0", "blocks", "m1", "m2"), "al", "m1")
+        one = one.withColumnRenamed("est", "e1").withColumnRenamed("n_min", "n1")
+        two = _minimum(one.withColumn("fs", F.when(F.col("n1") == 1, F.col("f"))), "al2", "m2", "fs").withColumnRenamed("est", "e2")
+        rm = two.withColumn("est", F.when((F.col("n1") == 1) & (F.col("e2") > 0), F.col("e2")).otherwise(F.col("e1")))
+        parts = rm.groupBy(F.col("cfg").alias("_g"), F.col("seed").alias("_s")).agg(
+            F.round(F.avg((F.col("n1") > 1).cast("int")), 6).alias("p_recurring"),
+            F.round(F.avg(F.when(F.col("n1") > 1, (F.col("e1") != F.col("f")).cast("int"))), 6).alias("p_error_recurring"),
+        )
+        seen = measures.accuracy(rm, by).withColumn("method", F.lit("rm"))
+        out.append(seen.join(parts, (F.col("cfg") == F.col("_g")) & (F.col("seed") == F.col("_s"))).drop("_g", "_s"))
+    return mean_of_runs(reduce(DataFrame.unionByName, out), BY)
+
+
+def run_sql(rows: list[tuple], methods: tuple[str, ...] = ("ms", "mi", "rm"), seeds: tuple[int, ...] = SEEDS, blocked: bool = True) -> str:
+    names = sorted({r[1] for r in rows})
+    values = ", ".join(f"({c}, '{d}', {g!r}::DOUBLE, {k}, {s!r}::DOUBLE, {x!r}::DOUBLE)" for c, d, g, k, s, x in rows)
+    listed = lambda seed: "[" + ", ".join(f"{a!r}::DOUBLE" for a in alphas(seed)[:MOST_K]) + "]"
+    seeded = ", ".join(f"({s}, {listed(s)}, {listed(s + 500)}, {alphas(s)[MOST_K]!r}::DOUBLE)" for s in seeds)
+    blocks = f"greatest(1, nd // {BLOCK_KEYS})" if blocked else "1"
+
+    def minimum(src: str, alpha: str, m: str, keep: str, weight: str = "f") -> str:
+        pos = f"(SELECT *, {_BLOCK_SQL} AS b, unnest({_slots_sql(alpha, m)}) AS pos FROM {src})"
+        cells = f"(SELECT cfg, seed, b, pos, sum({weight}) AS cnt FROM {pos} WHERE {weight} IS NOT NULL GROUP BY 1, 2, 3, 4)"
+        return f"""SELECT cfg, seed, key, {', '.join(f'any_value({c}) AS {c}' for c in keep.split(', '))}, min(c)::BIGINT AS est, count(*) FILTER (c = low) AS n_min FROM (
+          SELECT *, min(c) OVER (PARTITION BY cfg, seed, key) AS low FROM (SELECT p.*, coalesce(q.cnt, 0) AS c FROM {pos} p LEFT JOIN {cells} q USING (cfg, seed, b, pos)))
+          GROUP BY cfg, seed, key"""
+
+    parts = [
+        f"WITH z AS ({' UNION ALL '.join(f'SELECT {chr(39)}{n}{chr(39)} AS data, key, f FROM ({counts_sql(n)})' for n in names)})",
+        "zn AS (SELECT data, count(*) AS nd FROM z GROUP BY 1)",
+        f"g(cfg, data, gamma, k, share, extra) AS (VALUES {values}), sd(seed, al, al2, a0) AS (VALUES {seeded})",
+        f"b0 AS (SELECT z.key, z.f, g.*, sd.*, {blocks} AS blocks, ceil(nd * k / gamma) AS m FROM z JOIN g USING (data) JOIN zn USING (data), sd)",
+        "b AS (SELECT *, CASE WHEN extra = 0 THEN ceil(m * (1 - share)) ELSE m END AS m1, CASE WHEN extra = 0 THEN ceil(m * share) ELSE ceil(m * extra) END AS m2 FROM b0)",
+    ]
+    by, none, out = "cfg, data, gamma, k, seed", "NULL::DOUBLE AS p_recurring, NULL::DOUBLE AS p_error_recurring", []
+    if "ms" in methods:
+        parts.append(f"ms AS ({minimum('b', 'al', 'm', 'data, gamma, k, f')})")
+        out.append(f"SELECT *, 'ms' AS method, {none} FROM ({measures.accuracy_sql('SELECT * FROM ms', by)})")
+    if "mi" in methods:
+        parts.append(f"e AS (SELECT *, {_BLOCK_SQL} AS b, {_slots_sql('al', 'm')} AS slots, md5(concat_ws(':', seed, key)) AS ord, ceil(m / blocks)::BIGINT AS size FROM b)")
+        parts.append("""s AS (SELECT cfg, seed, b, list_reduce(list(list_concat([f], slots) ORDER BY ord), lambda cells, x: list_transform(cells, lambda v, i:
+          CASE WHEN list_contains(x[2:], i - 1) THEN greatest(v, x[1] + list_min(list_transform(x[2:], lambda q: cells[q + 1]))) ELSE v END), list_transform(range(any_value(size)), lambda z: 0::BIGINT)) AS cells FROM e GROUP BY 1, 2, 3)""")
+        parts.append("mi AS (SELECT e.*, list_min(list_transform(slots, lambda q: cells[q + 1])) AS est FROM e JOIN s USING (cfg, seed, b))")
+        out.append(f"SELECT *, 'mi' AS method, {none} FROM ({measures.accuracy_sql('SELECT * FROM mi', by)})")
+    if "rm" in methods:
+        parts.append(f"one AS ({minimum('b', 'al', 'm1', 'data, gamma, k, f, al2, a0, blocks, m2')})")
+        parts.append("mv AS (SELECT cfg, seed, key, data, gamma, k, f, al2, a0, blocks, m2, est AS e1, n_min AS n1, CASE WHEN n_min = 1 THEN f END AS fs FROM one)")
+        parts.append(f"two AS ({minimum('mv', 'al2', 'm2', 'data, gamma, k, f, e1, n1', 'fs')})")
+        parts.append("rm AS (SELECT cfg, seed, data, gamma, k, key, f, n1, e1, CASE WHEN n1 = 1 AND est > 0 THEN est ELSE e1 END AS est FROM two)")
+        parts.append("pr AS (SELECT cfg, seed, round(avg((n1 > 1)::INT), 6) AS p_recurring, round(avg((e1 <> f)::INT) FILTER (n1 > 1), 6) AS p_error_recurring FROM rm GROUP BY 1, 2)")
+        out.append(f"SELECT a.*, 'rm' AS method, p_recurring, p_error_recurring FROM ({measures.accuracy_sql('SELECT * FROM rm', by)}) a JOIN pr USING (cfg, seed)")
+    return ", ".join(parts) + " " + mean_of_runs_sql(" UNION ALL BY NAME ".join(out), ", ".join(BY))
+
+
+# Sequential experiments -------------------------------------------------------------------------------------------------
 
 
-def ordered_run(events: DataFrame, thetas_m: dict, k: int = 5, share: float = 1 / 3, seed: int = 11, methods: tuple[str, ...] = ("ms", "mi", "rm")) -> DataFrame:
-    """Experiments with deletions, sequential per configuration: events has cfg, key, seq, w; thetas_m gives m per cfg.
-    Every method has the same m in all. Returns cfg, method and the accuracy over the keys ever seen."""
-    a1, a2 = alphas(seed)[:k], alphas(seed + 50)[:k]
+def ordered_run(events: DataFrame, k: int = 5, gamma: float = 0.7, share: float = 1 / 3, seeds: tuple[int, ...] = SEEDS, methods: tuple[str, ...] = ("ms", "mi", "rm")) -> DataFrame:
+    """Experiments with deletions: events has cfg, key, seq, w. Every method has m = n * k / gamma counters in all, n being the
+    configuration's keys, cut into blocks of about BLOCK_KEYS keys, and a block of a run is walked alone in the order of
+    seq. Returns cfg, method, runs and the means over the seeds of the accuracy over the keys ever seen."""
+    size = events.groupBy(F.col("cfg").alias("_g")).agg(F.count_distinct("key").alias("n"))
+    size = size.withColumn("blocks", F.greatest(F.lit(1), F.floor(F.col("n") / BLOCK_KEYS)).cast("long")).withColumn("m", F.ceil(F.col("n") * k / gamma / F.col("blocks")))
+    seeded = F.explode(F.array(*[F.struct(F.lit(s).alias("seed"), F.lit(alphas(s)[MOST_K]).alias("a0")) for s in seeds])).alias("_r")
+    runs = events.join(F.broadcast(size), F.col("cfg") == F.col("_g")).select("cfg", "key", "seq", "w", "blocks", "m", seeded).select("cfg", "key", "seq", "w", "blocks", "m", "_r.*")
+    runs = runs.withColumn("block", _block()).drop("a0", "blocks")
 
     def walk(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("seq", kind="stable")
-        cfg = int(pdf.cfg.iloc[0])
-        m = thetas_m[cfg]
+        cfg, seed, m = int(pdf.cfg.iloc[0]), int(pdf.seed.iloc[0]), int(pdf.m.iloc[0])
+        a1, a2 = alphas(seed)[:k], alphas(seed + 500)[:k]
         keys = pdf.key.unique()
         spots = lambda a, m: {v: sorted({int(m * (x * v - np.floor(x * v))) for x in a}) for v in keys}
-        m1, m2 = -(-m * 2 // 3), max(k, m // 3)
+        m2 = max(k, round(m * share))
+        m1 = max(k, m - m2)
         pm, p1, p2 = spots(a1, m), spots(a1, m1), spots(a2, m2)
         ms, mi, one, two = [0] * m, [0] * m, [0] * m1, [0] * m2
         true: dict[int, int] = dict.fromkeys(keys, 0)
@@ -159,8 +277,9 @@ def ordered_run(events: DataFrame, thetas_m: dict, k: int = 5, share: float = 1
             rm = low if cells.count(low) > 1 or not other else other
             for method, est in (("ms", min(ms[i] for i in pm[v])), ("mi", min(mi[i] for i in pm[v])), ("rm", rm)):
                 if method in methods:
-                    rows.append((cfg, method, int(v), int(true[v]), int(est)))
-        return pd.DataFrame(rows, columns=["cfg", "method", "key", "f", "est"])
+                    rows.append((cfg, seed, method, int(v), int(true[v]), int(est)))
+        return pd.DataFrame(rows, columns=["cfg", "seed", "method", "key", "f", "est"])
 
-    seen = events.groupBy("cfg").applyInPandas(walk, "cfg int, method string, key long, f long, est long")
-    return measures.accuracy(seen, ("cfg", "method"))
+    seen = runs.groupBy("cfg", "seed", "block").applyInPandas(walk, "cfg int, seed int, method string, key long, f long, est long")
+    none = [F.lit(None).cast("double").alias(c) for c in ("p_recurring", "p_error_recurring")]
+    return mean_of_runs(measures.accuracy(seen, ("cfg", "seed", "method")).select("*", *none), ["cfg"]).drop("p_recurring", "p_error_recurring")

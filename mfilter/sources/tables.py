@@ -57,11 +57,27 @@ LINE_U_SQL = (
 )
 
 
-def zipf_lineitem(spark: SparkSession, sf_dir: str, theta: float, n: int = 1000) -> DataFrame:
-    """Zipf keys drawn by the rows of lineitem, with the row's unique hash as seq: columns key, seq."""
+#: A second number of the row, for parts of the table.
+LINE_PART_SQL = LINE_U_SQL.split("::BIGINT")[0].replace(", 1, 8)", ", 9, 8)") + "::BIGINT"
+
+
+def line_digest() -> Column:
+    """A digest of a lineitem row, which is unique; the same in every engine."""
     days = F.datediff(F.col("l_shipdate").cast("date"), F.lit("1970-01-01").cast("date"))
-    u = uniform(F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey"), F.col("l_suppkey"), days)
-    return table(spark, sf_dir, "lineitem").select(zipf_rank(u, theta, n).alias("key"))
+    parts = (F.col("l_orderkey"), F.col("l_linenumber"), F.col("l_partkey"), F.col("l_suppkey"), days)
+    return F.md5(F.concat_ws("|", *[p.cast("string") for p in parts]))
+
+
+def digits(digest: Column, at: int) -> Column:
+    """Eight hexadecimal digits of a digest, from `at` on, as a number."""
+    return F.conv(F.substring(digest, at, 8), 16, 10).cast("long")
+
+
+def zipf_lineitem(spark: SparkSession, sf_dir: str, theta: float, n: int = 1000, part: int = 1) -> DataFrame:
+    """Zipf keys drawn by the rows of lineitem, or by one row in `part`: column key."""
+    df = table(spark, sf_dir, "lineitem").select(line_digest().alias("d"))
+    df = df if part == 1 else df.where(digits(F.col("d"), 9) % part == 0)
+    return df.select(zipf_rank(digits(F.col("d"), 1).cast("double") / 4294967296.0, theta, n).alias("key"))
 
 
 def zipf_range(spark: SparkSession, theta: float, n: int = 1000, total: int = 100_000, seed: int = 0) -> DataFrame:
