@@ -1,27 +1,132 @@
-"""Blocks of counters as packed bits with their index, and reads from them."""
+"""Blocks of counters as packed bits with a stored index, and reads from them.
+
+A block's counters stand in their minimal binary forms in one array of bits (base). What it takes to find one is stored
+beside them: the coarse offsets of groups (c1), the offsets of chunks in their group (c2), and the counters' lengths
+in a prefix code of their own (codes, with the code's table). A read adds two offsets and decodes at most a chunk's
+length codes; nothing is rebuilt. A counter has at most 63 bits, so that a group's offsets always fit into c2 and no
+group needs a full vector of offsets.
+"""
 
 from __future__ import annotations
 
+import heapq
+from itertools import count
+
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.params import FilterParams
-from .string_array import Bits, CounterArray, SlackArray, StringArrayIndex
+from .string_array import SlackArray, StringArrayIndex
+
+PACKED = "block_id long, base binary, base_bits long, c1 binary, c2 binary, codes binary, code_bits long, table binary, n_counters long"
+COLUMNS = [c.split()[0] for c in PACKED.split(", ")]
+GROUP, CHUNK = 128, 16
+#: Types of the stored offsets: of groups, into the base and the codes; of chunks, likewise.
+C1, C2 = np.dtype(">u4"), np.dtype(">u2")
+
+
+def read_bits(raw: bytes, at: int, n: int) -> int:
+    """n bits from bit `at` on, as a number."""
+    end = at + n
+    part = int.from_bytes(raw[at >> 3 : (end + 7) >> 3], "big")
+    return part >> (-end & 7) & ((1 << n) - 1)
+
+
+def join_bits(values: list[int], lengths: list[int]) -> bytes:
+    """The values' bits, each in its length, one after the other."""
+    out = np.zeros(sum(lengths), np.uint8)
+    ends = np.cumsum(lengths)
+    value, length = np.array(values, np.int64), np.array(lengths, np.int64)
+    for bit in range(int(length.max(initial=0))):  # the last bits of all values, those before them, and so on
+        some = length > bit
+        out[ends[some] - 1 - bit] = value[some] >> bit & 1
+    return np.packbits(out).tobytes()
+
+
+def code_lengths(lengths: list[int]) -> dict[int, int]:
+    """Length of the prefix code of each symbol, by the frequencies of the symbols."""
+    seen, times = np.unique(lengths, return_counts=True)
+    if len(seen) == 1:
+        return {int(seen[0]): 1}
+    order = count()
+    heap = [(int(n), next(order), [int(s)]) for s, n in zip(seen, times)]
+    heapq.heapify(heap)
+    depth = dict.fromkeys(map(int, seen), 0)
+    while len(heap) > 1:
+        (n1, _, a), (n2, _, b) = heapq.heappop(heap), heapq.heappop(heap)
+        for s in a + b:
+            depth[s] += 1
+        heapq.heappush(heap, (n1 + n2, next(order), a + b))
+    return depth
+
+
+def prefix_codes(depth: dict[int, int]) -> dict[int, tuple[int, int]]:
+    """symbol -> (code, its length): codes of equal length follow each other in the order of the symbols."""
+    out, code, last = {}, 0, 0
+    for n, s in sorted((n, s) for s, n in depth.items()):
+        code <<= n - last
+        out[s] = (code, n)
+        code, last = code + 1, n
+    return out
+
+
+def encode(cells) -> tuple:
+    """The stored columns of a block's counters, from base to n_counters."""
+    cells = [int(c) for c in cells]
+    lengths = [max(1, c.bit_length()) for c in cells]
+    depth = code_lengths(lengths)
+    code = prefix_codes(depth)
+    sizes = [code[n][1] for n in lengths]
+    starts = np.stack([np.r_[0, np.cumsum(x)[:-1]] for x in (lengths, sizes)], axis=1)
+    groups = starts[::GROUP]
+    chunks = starts[::CHUNK] - np.repeat(groups, GROUP // CHUNK, axis=0)[: len(starts[::CHUNK])]
+    table = bytes(depth.get(n, 0) for n in range(max(depth) + 1))
+    return (
+        join_bits(cells, lengths), sum(lengths), groups.astype(C1).tobytes(), chunks.astype(C2).tobytes(),
+        join_bits([code[n][0] for n in lengths], sizes), sum(sizes), table, len(cells),
+    )
+
+
+class Block:
+    """Reads of a stored block."""
 
-PACKED = "block_id long, base binary, base_bits long, lengths array<int>, index_bits long"
+    def __init__(self, base, base_bits, c1, c2, codes, code_bits, table, n_counters):
+        self.base, self.codes, self.n = base, codes, int(n_counters)
+        self.c1, self.c2 = np.frombuffer(c1, C1).reshape(-1, 2), np.frombuffer(c2, C2).reshape(-1, 2)
+        self.symbols = {v: s for s, v in prefix_codes({s: n for s, n in enumerate(table) if n}).items()}
+
+    def _lengths(self, at: int, times: int) -> list[int]:
+        out, code, n = [], 0, 0
+        while len(out) < times:
+            code, n, at = code << 1 | read_bits(self.codes, at, 1), n + 1, at + 1
+            if (code, n) in self.symbols:
+                out.append(self.symbols[code, n])
+                code = n = 0
+        return out
+
+    def count(self, i: int) -> int:
+        if not 0 <= i < self.n:
+            raise IndexError(i)
+        base, code = (int(a) + int(b) for a, b in zip(self.c1[i // GROUP], self.c2[i // CHUNK]))
+        *before, own = self._lengths(code, i % CHUNK + 1)
+        return read_bits(self.base, base + sum(before), own)
+
+    def all(self) -> list[int]:
+        at, out = 0, []
+        for n in self._lengths(0, self.n):
+            out.append(read_bits(self.base, at, n))
+            at += n
+        return out
 
 
 def pack(blocks: DataFrame) -> DataFrame:
-    """block_id, cells -> the counters' minimal binary forms in one array of bits per block."""
+    """block_id, cells -> the stored form, PACKED."""
 
     def run(batches):
         for pdf in batches:
-            rows = []
-            for block, cells in zip(pdf.block_id, pdf.cells):
-                a = CounterArray(cells)
-                rows.append((block, a.data.pack(), len(a.data), a.index.lengths, sum(a.index.bits().values())))
-            yield pd.DataFrame(rows, columns=["block_id", "base", "base_bits", "lengths", "index_bits"])
+            yield pd.DataFrame([(b, *encode(c)) for b, c in zip(pdf.block_id, pdf.cells)], columns=COLUMNS)
 
     return blocks.select("block_id", "cells").mapInPandas(run, PACKED)
 
@@ -29,22 +134,38 @@ def pack(blocks: DataFrame) -> DataFrame:
 def unpack(packed: DataFrame) -> DataFrame:
     """Back to block_id, cells."""
 
+    def run(batches):
+        for pdf in batches:
+            yield pd.DataFrame([(r[0], Block(*r[1:]).all()) for r in pdf[COLUMNS].itertuples(index=False)], columns=["block_id", "cells"])
+
+    return packed.mapInPandas(run, "block_id long, cells array<long>")
+
+
+def stored_bits(packed: DataFrame) -> DataFrame:
+    """block_id and the bits of each stored component."""
+    of = lambda c: 8 * F.octet_length(c).cast("long")
+    return packed.select("block_id", "n_counters", "base_bits", of("c1").alias("coarse_bits"), of("c2").alias("chunk_bits"), "code_bits", of("table").alias("table_bits"))
+
+
+def model_bits(blocks: DataFrame) -> DataFrame:
+    """block_id, component, bits: the components of the index whose group and chunk sizes follow log N, and of the plain
+    vector of the offsets of all items (offset_vector), with which it competes."""
+
     def run(batches):
         for pdf in batches:
             rows = []
-            for block, base, size, lengths in zip(pdf.block_id, pdf.base, pdf.base_bits, pdf.lengths):
-                bits, at, cells = Bits.unpack(base, size), 0, []
-                for n in lengths:
-                    cells.append(int(bits.read(at, n), 2))
-                    at += n
-                rows.append((block, cells))
-            yield pd.DataFrame(rows, columns=["block_id", "cells"])
+            for block, cells in zip(pdf.block_id, pdf.cells):
+                lengths = [max(1, int(c).bit_length()) for c in cells]
+                parts = StringArrayIndex(lengths).bits()
+                parts["offset_vector"] = len(lengths) * max(1, (sum(lengths) - 1).bit_length())
+                rows += [(block, c, n) for c, n in parts.items()]
+            yield pd.DataFrame(rows, columns=["block_id", "component", "bits"])
 
-    return packed.select("block_id", "base", "base_bits", "lengths").mapInPandas(run, "block_id long, cells array<long>")
+    return blocks.select("block_id", "cells").mapInPandas(run, "block_id long, component string, bits long")
 
 
 def estimate(probe: DataFrame, packed: DataFrame, params: FilterParams, key: str = "key") -> DataFrame:
-    """Estimates by direct reads of the packed bits: probes meet their block, which is indexed once."""
+    """Estimates by direct reads of the stored bits: probes meet their block."""
     asked = probe.where(F.col(key).isNotNull()).select(
         params.block(F.col(key)).alias("block_id"), F.col(key).alias("key"), F.array(*[s.cast("int") for s in params.slots(F.col(key))]).alias("p")
     )
@@ -53,25 +174,25 @@ def estimate(probe: DataFrame, packed: DataFrame, params: FilterParams, key: str
     def read(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(right):
             return pd.DataFrame({"key": left.key, "est": [0] * len(left)})
-        row = right.iloc[0]
-        bits, index = Bits.unpack(row.base, int(row.base_bits)), StringArrayIndex([int(x) for x in row.lengths])
-        return pd.DataFrame({"key": left.key, "est": [min(int(bits.read(*index.locate(int(i))), 2) for i in p) for p in left.p]})
+        block = Block(*right[COLUMNS].iloc[0].tolist()[1:])
+        return pd.DataFrame({"key": left.key, "est": [min(block.count(int(i)) for i in p) for p in left.p]})
 
     return asked.groupBy("block_id").cogroup(packed.groupBy("block_id")).applyInPandas(read, f"key {kind}, est long")
 
 
 def insert_with_slack(blocks: DataFrame, deltas: DataFrame, eps: float) -> DataFrame:
-    """Insertions into the blocks' arrays with slack. deltas: block_id, seq, slot, w. Returns block_id, cells, the pushes'
-    number and total distance, and the refreshes."""
+    """Insertions and deletions in the blocks' arrays with slack. deltas: block_id, seq, slot, w. Returns block_id, cells (read
+    back from the bits), the pushes' number and total distance, the bits moved, and the refreshes."""
+    names = ["block_id", "cells", "pushes", "distance", "moved_bits", "refreshes"]
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left):
-            return pd.DataFrame({"block_id": [], "cells": [], "pushes": [], "distance": [], "refreshes": []})
+            return pd.DataFrame({c: [] for c in names})
         a = SlackArray(left.iloc[0].cells, eps)
-        for slot, w in right.sort_values("seq")[["slot", "w"]].itertuples(index=False):
+        for slot, w in right.sort_values("seq", kind="stable")[["slot", "w"]].itertuples(index=False):
             a.add(int(slot), int(w))
-        return pd.DataFrame([(left.iloc[0].block_id, a.values, len(a.pushes), sum(a.pushes), a.refreshes)], columns=["block_id", "cells", "pushes", "distance", "refreshes"])
+        return pd.DataFrame([(left.iloc[0].block_id, a.counts(), len(a.pushes), sum(a.pushes), a.moved, a.refreshes)], columns=names)
 
     return blocks.groupBy("block_id").cogroup(deltas.groupBy("block_id")).applyInPandas(
-        run, "block_id long, cells array<long>, pushes long, distance long, refreshes long"
+        run, "block_id long, cells array<long>, pushes long, distance long, moved_bits long, refreshes long"
     )

@@ -165,43 +165,84 @@ class ScannedCounters:
 
 
 class SlackArray:
-    """Counters in plain binary with a slack bit after every 1/eps items. A counter that grows by a bit pushes the items up
-    to the nearest slack; after eps' * m insertions, eps' = eps / 2e, the slack is spread anew. Deletions shrink in place."""
+    """Counters in plain binary in one buffer of bits, with a slack bit after every 1/eps items.
+
+    An index holds the first bit of every chunk of 1/eps items, and the items' sizes. A counter that grows by a bit moves
+    the bits between it and the nearest slack after it by one place, and the offsets of the chunks in between with them;
+    after eps' * m insertions, eps' = eps / 2e, the slack is spread anew. A deletion leaves the item its room; after as
+    many deletions as the insertions' budget the array is rebuilt, which takes the unused room back."""
 
     def __init__(self, counters, eps: float = 0.5):
-        self.values = [int(c) for c in counters]
         self.eps, self.step = eps, max(1, round(1 / eps))
-        self.budget = max(1, int(eps / (2 * math.e) * len(self.values)))
         self.pushes: list[int] = []
-        self.refreshes = -1
-        self.refresh()
-
-    @staticmethod
-    def _size(c: int) -> int:
-        return max(1, c.bit_length())
+        self.moved, self.refreshes = 0, -1
+        self._spread([int(c) for c in counters])
+
+    def _spread(self, counters: list[int]) -> None:
+        self.room = [max(1, c.bit_length()) for c in counters]
+        self.budget = max(1, int(self.eps / (2 * math.e) * len(counters)))
+        self.starts, self.slack, at = [], [], 0
+        for lo in range(0, len(counters), self.step):
+            self.starts.append(at)
+            self.slack.append(1)  # the slack bit at the chunk's end
+            at += sum(self.room[lo : lo + self.step]) + 1
+        self.size = at
+        self.buffer = bytearray(-(-at // 8))
+        for i, c in enumerate(counters):
+            self._put(self._place(i), self.room[i], c)
+        self.inserted = self.deleted = 0
+        self.refreshes += 1
+
+    def _place(self, i: int) -> int:
+        chunk = i // self.step
+        return self.starts[chunk] + sum(self.room[chunk * self.step : i])
+
+    def _get(self, at: int, n: int) -> int:
+        end = at + n
+        return int.from_bytes(self.buffer[at >> 3 : (end + 7) >> 3], "big") >> (-end & 7) & ((1 << n) - 1)
+
+    def _put(self, at: int, n: int, value: int) -> None:
+        end, low, high = at + n, at >> 3, (at + n + 7) >> 3
+        shift = -end & 7
+        part = int.from_bytes(self.buffer[low:high], "big") & ~(((1 << n) - 1) << shift) | value << shift
+        self.buffer[low:high] = part.to_bytes(high - low, "big")
 
-    def refresh(self) -> None:
-        self.room = [self._size(c) for c in self.values]
-        self.slack = [int(i % self.step == self.step - 1 or i == len(self.values) - 1) for i in range(len(self.values))]
-        self.since, self.refreshes = 0, self.refreshes + 1
+    def count(self, i: int) -> int:
+        return self._get(self._place(i), self.room[i])
+
+    def counts(self) -> list[int]:
+        return [self.count(i) for i in range(len(self.room))]
+
+    def _grow(self, i: int) -> bool:
+        """One more bit for item i from the nearest slack at or after it; False if there is none."""
+        chunk = i // self.step
+        with_slack = next((c for c in range(chunk, len(self.slack)) if self.slack[c]), None)
+        if with_slack is None:
+            return False
+        at = self._place(i)
+        end = (self.starts[with_slack + 1] if with_slack + 1 < len(self.starts) else self.size) - self.slack[with_slack]
+        self._put(at, end - at + 1, self._get(at, end - at))  # the item's new first bit is 0
+        self.slack[with_slack] -= 1
+        for c in range(chunk + 1, with_slack + 1):
+            self.starts[c] += 1
+        self.room[i] += 1
+        self.moved += end - at
+        self.pushes.append(min(len(self.room), (with_slack + 1) * self.step) - 1 - i)
+        return True
 
     def add(self, i: int, by: int = 1) -> None:
-        self.values[i] = max(0, self.values[i] + by)
-        if by > 0:
-            self.since += 1
-        grow = self._size(self.values[i]) - self.room[i]
-        for _ in range(max(0, grow)):
-            j = i
-            while j < len(self.slack) and not self.slack[j]:
-                j += 1
-            if j == len(self.slack):
-                self.refresh()
+        value = max(0, self.count(i) + by)
+        while value.bit_length() > self.room[i]:
+            if not self._grow(i):
+                now = self.counts()
+                now[i] = value
+                self._spread(now)
                 return
-            self.slack[j] -= 1
-            self.room[i] += 1
-            self.pushes.append(j - i)
-        if self.since >= self.budget:
-            self.refresh()
+        self._put(self._place(i), self.room[i], value)
+        self.inserted += by > 0
+        self.deleted += by < 0
+        if max(self.inserted, self.deleted) >= self.budget:
+            self._spread(self.counts())
 
     def bits(self) -> int:
-        return sum(self.room) + sum(self.slack)
+        return self.size

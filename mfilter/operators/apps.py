@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, Window
+from functools import reduce
+
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import codes
 from ..functions.params import FilterParams
-from . import filters
+from . import filters, ordered
 
 
 def count_of(spark, cells: DataFrame, params: FilterParams, value) -> DataFrame:
@@ -44,12 +47,20 @@ def iceberg_rescan(df: DataFrame, threshold: int, buckets: int, key: str = "key"
     ).select("key", F.col("f").alias("cnt"))
 
 
-def alerts(events: DataFrame, rules: DataFrame, params: FilterParams, key: str = "user_id", ts: str = "ts", ident: str = "event_id") -> DataFrame:
+def alerts(
+    events: DataFrame, rules: DataFrame, params: FilterParams, key: str = "user_id", ts: str = "ts", ident: str = "event_id", base: DataFrame | None = None
+) -> DataFrame:
     """Events at whose insertion the estimate of the key reaches the threshold in force: running counters per position,
-    and the newest rule not later than the event. rules: ts_from, threshold; a few rows."""
-    e = events.where(F.col(key).isNotNull()).select(ident, ts, key, F.explode(params.positions(F.col(key))).alias("pos"))
-    running = F.count(F.lit(1)).over(Window.partitionBy("pos").orderBy(ts).rowsBetween(Window.unboundedPreceding, 0))
-    seen = e.withColumn("c", running).groupBy(ident, ts, key).agg(F.min("c").alias("est"))
+    and the newest rule not later than the event. rules: ts_from, threshold; a few rows. base: the counters (pos, cnt) that
+    earlier events have left, if these are not all."""
+    e = events.where(F.col(key).isNotNull()).withColumn("_at", F.unix_micros(F.col(ts).cast("timestamp")))
+    bucket = ordered.order_buckets(e, F.col("_at"))
+    cells = e.select(ident, ts, key, "_at", F.lit(1).alias("w"), F.explode(params.positions(F.col(key))).alias("pos"))
+    cells = ordered.running_sum(cells, "pos", "_at", bucket, "w", "c")
+    if base is not None:
+        cells = cells.join(base.select(F.col("pos").alias("_p"), F.col("cnt").alias("_before")), F.col("pos") == F.col("_p"), "left")
+        cells = cells.withColumn("c", F.col("c") + F.coalesce("_before", F.lit(0)))
+    seen = cells.groupBy(ident, ts, key).agg(F.min("c").alias("est"))
     ruled = seen.join(F.broadcast(rules), F.col("ts_from") <= F.col(ts)).groupBy(ident, ts, key, "est").agg(F.max_by("threshold", "ts_from").alias("threshold"))
     return ruled.where(F.col("est") >= F.col("threshold"))
 
@@ -63,12 +74,16 @@ def bloom_join(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterP
     return r.join(thin, F.col(on_r) == F.col(on_s))
 
 
-def join_counts(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams, threshold: int | None = None, op: str = ">=", verify: bool = False) -> DataFrame:
+def join_counts(
+    r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams, threshold: int | None = None, op: str = ">=", verify: bool = False,
+    validate: tuple[FilterParams, str] | None = None,
+) -> DataFrame:
     """r.key and its number of joined rows by the product filter, for all keys found in it or, with a threshold, for
     those that reach it. The rows of s never move. verify recounts the survivors exactly (for '=' it cannot bring back
-    what the estimate missed). r's keys are reported once each."""
+    what the estimate missed). r's keys are reported once each: exactly or, with the parameters of a validating filter
+    and the column that orders r's rows, as such a filter lets them through."""
     both = filters.product(filters.build(r, params, on_r), filters.build(s, params, on_s))
-    keys = r.where(F.col(on_r).isNotNull()).select(F.col(on_r).alias("key")).distinct()
+    keys = r.where(F.col(on_r).isNotNull()).select(F.col(on_r).alias("key")).distinct() if validate is None else first_reports(r, validate[0], on_r, validate[1])
     found = filters.at_least(keys, both, params, threshold or 1, op).select("key", F.col("est").alias("cnt"))
     if not verify:
         return found
@@ -88,21 +103,84 @@ def first_reports(df: DataFrame, params: FilterParams, key: str, seq: str) -> Da
     return cells.join(opened, "pos").groupBy("key", "seq").agg(F.max("open").alias("last")).where("last >= seq").select("key")
 
 
-def traffic(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams, row_bytes: int, counter_bits: float) -> DataFrame:
-    """Bytes and transmissions of the schemes under a simple model: a synopsis of m bits or m counters, and rows of fixed
-    width. Columns scheme, rounds, synopsis_bytes, row_bytes."""
+def classic_counts(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams) -> DataFrame:
+    """Baseline: the number of joined rows of each of r's keys by plain Bloom filters sent both ways. s is thinned out by r's
+    filter, r by that of the thinned s, and what is left of both is joined and counted; exact."""
+    thin_s = filters.maybe(s, filters.bloom(r, params, on_r), params, on_s).where("maybe")
+    thin_r = filters.maybe(r, filters.bloom(thin_s, params, on_s), params, on_r).where("maybe")
+    counts_s = filters.key_counts(thin_s, on_s).select(F.col("key").alias("_k"), F.col("f").alias("_f"))
+    return filters.key_counts(thin_r, on_r).join(counts_s, F.col("key") == F.col("_k")).select("key", (F.col("f") * F.col("_f")).alias("cnt"))
+
+
+#: Bytes of values of fixed width; texts are measured.
+WIDTHS = {"tinyint": 1, "smallint": 2, "int": 4, "bigint": 8, "float": 4, "double": 8, "date": 4, "timestamp": 8, "timestamp_ntz": 8, "boolean": 1}
+
+
+def bytes_of(df: DataFrame) -> Column:
+    """Bytes of a row: the widths of its columns, texts by their bytes."""
+    parts = [F.lit(WIDTHS[t]) if t in WIDTHS else F.coalesce(F.octet_length(c), F.lit(0)) for c, t in df.dtypes]
+    return reduce(lambda a, b: a + b, parts).cast("long")
+
+
+def traffic(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams, threshold: int) -> DataFrame:
+    """What each scheme sends between the sites of r (where the answer is wanted) and s, measured on the tables: plain filters
+    as bits, counters as Elias codes, rows by their bytes, a key and a count as 8 bytes each.
+
+    Schemes: all rows; the classic join; the classic scheme of the count query, with filters and keys both ways; the
+    product filter, reported where r is, or where s is, to which the answer is sent back; and the product filter with a
+    threshold whose survivors are recounted. Columns scheme, rounds, synopsis_bytes, row_bytes."""
     m = params.m * params.blocks
-    hits = filters.maybe(s, filters.bloom(r, params, on_r), params, on_s).agg(F.count_if("maybe").alias("n")).select("n")
-    whole = s.agg(F.count(F.lit(1)).alias("n"))
-    line = lambda df, name, rounds, synopsis, factor: df.select(
-        F.lit(name).alias("scheme"), F.lit(rounds).alias("rounds"), F.lit(int(synopsis)).cast("long").alias("synopsis_bytes"),
-        (F.col("n") * factor).cast("long").alias("row_bytes"),
-    )
-    return line(whole, "ship_rows", 1, 0, row_bytes).unionByName(line(hits, "bloom_join", 2, m / 8, row_bytes)).unionByName(
-        line(whole, "filter_join", 1, m * counter_bits / 8, 0)
+    bits = F.lit(-(-m // 8))
+    thin = filters.maybe(s, filters.bloom(r, params, on_r), params, on_s).where("maybe").drop("maybe")
+    cells = filters.build(s, params, on_s)
+    found = join_counts(r, s, on_r, on_s, params)
+    thin_r = filters.maybe(r, filters.bloom(thin, params, on_s), params, on_r).where("maybe")
+    one = [
+        s.agg(F.sum(bytes_of(s)).alias("all_rows")),
+        thin.agg(F.sum(bytes_of(thin)).alias("thin_rows")),
+        thin_r.agg(F.count_distinct(on_r).alias("thin_keys")),
+        cells.agg(F.ceil((F.sum(codes.elias_length(F.col("cnt") + 1)) + m - F.count(F.lit(1))) / 8).alias("counters")),
+        found.agg(F.count(F.lit(1)).alias("answers"), F.count_if(F.col("cnt") >= threshold).alias("candidates")),
+    ]
+    every = reduce(DataFrame.crossJoin, one)  # one row each
+    c = F.col
+    lines = [
+        ("ship_rows", 1, F.lit(0), c("all_rows")), ("classic_join", 2, bits, c("thin_rows")), ("classic_counts", 4, 2 * bits, c("thin_keys") * (8 + 16)),
+        ("filter_counts", 1, c("counters"), F.lit(0)), ("filter_counts_other_site", 2, c("counters"), c("answers") * 16),
+        ("filter_having_verified", 3, c("counters"), c("candidates") * (8 + 16)),
+    ]
+    row = lambda n, k, a, b: F.struct(F.lit(n).alias("scheme"), F.lit(k).alias("rounds"), a.cast("long").alias("synopsis_bytes"), b.cast("long").alias("row_bytes"))
+    return every.select(F.explode(F.array(*[row(*x) for x in lines])).alias("x")).select("x.*")
+
+
+def having_measures(r: DataFrame, s: DataFrame, on_r: str, on_s: str, params: FilterParams, thresholds: tuple[int, ...]) -> DataFrame:
+    """By threshold, for >= and =: candidates of the product filter, true rows, rows of both, precision, recall, and the bytes
+    of the answer and of recounting the candidates."""
+    found = join_counts(r, s, on_r, on_s, params).select(F.col("key").alias("_k"), F.col("cnt").alias("est"))
+    exact = filters.key_counts(s.join(r.select(on_r).distinct(), F.col(on_s) == F.col(on_r), "left_semi"), on_s)
+    both = exact.join(found, F.col("key") == F.col("_k"), "full").select(F.coalesce("f", F.lit(0)).alias("f"), F.coalesce("est", F.lit(0)).alias("est"))
+    t = F.col("threshold")
+    both = both.select("f", "est", F.explode(F.array(*[F.lit(x) for x in thresholds])).alias("threshold"))
+    out = []
+    for op, a, b in ((">=", F.col("est") >= t, F.col("f") >= t), ("=", F.col("est") == t, F.col("f") == t)):
+        out.append(both.groupBy("threshold").agg(F.count_if(a).alias("candidates"), F.count_if(b).alias("true_rows"), F.count_if(a & b).alias("hits")).withColumn("op", F.lit(op)))
+    seen = out[0].unionByName(out[1])
+    share = lambda x, y: F.round(F.col(x) / F.nullif(F.col(y), F.lit(0)), 6)
+    return seen.select(
+        "op", "threshold", "candidates", "true_rows", "hits", share("hits", "candidates").alias("precision"), share("hits", "true_rows").alias("recall"),
+        (F.col("candidates") * 16).alias("answer_bytes"), (F.col("candidates") * 24).alias("recount_bytes"),
     )
 
 
+def frequency(probe: DataFrame, df: DataFrame, params: FilterParams, index: str = "filter", key: str = "key") -> DataFrame:
+    """Adds f, the key's number of rows in df, by a filter or, as the baseline, by exact counts: what a join that looks up
+    frequencies needs of an index."""
+    if index == "filter":
+        return filters.estimate(probe, filters.build(df, params, key), params, key).withColumnRenamed("est", "f").drop("n_min")
+    exact = filters.key_counts(df, key).select(F.col("key").alias("_k"), F.col("f").alias("_f"))
+    return probe.join(exact, F.col(key) == F.col("_k"), "left").withColumn("f", F.coalesce("_f", F.lit(0))).drop("_k", "_f")
+
+
 def bifocal(r: DataFrame, s: DataFrame, rate: float, dense_at: int, params: FilterParams, sampled_r: Column, sampled_s: Column, index: str = "filter", key: str = "key") -> DataFrame:
     """Join size from samples at `rate`: dense values from both samples' counts; sampled rows with a sparse value look up
     the other side in the index, which is a filter or, as the baseline, exact. The three terms are disjoint.
@@ -112,13 +190,8 @@ def bifocal(r: DataFrame, s: DataFrame, rate: float, dense_at: int, params: Filt
     both = cr.join(cs, F.col(key) == F.col("_k"), "full").select(
         F.coalesce(key, "_k").alias("key"), F.coalesce("a", F.lit(0)).alias("a"), F.coalesce("b", F.lit(0)).alias("b")
     )
-    if index == "filter":
-        of_s = filters.estimate(both, filters.build(s, params, key), params).withColumnRenamed("est", "fs").drop("n_min")
-        seen = filters.estimate(of_s, filters.build(r, params, key), params).withColumnRenamed("est", "fr").drop("n_min")
-    else:
-        fs = filters.key_counts(s, key).select(F.col("key").alias("_a"), F.col("f").alias("fs"))
-        fr = filters.key_counts(r, key).select(F.col("key").alias("_b"), F.col("f").alias("fr"))
-        seen = both.join(fs, F.col("key") == F.col("_a"), "left").join(fr, F.col("key") == F.col("_b"), "left").na.fill(0, ["fs", "fr"])
+    seen = frequency(both, s, params, index, key).withColumnRenamed("f", "fs")
+    seen = frequency(seen, r, params, index, key).withColumnRenamed("f", "fr")
     dr, ds = F.col("a") >= dense_at, F.col("b") >= dense_at
     terms = [
         F.sum(F.when(dr & ds, F.col("a") * F.col("b")).otherwise(0)) / (rate * rate),

@@ -5,16 +5,19 @@ Every build sums per key before hashing, so the exchange carries keys and not oc
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from dataclasses import dataclass
 from functools import reduce
 
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.params import FilterParams
 
-#: Counters that may travel as one array with the plan, and as a broadcast table; larger filters are joined.
+#: Counters that may travel as one array with the plan (8 MB), and as a broadcast table (about 60 MB as a hash relation);
+#: larger filters are joined, those in blocks block by block.
 ARRAY_CELLS = 1 << 20
-BROADCAST_CELLS = 1 << 24
+BROADCAST_CELLS = 1 << 21
 
 
 def key_counts(df: DataFrame, key: str = "key", weight: str | None = None) -> DataFrame:
@@ -43,7 +46,7 @@ def _strategy(params: FilterParams, strategy: str) -> str:
     cells = params.m * params.blocks
     if strategy != "auto":
         return strategy
-    return "array" if cells <= ARRAY_CELLS else "broadcast" if cells <= BROADCAST_CELLS else "join"
+    return "array" if cells <= ARRAY_CELLS else "broadcast" if cells <= BROADCAST_CELLS else "blocks" if params.blocks > 1 else "join"
 
 
 def dense(cells: DataFrame, size: int) -> DataFrame:
@@ -57,7 +60,8 @@ def estimate(probe: DataFrame, cells: DataFrame, params: FilterParams, key: str
     """Adds est, the least of the key's counters, and n_min, how many of its positions hold the least.
 
     array: the counters ride along as one value and nothing is shuffled; broadcast and join: the probe's distinct keys
-    are exploded and joined. Null keys have a null estimate.
+    are exploded and joined; blocks: the distinct keys meet the counters of their block in one equi-join. auto picks
+    by the filter's size and layout. Null keys have a null estimate.
     """
     how = _strategy(params, strategy)
     if how == "array":
@@ -69,6 +73,12 @@ def estimate(probe: DataFrame, cells: DataFrame, params: FilterParams, key: str
         out = out.withColumn("_c", F.filter("_c", lambda c: c.isNotNull())).withColumn("est", F.array_min("_c"))
         return out.withColumn("n_min", F.size(F.filter("_c", lambda c: c == F.col("est")))).drop("_p", "_c")
     keys = probe.where(F.col(key).isNotNull()).select(F.col(key).alias("_key")).distinct()
+    if how == "blocks":
+        held = cells.groupBy(F.floor(F.col("pos") / params.m).cast("long").alias("block_id")).agg(F.map_from_entries(F.collect_list(F.struct("pos", "cnt"))).alias("_m"))
+        seen = keys.withColumn("block_id", params.block(F.col("_key"))).join(held, "block_id", "left").withColumn("_p", params.positions(F.col("_key")))
+        seen = seen.select("_key", F.transform("_p", lambda p: F.coalesce(F.try_element_at("_m", p), F.lit(0))).alias("_c")).withColumn("est", F.array_min("_c"))
+        seen = seen.withColumn("n_min", F.size(F.filter("_c", lambda c: c == F.col("est")))).drop("_c")
+        return probe.join(seen, F.col(key) == F.col("_key"), "left").drop("_key")
     table = F.broadcast(cells) if how == "broadcast" else cells
     seen = keys.select("_key", F.explode(params.positions(F.col("_key"))).alias("pos")).join(table, "pos", "left")
     seen = seen.groupBy("_key").agg(F.min(F.coalesce("cnt", F.lit(0))).alias("est"), F.collect_list(F.coalesce("cnt", F.lit(0))).alias("_c"))
@@ -121,6 +131,57 @@ def difference(a: DataFrame, b: DataFrame) -> DataFrame:
     return union(a, b.select("pos", (-F.col("cnt")).alias("cnt")))
 
 
+def product_estimates(probe: DataFrame, a: DataFrame, b: DataFrame, params: FilterParams, key: str = "key") -> DataFrame:
+    """Adds est, the estimate of the product filter, and est_factors, the product of the two estimates, which is never above it."""
+    seen = estimate(probe, a, params, key).withColumnRenamed("est", "_a").drop("n_min")
+    seen = estimate(seen, b, params, key).withColumnRenamed("est", "_b").drop("n_min")
+    seen = seen.withColumn("est_factors", F.col("_a") * F.col("_b")).drop("_a", "_b")
+    return estimate(seen, product(a, b), params, key).drop("n_min")
+
+
+@dataclass(frozen=True)
+class Filter:
+    """Counters together with the parameters that they were built with. Two filters are combined only if these are equal."""
+
+    cells: DataFrame
+    params: FilterParams
+
+    @staticmethod
+    def of(df: DataFrame, params: FilterParams, key: str = "key", weight: str | None = None) -> Filter:
+        return Filter(build(df, params, key, weight), params)
+
+    def _with(self, other: Filter, how: Callable[[DataFrame, DataFrame], DataFrame]) -> Filter:
+        self.params.require_compatible(other.params)
+        return Filter(how(self.cells, other.cells), self.params)
+
+    def union(self, other: Filter) -> Filter:
+        return self._with(other, union)
+
+    def product(self, other: Filter) -> Filter:
+        return self._with(other, product)
+
+    def intersect_bound(self, other: Filter) -> Filter:
+        return self._with(other, intersect_bound)
+
+    def difference(self, other: Filter) -> Filter:
+        return self._with(other, difference)
+
+    def delete(self, df: DataFrame, key: str = "key") -> Filter:
+        return Filter(delete(self.cells, df, self.params, key), self.params)
+
+    def estimate(self, probe: DataFrame, key: str = "key", strategy: str = "auto") -> DataFrame:
+        return estimate(probe, self.cells, self.params, key, strategy)
+
+    def save(self, path: str) -> None:
+        """path/cells, in ranges of positions, and path/params."""
+        self.cells.repartitionByRange("pos").sortWithinPartitions("pos").write.parquet(f"{path}/cells")
+        self.cells.sparkSession.createDataFrame([(self.params.to_json(),)], "value string").coalesce(1).write.text(f"{path}/params")
+
+    @staticmethod
+    def load(spark: SparkSession, path: str) -> Filter:
+        return Filter(spark.read.parquet(f"{path}/cells"), FilterParams.from_json(spark.read.text(f"{path}/params").first()["value"]))
+
+
 # Blocks -----------------------------------------------------------------------------------------------------------
 
 

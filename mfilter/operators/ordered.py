@@ -15,6 +15,31 @@ from ..functions.params import FilterParams
 from . import filters
 
 FLAT = "pos long, cnt long"
+#: Rows of one key in a running sum that one task may order, about: beyond that the order is cut into buckets.
+RUNNING_ROWS = 4_000_000
+
+
+def order_buckets(df: DataFrame, order: Column, rows: int = RUNNING_ROWS) -> Column | None:
+    """The bucket of a row in its order, which is a number: as many of equal width as the table has `rows`; None for one."""
+    top = df.agg(F.count(F.lit(1)).alias("n"), F.min(order.cast("double")).alias("lo"), F.max(order.cast("double")).alias("hi")).first()
+    buckets = -(-(top["n"] or 1) // rows)
+    if buckets <= 1 or top["hi"] == top["lo"]:
+        return None
+    return F.width_bucket(order.cast("double"), F.lit(top["lo"]), F.lit(top["hi"]), F.lit(buckets))
+
+
+def running_sum(df: DataFrame, by: str, order: str, bucket: Column | None, value: str, name: str) -> DataFrame:
+    """Adds the sum of value over the rows of the same `by` up to this one. No task orders more than a bucket of one key: the
+    sums of whole buckets come as an aggregate, and their running sums over the few buckets of a key are joined to it."""
+    if bucket is None:
+        return df.withColumn(name, F.sum(value).over(Window.partitionBy(by).orderBy(order).rowsBetween(Window.unboundedPreceding, 0)))
+    df = df.withColumn("_bucket", bucket)
+    inside = Window.partitionBy(by, "_bucket").orderBy(order).rowsBetween(Window.unboundedPreceding, 0)
+    sums = df.groupBy(F.col(by).alias("_by"), F.col("_bucket").alias("_of")).agg(F.sum(value).alias("_sum"))
+    before = Window.partitionBy("_by").orderBy("_of").rowsBetween(Window.unboundedPreceding, -1)
+    sums = sums.withColumn("_base", F.coalesce(F.sum("_sum").over(before), F.lit(0))).drop("_sum")
+    same = (F.col(by) == F.col("_by")) & (F.col("_bucket") == F.col("_of"))
+    return df.withColumn("_own", F.sum(value).over(inside)).join(sums, same).withColumn(name, F.col("_own") + F.col("_base")).drop("_by", "_of", "_base", "_own", "_bucket")
 
 
 def _events(df: DataFrame, params: FilterParams, key: str, seq: str, weight: str | None) -> DataFrame:
@@ -73,12 +98,12 @@ def secondary_batch(df: DataFrame, params: FilterParams, second: FilterParams, k
     return primary, filters.build(single, second, "key", "f")
 
 
-def flagged_events(df: DataFrame, params: FilterParams, key: str = "key", seq: str = "seq") -> DataFrame:
+def flagged_events(df: DataFrame, params: FilterParams, key: str = "key", seq: str = "seq", rows: int = RUNNING_ROWS) -> DataFrame:
     """Every event with m_x, the least of its primary counters just after it, and whether that least stands alone:
-    running sums per position replace the walk. seq must be unique. Columns seq, key, m_x, single."""
+    running sums per position replace the walk. seq, a number, must be unique. Columns seq, key, m_x, single."""
     events = _events(df, params, key, seq, None)
-    running = F.sum("w").over(Window.partitionBy("pos").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0))
-    cells = events.select("seq", "key", "w", F.explode("p").alias("pos")).withColumn("c", running)
+    bucket = order_buckets(events, F.col("seq"), rows)
+    cells = running_sum(events.select("seq", "key", "w", F.explode("p").alias("pos")), "pos", "seq", bucket, "w", "c")
     back = cells.groupBy("seq", "key").agg(F.collect_list("c").alias("c"))
     low, n = _least(F.col("c"))
     return back.select("seq", "key", low.alias("m_x"), (n == 1).alias("single"))
@@ -91,12 +116,10 @@ def recurring_minimum(
     that least; later such insertions (with a marker: all later ones) add one there. Returns primary, secondary and,
     if asked for, marker."""
     events = flagged_events(df, params, key, seq)
-    by_key = Window.partitionBy("key").orderBy("seq").rowsBetween(Window.unboundedPreceding, 0)
-    events = events.withColumn("_first", F.min(F.when(F.col("single"), F.col("seq"))).over(by_key))
-    weight = F.when(F.col("seq") == F.col("_first"), F.col("m_x")).when(
-        F.col("_first").isNotNull() if marker else F.col("single"), F.lit(1)
-    ).otherwise(0)
-    moved = events.withColumn("w", weight).where("w > 0")
+    first = events.where("single").groupBy(F.col("key").alias("_key")).agg(F.min("seq").alias("_first"))
+    later = (F.col("seq") > F.col("_first")) & (F.lit(True) if marker else F.col("single"))
+    weight = F.when(F.col("seq") == F.col("_first"), F.col("m_x")).when(later, F.lit(1)).otherwise(0)
+    moved = events.join(first, F.col("key") == F.col("_key")).withColumn("w", weight).where("w > 0")
     out = {"primary": filters.build(df, params, key), "secondary": filters.build(moved, second, "key", "w")}
     if marker:
         out["marker"] = filters.bloom(moved, marker)
@@ -105,57 +128,68 @@ def recurring_minimum(
 
 def estimate_recurring(
     probe: DataFrame, primary: DataFrame, secondary: DataFrame, params: FilterParams, second: FilterParams, key: str = "key",
-    marked: tuple[DataFrame, FilterParams] | None = None,
+    marked: tuple[DataFrame, FilterParams] | None = None, trust_zero: bool = False, tighten: bool = False,
 ) -> DataFrame:
     """Adds est and from_side: the primary's least if it recurs (or the key is not marked), else the secondary's if it
-    is not 0, else the primary's."""
+    is not 0, else the primary's.
+
+    trust_zero: a secondary of 0 for a key whose least stands alone proves it absent (two-pass form only). tighten: the
+    least of both sides, which is still never below the count in the two-pass form."""
     seen = filters.estimate(probe, primary, params, key).withColumnRenamed("est", "_e1").withColumnRenamed("n_min", "_n1")
     seen = filters.estimate(seen, secondary, second, key).withColumnRenamed("est", "_e2").drop("n_min")
     trust = F.col("_n1") > 1
     if marked:
         seen = filters.maybe(seen, marked[0], marked[1], key)
         trust = ~F.col("maybe")
-    use = ~trust & (F.col("_e2") > 0)
+    use = ~trust if trust_zero else ~trust & (F.col("_e2") > 0)
+    if tighten:
+        use = use & (F.col("_e2") < F.col("_e1"))
     return seen.withColumn("est", F.when(use, F.col("_e2")).otherwise(F.col("_e1"))).withColumn(
         "from_side", F.when(use, F.lit("secondary")).otherwise(F.lit("primary"))
     ).drop("_e1", "_e2", "_n1", "maybe")
 
 
-def recurring_walk(df: DataFrame, params: FilterParams, second: FilterParams, key: str = "key", seq: str = "seq", weight: str = "w", marker: bool = False) -> DataFrame:
+def recurring_walk(
+    df: DataFrame, params: FilterParams, second: FilterParams, key: str = "key", seq: str = "seq", weight: str = "w", marker: FilterParams | None = None
+) -> DataFrame:
     """The strict form, one block after the other event by event, with deletions (negative weight).
 
-    Presence in the secondary is read from its counters, as a filter can. A deletion lowers the primary and, if the least
-    then stands alone (or the key is marked), the secondary unless one of its counters is 0. second must have as many
-    blocks as params. Returns part (primary, secondary, marker), pos, cnt."""
-    events = _events(df, params, key, seq, weight).withColumn("q", second.positions(F.col("key")))
-    m1, m2 = params.m, second.m
+    Presence in the secondary is read from its counters, as a filter can, and a mark from the marker, which is a Bloom
+    filter of its own. A deletion lowers the primary and, if the least then stands alone (or the key is marked), the
+    secondary unless one of its counters is 0. second and marker must have as many blocks as params. Returns part
+    (primary, secondary and, if asked for, marker), pos, cnt."""
+    third = marker or second
+    events = _events(df, params, key, seq, weight).withColumn("q", second.positions(F.col("key"))).withColumn("r", third.positions(F.col("key")))
+    m1, m2, m3, marking = params.m, second.m, third.m, marker is not None
 
     def walk(pdf: pd.DataFrame) -> pd.DataFrame:
         pdf = pdf.sort_values("seq", kind="stable")
-        p0 = int(min(x for p in pdf.p for x in p) // m1 * m1) if params.blocks > 1 else 0
-        q0 = int(min(x for q in pdf.q for x in q) // m2 * m2) if second.blocks > 1 else 0
-        one, two, marks = [0] * m1, [0] * m2, set()
-        for key_, p, q, w in zip(pdf.key, pdf.p, pdf.q, pdf.w):
-            p, q = [int(x) - p0 for x in p], [int(x) - q0 for x in q]
+        start = lambda column, m, p: int(min(x for c in column for x in c) // m * m) if p.blocks > 1 else 0
+        p0, q0, r0 = start(pdf.p, m1, params), start(pdf.q, m2, second), start(pdf.r, m3, third)
+        one, two, marks = [0] * m1, [0] * m2, [0] * m3
+        for p, q, r, w in zip(pdf.p, pdf.q, pdf.r, pdf.w):
+            p, q, r = [int(x) - p0 for x in p], [int(x) - q0 for x in q], [int(x) - r0 for x in r]
             for i in p:
                 one[i] = max(0, one[i] + int(w))
             low = min(one[i] for i in p)
             alone = sum(one[i] == low for i in p) == 1
-            if not (alone or marker and key_ in marks):
+            if not (alone or marking and all(marks[i] for i in r)):
                 continue
             if w > 0:
                 add = int(w) if min(two[i] for i in q) > 0 else low
                 for i in q:
                     two[i] += add
-                if marker:
-                    marks.add(key_)
+                if marking:
+                    for i in r:
+                        marks[i] = 1
             elif min(two[i] for i in q) > 0:
                 for i in q:
                     two[i] = max(0, two[i] + int(w))
-        rows = [("primary", i + p0, c) for i, c in enumerate(one) if c] + [("secondary", i + q0, c) for i, c in enumerate(two) if c]
+        sides = [("primary", p0, one), ("secondary", q0, two)] + [("marker", r0, marks)] * marking
+        rows = [(part, i + at, c) for part, at, cells in sides for i, c in enumerate(cells) if c]
         return pd.DataFrame(rows, columns=["part", "pos", "cnt"]).astype({"pos": "int64", "cnt": "int64"})
 
-    return events.select("block_id", "seq", "key", "p", "q", "w").groupBy("block_id").applyInPandas(walk, "part string, pos long, cnt long")
+    return events.select("block_id", "seq", "p", "q", "r", "w").groupBy("block_id").applyInPandas(walk, "part string, pos long, cnt long")
 
 
 # Windows ------------------------------------------------------------------------------------------------------------
@@ -171,8 +205,12 @@ def rolling_estimates(df: DataFrame, params: FilterParams, size: int, key: str =
     """For every event the estimate of its key over the last `size` events, itself included. The frame is a RANGE on
     seq, as a position sees only some of the events. Columns seq, key, est."""
     events = _events(df, params, key, seq, None)
-    frame = Window.partitionBy("pos").orderBy("seq").rangeBetween(-(size - 1), 0)
-    cells = events.select("seq", "key", "w", F.explode("p").alias("pos")).withColumn("c", F.sum("w").over(frame))
+    # A row lies in its own span of `size` places and in the next one, so that no task orders more than two spans of a position.
+    span = F.floor(F.col("seq") / size)
+    cells = events.select("seq", "key", "w", F.explode("p").alias("pos")).withColumn("_own", span)
+    cells = cells.withColumn("_span", F.explode(F.array(F.col("_own"), F.col("_own") + 1)))
+    frame = Window.partitionBy("pos", "_span").orderBy("seq").rangeBetween(-(size - 1), 0)
+    cells = cells.withColumn("c", F.sum("w").over(frame)).where("_span = _own")
     return cells.groupBy("seq", "key").agg(F.min("c").alias("est"))
 
 

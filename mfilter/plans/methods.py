@@ -170,7 +170,7 @@ def _mi_sql(p: FilterParams, events: str, bulk: bool) -> str:
     src = f"SELECT key, min(seq) AS seq, sum(w)::BIGINT AS w FROM ({events}) GROUP BY key" if bulk else events
     return f"""WITH e AS (SELECT {p.block_sql('key')} AS block_id, seq, list_concat([w::BIGINT], list_transform({FilterParams.positions_sql(p, 'key')}, lambda q: q - {p.block_sql('key')} * {p.m})) AS x FROM ({src})),
     s AS (SELECT block_id, list_reduce(list(x ORDER BY seq), lambda cells, x: list_transform(cells, lambda v, i:
-        CASE WHEN list_contains(x[2:], i - 1) THEN greatest(v, x[1] + list_min(list_transform(x[2:], lambda q: cells[q + 1]))) ELSE v END), list_transform(range({p.m}), lambda z: 0::BIGINT)) AS cells FROM e GROUP BY block_id)
+        CASE WHEN NOT list_contains(x[2:], i - 1) THEN v WHEN x[1] < 0 THEN greatest(0, v + x[1]) ELSE greatest(v, x[1] + list_min(list_transform(x[2:], lambda q: cells[q + 1]))) END), list_transform(range({p.m}), lambda z: 0::BIGINT)) AS cells FROM e GROUP BY block_id)
     SELECT block_id * {p.m} + i - 1 AS pos, cells[i] AS cnt FROM s, range(1, {p.m} + 1) g(i) WHERE cells[i] > 0"""
 
 
@@ -207,25 +207,31 @@ def _user_events(spark, sf):
     return tables.table(spark, sf, "events").select(F.col("user_id").alias("key"), F.unix_micros(F.col("ts").cast("timestamp")).alias("seq"), F.col("event_id"))
 
 
-@query("mi_delete_false_negatives")
+MI_DEL = FilterParams(16, 5, seed=2, blocks=64)
+_SIGNED = "SELECT user_id AS key, epoch_us(ts) AS seq, 1 AS w FROM events UNION ALL SELECT user_id, epoch_us(ts) + (1::BIGINT << 52), -1 FROM events WHERE user_id % 4 = 0"
+
+
+@query("mi_delete_false_negatives", measures.accuracy_sql(f"SELECT key, f, est FROM (SELECT key, sum(w)::BIGINT AS f FROM ({_SIGNED}) GROUP BY key) JOIN ({sql.estimates(sql.KEYS['user'], _mi_sql(MI_DEL, _SIGNED, False), MI_DEL, str(MI_DEL.m))}) USING (key)"))
 def _(spark, sf):
-    p = FilterParams(16, 5, seed=2, blocks=64)
     df = _user_events(spark, sf)
-    gone = F.pmod(F.xxhash64("key"), F.lit(4)) == 0
-    signed = df.select("key", "seq", F.lit(1).alias("w")).unionByName(df.where(gone).select("key", (F.col("seq") + (1 << 52)).alias("seq"), F.lit(-1).alias("w")))
+    gone = df.where("key % 4 = 0").select("key", (F.col("seq") + (1 << 52)).alias("seq"), F.lit(-1).alias("w"))
+    signed = df.select("key", "seq", F.lit(1).alias("w")).unionByName(gone)
     counts = filters.key_counts(signed, "key", "w")
-    return measures.accuracy(filters.estimate(counts, ordered.minimal_increase(signed, p, weight="w"), p))
+    return measures.accuracy(filters.estimate(counts, ordered.minimal_increase(signed, MI_DEL, weight="w"), MI_DEL))
+
 
+_ROW = "('0x' || substr(md5('{i}:' || key), 1, 8))::BIGINT % (m // 5)"
+_ROWS_SQL = f"""WITH c AS (SELECT key, f, m FROM ({_ms_sql('part')[0]}), (SELECT {_ms_sql('part')[1]} AS m)), e AS (
+    {' UNION ALL '.join(f"SELECT {i} AS r, {_ROW.format(i=i)} AS c, key, f FROM c" for i in range(5))}), s AS (SELECT r, c, sum(f)::BIGINT AS cnt FROM e GROUP BY 1, 2)
+    SELECT key, any_value(f) AS f, min(cnt) AS est, 'rows' AS method FROM e JOIN s USING (r, c) GROUP BY key"""
 
-@query("count_min_comparator")
+
+@query("count_min_comparator", measures.accuracy_sql(f"({_ROWS_SQL}) UNION ALL BY NAME SELECT key, f, est, 'ms' AS method FROM ({_ms_sql('part')[0]}) JOIN ({_ms_sql('part')[3]}) USING (key)", "method"))
 def _(spark, sf):
     """A sketch with rows of its own per hash function, of the same number of counters."""
     counts, p, cells = _ms(spark, sf, "part")
-    width = p.m // p.k
-    rows = [counts.select(F.lit(i).alias("r"), F.pmod(F.xxhash64(F.lit(i), "key"), F.lit(width)).alias("c"), "key", "f") for i in range(p.k)]
-    every = rows[0]
-    for r in rows[1:]:
-        every = every.unionByName(r)
+    cell = lambda i: F.conv(F.substring(F.md5(F.concat(F.lit(f"{i}:"), F.col("key").cast("string"))), 1, 8), 16, 10).cast("long") % (p.m // p.k)
+    every = functools.reduce(DataFrame.unionByName, [counts.select(F.lit(i).alias("r"), cell(i).alias("c"), "key", "f") for i in range(p.k)])
     sums = every.groupBy(F.col("r").alias("_r"), F.col("c").alias("_c")).agg(F.sum("f").alias("cnt"))
     est = every.join(sums, (F.col("r") == F.col("_r")) & (F.col("c") == F.col("_c"))).groupBy("key", "f").agg(F.min("cnt").alias("est"))
     ours = filters.estimate(counts, cells, p).drop("n_min")
@@ -262,6 +268,28 @@ for _n in ("part", "word"):
         return ordered.estimate_recurring(counts, one, two, p, q)
 
 
+def _rm_options_sql(name: str, probe: str, option: str) -> str:
+    counts, m, one, est = _ms_sql(name)
+    p = kind(name)
+    q, m2 = p.reseed(), f"(SELECT ceil({m} / 2.0)::BIGINT)"
+    two = sql.cells(f"SELECT key, f FROM ({counts}) JOIN ({est}) USING (key) WHERE n_min = 1", q, m2)
+    use = "a.n_min = 1" if option == "trust_zero" else "a.n_min = 1 AND b.est > 0 AND b.est < a.est"
+    return f"""SELECT a.key, CASE WHEN {use} THEN b.est ELSE a.est END AS est, CASE WHEN {use} THEN 'secondary' ELSE 'primary' END AS from_side
+      FROM ({sql.estimates(probe, one, p, m)}) a JOIN ({sql.estimates(probe, two, q, m2)}) b USING (key)"""
+
+
+_ABSENT = "SELECT p_partkey + 1000000 AS key FROM part UNION SELECT p_partkey FROM part"
+for _o in ("trust_zero", "tighten"):
+
+    @query(f"rm_batch_{_o}", _rm_options_sql("part", _ABSENT, _o))
+    def _(spark, sf, option=_o):
+        """Keys inside and outside, with a secondary whose zero proves absence, or with the least of both sides."""
+        _, p, q, one, two = _rm_batch(spark, sf, "part")
+        part = tables.table(spark, sf, "part")
+        probe = part.select((F.col("p_partkey") + 1000000).alias("key")).union(part.select("p_partkey")).distinct()
+        return ordered.estimate_recurring(probe, one, two, p, q, **{option: True})
+
+
 @query("rm_batch_one_sided", "SELECT 0::BIGINT AS violations")
 def _(spark, sf):
     counts, p, q, one, two = _rm_batch(spark, sf, "part")
@@ -316,11 +344,13 @@ def _(spark, sf):
     ins = df.select("key", "seq", F.lit(1).alias("w"))
     signed = ins.unionByName(df.where(gone).select("key", (F.col("seq") + (1 << 52)).alias("seq"), F.lit(-1).alias("w")))
     out = None
-    for name, events in (("inserts", ins), ("deletes", signed)):
-        walked = ordered.recurring_walk(events, p, q)
+    marker = p.reseed(by=303)
+    for name, events, marking in (("inserts", ins, None), ("deletes", signed, None), ("marked_inserts", ins, marker), ("marked_deletes", signed, marker)):
+        walked = ordered.recurring_walk(events, p, q, marker=marking)
         counts = filters.key_counts(events, "key", "w")
         part = lambda x: walked.where(F.col("part") == x).select("pos", "cnt")  # noqa: E731, B023
-        seen = ordered.estimate_recurring(counts, part("primary"), part("secondary"), p, q)
+        marked = (part("marker"), marker) if marking else None
+        seen = ordered.estimate_recurring(counts, part("primary"), part("secondary"), p, q, marked=marked)
         one = measures.accuracy(seen).withColumn("run", F.lit(name))
         out = one if out is None else out.unionByName(one)
     return out
@@ -389,6 +419,73 @@ def _(spark, sf):
     return n(a, "left_cells").crossJoin(n(b, "right_cells")).crossJoin(n(filters.product(a, b), "product_cells"))
 
 
+_JE_EARLY = sql.estimates(_OK, _PROD, _OP, _OM)
+_JOINED = f"""SELECT o_orderkey AS key, coalesce(f, 0) AS f FROM orders LEFT JOIN (SELECT l_orderkey, count(*) AS f FROM lineitem GROUP BY 1) ON o_orderkey = l_orderkey"""
+_PE = f"""SELECT key, a.est * b.est AS est_factors, c.est AS est FROM ({sql.estimates(_OK, _OO, _OP, _OM)}) a JOIN ({sql.estimates(_OK, _LO, _OP, _OM)}) b USING (key) JOIN ({sql.estimates(_OK, _PROD, _OP, _OM)}) c USING (key)"""
+
+
+def _products(spark, sf):
+    r, s, p = _join_sides(spark, sf)
+    keys_ = r.select(F.col("o_orderkey").alias("key"))
+    return filters.product_estimates(keys_, filters.build(r, p, "o_orderkey"), filters.build(s, p, "l_orderkey"), p)
+
+
+@query("product_estimates", f"SELECT key, est_factors, est FROM ({_PE})")
+def _(spark, sf):
+    return _products(spark, sf).select("key", "est_factors", "est")
+
+
+@query("product_error", measures.accuracy_sql(f"SELECT 'product' AS method, key, f, est FROM ({_JOINED}) JOIN ({_PE}) USING (key) UNION ALL SELECT 'factors', key, f, est_factors FROM ({_JOINED}) JOIN ({_PE}) USING (key) UNION ALL SELECT 'detail', key, f, est FROM ({_JOINED}) JOIN ({sql.estimates(_OK, _LO, _OP, _OM)}) USING (key)", "method"))
+def _(spark, sf):
+    """Error of the product filter, of the product of the factors' estimates, and of the detail table's filter alone."""
+    r, s, p = _join_sides(spark, sf)
+    exact = filters.key_counts(s, "l_orderkey").select(F.col("key").alias("_k"), F.col("f").alias("_f"))
+    seen = _products(spark, sf).withColumnRenamed("est", "product").withColumnRenamed("est_factors", "factors")
+    seen = filters.estimate(seen, filters.build(s, p, "l_orderkey"), p).withColumnRenamed("est", "detail")
+    seen = seen.join(exact, F.col("key") == F.col("_k"), "left").withColumn("f", F.coalesce("_f", F.lit(0)))
+    each = F.explode(F.array(*[F.struct(F.lit(n).alias("method"), F.col(n).alias("est")) for n in ("product", "factors", "detail")])).alias("x")
+    return measures.accuracy(seen.select("f", each).select("f", "x.*"), ("method",))
+
+
+@query("filters_must_agree", "SELECT 4::BIGINT AS refused, (SELECT count(*) FROM lineitem) AS total")
+def _(spark, sf):
+    """Filters of other parameters are refused by every combination; equal ones add up, also after a round trip to disk."""
+    from .surface import work_folder
+
+    df = keys(spark, sf, "part")
+    p = sized(df, "part")
+    half = F.col("key") % 2 == 0
+    a, b, other = filters.Filter.of(df.where(half), p), filters.Filter.of(df.where(~half), p), filters.Filter.of(df, p.reseed())
+    refused = 0
+    for combine in (a.union, a.product, a.intersect_bound, a.difference):
+        try:
+            combine(other)
+        except ValueError:
+            refused += 1
+    path = work_folder(spark)
+    a.union(b).save(path)
+    back = filters.Filter.load(spark, path)
+    key_share = back.estimate(filters.key_counts(df)).agg(F.count_if(F.col("est") < F.col("f")).alias("low"))
+    every = filters.key_counts(df).agg(F.sum("f").alias("total"))
+    return every.crossJoin(key_share).select(F.lit(refused).cast("long").alias("refused"), (F.col("total") + F.col("low")).alias("total"))
+
+
+@query("sized_by_estimate", "SELECT true AS within, 0::BIGINT AS violations")
+def _(spark, sf):
+    """A filter sized by an approximate distinct count: within 5 percent of the exact size, and one-sided."""
+    df = keys(spark, sf, "part")
+    exact, p = sized(df, "part"), FilterParams.for_keys(df, "key")
+    seen = filters.estimate(filters.key_counts(df), filters.build(df, p), p)
+    return seen.agg(F.lit(abs(p.m - exact.m) <= 0.05 * exact.m).alias("within"), F.count_if(F.col("est") < F.col("f")).alias("violations"))
+
+
+@query("blocks_lookup_part", f"SELECT key, f, est, n_min FROM ({sql.counts(sql.KEYS['part'])}) JOIN ({sql.estimates(sql.KEYS['part'], sql.cells(sql.counts(sql.KEYS['part']), FilterParams(1024, 5, seed=5, blocks=16), '1024'), FilterParams(1024, 5, seed=5, blocks=16), '1024')}) USING (key)")
+def _(spark, sf):
+    """The lookup for filters beyond a broadcast: one equi-join on the block."""
+    df = keys(spark, sf, "part")
+    return filters.estimate(filters.key_counts(df), filters.build(df, BLK), BLK, strategy="blocks")
+
+
 _UC = kind("cust", seed=3)
 
 
@@ -491,25 +588,80 @@ def _(spark, sf):
 
 @query("index_bits")
 def _(spark, sf):
-    packed_ = packed.pack(filters.build_blocks(keys(spark, sf, "part"), BLK))
-    return packed_.select("block_id", "base_bits", "index_bits")
+    """Bits of the index whose sizes follow log N, by component, and of the plain vector of offsets."""
+    return packed.model_bits(filters.build_blocks(keys(spark, sf, "part"), BLK))
 
 
-@query("slack_push_distance")
+@query("index_below_offset_vector", "SELECT 0::BIGINT AS not_smaller")
 def _(spark, sf):
-    """Insertions of half of the rows into blocks built from the other half, by slack density."""
+    """Blocks of which the index is not smaller than the vector of the offsets of all items."""
+    bits = packed.model_bits(filters.build_blocks(keys(spark, sf, "part"), FilterParams(16384, 5, seed=5)))
+    own = bits.groupBy("block_id").agg(F.sum(F.when(F.col("component") != "offset_vector", F.col("bits"))).alias("own"), F.max(F.when(F.col("component") == "offset_vector", F.col("bits"))).alias("plain"))
+    return own.agg(F.count_if(F.col("own") >= F.col("plain")).alias("not_smaller"))
+
+
+def _stored(spark, sf, name: str) -> DataFrame:
+    df = keys(spark, sf, name)
+    p = sized(df, name)
+    return packed.pack(filters.build_blocks(df, p))
+
+
+@query("stored_bits", f"""SELECT * FROM (VALUES {', '.join(f"('{n}')" for n in ('line', 'odate', 'order', 'cust', 'part', 'user', 'supp', 'word'))}) v(key_set), (SELECT true AS below_fixed)""")
+def _(spark, sf):
+    """Whether what is stored, the index included, is below counters of fixed width, for every key set."""
+    out = []
+    for name in ("line", "odate", "order", "cust", "part", "user", "supp", "word"):
+        total = keys(spark, sf, name).agg(F.greatest(F.lit(1), F.ceil(F.log2(F.greatest(F.lit(2), F.count(F.lit(1)))))).alias("width"))
+        parts = ("base_bits", "coarse_bits", "chunk_bits", "code_bits", "table_bits")
+        sums = packed.stored_bits(_stored(spark, sf, name)).agg(F.sum(functools.reduce(lambda a, b: a + b, [F.col(c) for c in parts])).alias("bits"), F.sum("n_counters").alias("m"))
+        out.append(sums.crossJoin(total).select(F.lit(name).alias("key_set"), (F.col("bits") < F.col("m") * F.col("width")).alias("below_fixed")))
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+@query("stored_components")
+def _(spark, sf):
+    """Bits of each stored component, in all, by key set."""
+    parts = ("base_bits", "coarse_bits", "chunk_bits", "code_bits", "table_bits", "n_counters")
+    out = [packed.stored_bits(_stored(spark, sf, n)).agg(*[F.sum(c).alias(c) for c in parts]).withColumn("key_set", F.lit(n)) for n in ("line", "order", "part", "user")]
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+def _slack_parts(spark, sf):
+    """Blocks of half of the rows, and the insertions of the other half with the deletion of a tenth of them after it."""
     df = tables.table(spark, sf, "lineitem").select(F.col("l_partkey").alias("key"), F.xxhash64(*tables.LINE_ORDER).alias("seq"))
     first = F.pmod(F.col("seq"), F.lit(2)) == 0
     blocks = filters.build_blocks(df.where(first), BLK).select("block_id", "cells")
     slot = F.explode(F.array_distinct(F.array(*[s.cast("long") for s in BLK.slots(F.col("key"))])))
-    deltas = df.where(~first).select(BLK.block(F.col("key")).alias("block_id"), "seq", slot.alias("slot"), F.lit(1).alias("w"))
-    out = None
+    late = df.where(~first)
+    signed = late.select("key", F.shiftright("seq", 2).alias("seq"), F.lit(1).alias("w")).unionByName(
+        late.where(F.pmod(F.col("seq"), F.lit(20)) == 1).select("key", (F.shiftright("seq", 2) + (1 << 62)).alias("seq"), F.lit(-1).alias("w"))
+    )
+    return blocks, signed.select(BLK.block(F.col("key")).alias("block_id"), "seq", slot.alias("slot"), "w")
+
+
+@query("slack_push_distance")
+def _(spark, sf):
+    """Insertions and deletions in blocks with slack, by slack density."""
+    blocks, deltas = _slack_parts(spark, sf)
+    out = []
     for eps in (0.25, 0.5, 1.0):
-        got = packed.insert_with_slack(blocks, deltas, eps).agg(
-            F.lit(eps).alias("eps"), F.sum("pushes").alias("pushes"), F.round(F.sum("distance") / F.greatest(F.sum("pushes"), F.lit(1)), 6).alias("mean_distance"), F.sum("refreshes").alias("refreshes")
-        )
-        out = got if out is None else out.unionByName(got)
-    return out
+        mean = F.round(F.sum("distance") / F.greatest(F.sum("pushes"), F.lit(1)), 6)
+        out.append(packed.insert_with_slack(blocks, deltas, eps).agg(
+            F.lit(eps).alias("eps"), F.sum("pushes").alias("pushes"), mean.alias("mean_distance"), F.sum("moved_bits").alias("moved_bits"), F.sum("refreshes").alias("refreshes"),
+            (mean <= 2 / eps).alias("within_bound"),
+        ))
+    return functools.reduce(DataFrame.unionByName, out)
+
+
+@query("slack_roundtrip", "SELECT 0::BIGINT AS different")
+def _(spark, sf):
+    """The counters read back from the moved bits against plain sums."""
+    blocks, deltas = _slack_parts(spark, sf)
+    got = packed.insert_with_slack(blocks, deltas, 0.5).select("block_id", F.posexplode("cells").alias("slot", "cnt"))
+    sums = deltas.groupBy(F.col("block_id").alias("_b"), F.col("slot").alias("_s")).agg(F.sum("w").alias("_w"))
+    was = blocks.select(F.col("block_id").alias("_b0"), F.posexplode("cells").alias("_s0", "_was"))
+    both = got.join(was, (F.col("block_id") == F.col("_b0")) & (F.col("slot") == F.col("_s0"))).join(sums, (F.col("block_id") == F.col("_b")) & (F.col("slot") == F.col("_s")), "left")
+    return both.agg(F.count_if(F.col("cnt") != F.col("_was") + F.coalesce("_w", F.lit(0))).alias("different"))
 
 
 # Applications -----------------------------------------------------------------------------------------------------------
@@ -554,13 +706,17 @@ def _(spark, sf):
 TRIG = FilterParams(1072, 5, seed=8)
 
 
+def rules(spark: SparkSession) -> DataFrame:
+    """Thresholds and the times from which they hold."""
+    return spark.sql("SELECT TIMESTAMP_NTZ '2024-01-01 00:00:00' AS ts_from, 10L AS threshold UNION ALL SELECT TIMESTAMP_NTZ '2024-01-08 00:00:00', 30L UNION ALL SELECT TIMESTAMP_NTZ '2024-01-15 00:00:00', 20L UNION ALL SELECT TIMESTAMP_NTZ '2024-01-22 00:00:00', 50L")
+
+
 @query("trigger_alerts", f"""WITH rules(ts_from, threshold) AS (VALUES (TIMESTAMP '2024-01-01', 10), (TIMESTAMP '2024-01-08', 30), (TIMESTAMP '2024-01-15', 20), (TIMESTAMP '2024-01-22', 50)),
   s AS (SELECT event_id, ts, user_id, min(c) AS est FROM (SELECT *, count(*) OVER (PARTITION BY pos ORDER BY ts ROWS UNBOUNDED PRECEDING) AS c FROM (
     SELECT event_id, ts, user_id, unnest({TRIG.positions_sql('user_id')}) AS pos FROM events)) GROUP BY ALL)
   SELECT event_id, ts, user_id, est, max_by(threshold, ts_from)::BIGINT AS threshold FROM s JOIN rules ON ts_from <= ts GROUP BY event_id, ts, user_id, est HAVING est >= max_by(threshold, ts_from)""")
 def _(spark, sf):
-    rules = spark.sql("SELECT TIMESTAMP_NTZ '2024-01-01 00:00:00' AS ts_from, 10L AS threshold UNION ALL SELECT TIMESTAMP_NTZ '2024-01-08 00:00:00', 30L UNION ALL SELECT TIMESTAMP_NTZ '2024-01-15 00:00:00', 20L UNION ALL SELECT TIMESTAMP_NTZ '2024-01-22 00:00:00', 50L")
-    return apps.alerts(tables.table(spark, sf, "events"), rules, TRIG)
+    return apps.alerts(tables.table(spark, sf, "events"), rules(spark), TRIG)
 
 
 @query("bloomjoin_classic", "SELECT o_orderkey, o_custkey, l_linenumber, l_partkey FROM orders JOIN lineitem ON o_orderkey = l_orderkey WHERE o_orderpriority = (SELECT min(o_orderpriority) FROM orders)")
@@ -575,7 +731,8 @@ for _name, _op, _t in (("ge", ">=", 8), ("gt", ">", 8), ("eq", "=", 8)):
 
     @query(f"join_having_{_name}", f"SELECT key, est AS cnt FROM ({_JE}) WHERE est {_op} {_t}")
     def _(spark, sf, op=_op, t=_t):
-        return apps.join_counts(*_join_sides(spark, sf)[:2], "o_orderkey", "l_orderkey", _join_sides(spark, sf)[2], t, op)
+        r, s, p = _join_sides(spark, sf)
+        return apps.join_counts(r, s, "o_orderkey", "l_orderkey", p, t, op)
 
 
 @query("join_having_verified", "SELECT o_orderkey AS key, count(*) AS cnt FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1 HAVING count(*) >= 8")
@@ -617,13 +774,60 @@ def _(spark, sf):
     return apps.first_reports(df, FilterParams.exactly_for(df, "o_custkey", seed=3), "o_custkey", "o_orderkey")
 
 
-@query("join_traffic")
+_BITS = f"SELECT key, est FROM ({sql.estimates(sql.KEYS['order'], _OB, _OP, _OM)})"
+#: Keys of lineitem that pass the Bloom filter of orders, those of orders that pass the one of what is left, and the answers.
+_THIN_S = f"SELECT key FROM ({_BITS}) WHERE est > 0"
+_THIN_R = f"SELECT key FROM ({sql.estimates(_OK, sql.cells(f'SELECT key, 1 AS f FROM ({_THIN_S})', _OP, _OM), _OP, _OM)}) WHERE est > 0"
+_LINE_BYTES = "(3 * 8 + 4 + 4 * 8 + 8 + coalesce(octet_length(encode(l_returnflag)), 0) + coalesce(octet_length(encode(l_linestatus)), 0))"
+_TRAFFIC = f"""WITH t AS (SELECT {_OM} AS m, ceil({_OM} / 8.0)::BIGINT AS bits, (SELECT sum({_LINE_BYTES}) FROM lineitem)::BIGINT AS all_rows,
+    (SELECT sum({_LINE_BYTES}) FROM lineitem SEMI JOIN ({_THIN_S}) x ON l_orderkey = x.key)::BIGINT AS thin_rows, (SELECT count(*) FROM ({_THIN_R})) AS thin_keys,
+    (SELECT ceil((sum(length({codes.elias_sql('(cnt + 1)')})) + {_OM} - count(*)) / 8.0)::BIGINT FROM ({_LO})) AS counters,
+    (SELECT count(*) FROM ({_JE_EARLY}) WHERE est > 0) AS answers, (SELECT count(*) FROM ({_JE_EARLY}) WHERE est >= 8) AS candidates)
+  SELECT scheme, rounds, synopsis_bytes, row_bytes FROM t, LATERAL (VALUES ('ship_rows', 1, 0::BIGINT, all_rows), ('classic_join', 2, bits, thin_rows), ('classic_counts', 4, 2 * bits, thin_keys * 24),
+    ('filter_counts', 1, counters, 0::BIGINT), ('filter_counts_other_site', 2, counters, answers * 16), ('filter_having_verified', 3, counters, candidates * 24)) v(scheme, rounds, synopsis_bytes, row_bytes)"""
+
+
+@query("join_traffic", _TRAFFIC)
+def _(spark, sf):
+    r, s, p = _join_sides(spark, sf)
+    return apps.traffic(r, s, "o_orderkey", "l_orderkey", p, 8)
+
+
+@query("classic_counts", "SELECT o_orderkey AS key, count(*) AS cnt FROM orders JOIN lineitem ON o_orderkey = l_orderkey GROUP BY 1")
+def _(spark, sf):
+    r, s, p = _join_sides(spark, sf)
+    return apps.classic_counts(r, s, "o_orderkey", "l_orderkey", p)
+
+
+_SHARE = "round({}::DOUBLE / nullif({}, 0), 6)"
+_HM = f"SELECT f, coalesce(est, 0) AS est FROM (SELECT key, f FROM ({_JOINED}) WHERE f > 0) FULL JOIN (SELECT key, est FROM ({_JE_EARLY}) WHERE est > 0) USING (key)"
+_HM_OPS = {">=": ("est >= t", "f >= t"), "=": ("est = t", "f = t")}
+_HM_SQL = " UNION ALL ".join(
+    f"SELECT '{op}' AS op, t AS threshold, count(*) FILTER ({a}) AS candidates, count(*) FILTER ({b}) AS true_rows, count(*) FILTER (({a}) AND ({b})) AS hits FROM (SELECT coalesce(f, 0) AS f, est FROM ({_HM})), (VALUES (1), (2), (4), (8), (10), (12)) v(t) GROUP BY t"
+    for op, (a, b) in _HM_OPS.items()
+)
+
+
+@query("join_having_measures", f"SELECT op, threshold, candidates, true_rows, hits, {_SHARE.format('hits', 'candidates')} AS precision, {_SHARE.format('hits', 'true_rows')} AS recall, candidates * 16 AS answer_bytes, candidates * 24 AS recount_bytes FROM ({_HM_SQL})")
 def _(spark, sf):
     r, s, p = _join_sides(spark, sf)
-    return apps.traffic(r, s, "o_orderkey", "l_orderkey", p, 64, 3.0)
+    return apps.having_measures(r, s, "o_orderkey", "l_orderkey", p, (1, 2, 4, 8, 10, 12))
+
 
+_CC = f"SELECT c_custkey AS key FROM customer"
+_CM = sql.size("SELECT o_custkey AS key FROM orders")
+_VP = f"SELECT pos, a.cnt * b.cnt AS cnt FROM ({sql.cells(sql.counts(sql.KEYS['cust']), _UC, _CM)}) a JOIN ({sql.cells(sql.counts(_CC), _UC, _CM)}) b USING (pos)"
 
-_SAMPLE = "('0x' || substr(md5('{}' || {}), 1, 8))::BIGINT % 100 < 10"
+
+@query("join_counts_validated", f"SELECT key, est AS cnt FROM ({sql.estimates(sql.KEYS['cust'], _VP, _UC, _CM)}) SEMI JOIN ({ORACLES['validated_reports']}) USING (key) WHERE est > 0")
+def _(spark, sf):
+    """Counts of a join whose left side repeats its keys, each reported as a validating filter lets it through."""
+    r, s = tables.table(spark, sf, "orders"), tables.table(spark, sf, "customer")
+    p = FilterParams.exactly_for(r, "o_custkey", seed=3)
+    return apps.join_counts(r, s, "o_custkey", "c_custkey", p, validate=(p, "o_orderkey"))
+
+
+_SAMPLE = "('0x' || substr(md5('{}' || {}), 1, 8))::BIGINT % 100 < {}"
 _LID = "concat_ws('|', l_orderkey, l_linenumber, l_partkey, l_suppkey, date_diff('day', DATE '1970-01-01', l_shipdate::DATE))"
 
 
@@ -633,21 +837,34 @@ def _lines(spark, sf):
     return tables.table(spark, sf, "lineitem").select(F.col("l_partkey").alias("key"), ident.alias("ident"))
 
 
-def _sampled(salt: str):
-    return F.conv(F.substring(F.md5(F.concat(F.lit(salt), F.col("ident"))), 1, 8), 16, 10).cast("long") % 100 < 10
+def _sampled(salt: str, percent: int = 10):
+    return F.conv(F.substring(F.md5(F.concat(F.lit(salt), F.col("ident"))), 1, 8), 16, 10).cast("long") % 100 < percent
+
 
+_ZIPF = {"part": "l_partkey", "zipf": tables.zipf_sql(tables.LINE_U_SQL, 0.8, 1000)}
 
-def _bifocal_sql(index: str) -> str:
-    c, m, _, est = _ms_sql("part")
-    look = f"SELECT key, est AS f FROM ({est})" if index == "filter" else c
-    return f"""WITH l AS (SELECT l_partkey AS key, {_LID} AS ident FROM lineitem),
-    a AS (SELECT key, count(*) AS a FROM l WHERE {_SAMPLE.format('r', 'ident')} GROUP BY 1), b AS (SELECT key, count(*) AS b FROM l WHERE {_SAMPLE.format('s', 'ident')} GROUP BY 1),
+
+def _bifocal_sql(index: str, rows: str = "part", percent: int = 10) -> str:
+    k = f"SELECT {_ZIPF[rows]} AS key FROM lineitem"
+    c, m = sql.counts(k), sql.size(k)
+    look = f"SELECT key, est AS f FROM ({sql.estimates(k, sql.cells(c, kind('part'), m), kind('part'), m)})" if index == "filter" else c
+    rate = f"{percent / 100!r}::DOUBLE"
+    return f"""WITH l AS (SELECT {_ZIPF[rows]} AS key, {_LID} AS ident FROM lineitem),
+    a AS (SELECT key, count(*) AS a FROM l WHERE {_SAMPLE.format('r', 'ident', percent)} GROUP BY 1), b AS (SELECT key, count(*) AS b FROM l WHERE {_SAMPLE.format('s', 'ident', percent)} GROUP BY 1),
     j AS (SELECT key, coalesce(a, 0) AS a, coalesce(b, 0) AS b FROM a FULL JOIN b USING (key)), x AS (SELECT j.*, f FROM j LEFT JOIN ({look}) USING (key)),
-    t AS (SELECT round(sum(CASE WHEN a >= 4 AND b >= 4 THEN a * b ELSE 0 END) / (0.1::DOUBLE * 0.1::DOUBLE), 3) AS dense_dense, round(sum(CASE WHEN a < 4 THEN a * f ELSE 0 END) / 0.1::DOUBLE, 3) AS sparse_any,
-      round(sum(CASE WHEN a >= 4 AND b < 4 THEN b * f ELSE 0 END) / 0.1::DOUBLE, 3) AS dense_sparse FROM x)
+    t AS (SELECT round(sum(CASE WHEN a >= 4 AND b >= 4 THEN a * b ELSE 0 END) / ({rate} * {rate}), 3) AS dense_dense, round(sum(CASE WHEN a < 4 THEN a * f ELSE 0 END) / {rate}, 3) AS sparse_any,
+      round(sum(CASE WHEN a >= 4 AND b < 4 THEN b * f ELSE 0 END) / {rate}, 3) AS dense_sparse FROM x)
     SELECT *, round(dense_dense + sparse_any + dense_sparse, 3) AS estimate FROM t"""
 
 
+def _bifocal_rows(spark, sf, rows: str) -> DataFrame:
+    if rows == "part":
+        return _lines(spark, sf)
+    df = _lines(spark, sf)
+    u = F.conv(F.substring(F.md5("ident"), 1, 8), 16, 10).cast("double") / 4294967296.0
+    return df.select(tables.zipf_rank(u, 0.8, 1000).alias("key"), "ident")
+
+
 for _i in ("filter", "exact"):
 
     @query(f"bifocal_{_i}", _bifocal_sql(_i))
@@ -656,6 +873,34 @@ for _i in ("filter", "exact"):
         return apps.bifocal(df, df, 0.1, 4, sized(df, "part"), _sampled("r"), _sampled("s"), index)
 
 
+for _r in ("part", "zipf"):
+    _parts = " UNION ALL ".join(f"SELECT {p} AS percent, '{i}' AS index, estimate FROM ({_bifocal_sql(i, _r, p)})" for p in (5, 10, 20) for i in ("filter", "exact"))
+
+    @query(f"bifocal_rates_{_r}", f"SELECT percent, index, estimate, true_size, round(abs(estimate - true_size) / true_size, 6) AS relative_error FROM ({_parts}), (SELECT sum(f * f)::BIGINT AS true_size FROM (SELECT count(*) AS f FROM lineitem GROUP BY {_ZIPF[_r]}))")
+    def _(spark, sf, rows=_r):
+        """Relative error of the join size by sampling rate, with a filter and with an exact index."""
+        df = _bifocal_rows(spark, sf, rows)
+        p, out = FilterParams.exactly_for(df), []
+        for percent in (5, 10, 20):
+            for index in ("filter", "exact"):
+                one = apps.bifocal(df, df, percent / 100, 4, p, _sampled("r", percent), _sampled("s", percent), index)
+                out.append(one.select(F.lit(percent).alias("percent"), F.lit(index).alias("index"), "estimate"))
+        true = filters.key_counts(df).agg(F.sum(F.col("f") * F.col("f")).alias("true_size"))
+        error = F.round(F.abs(F.col("estimate") - F.col("true_size")) / F.col("true_size"), 6)
+        return functools.reduce(DataFrame.unionByName, out).crossJoin(true).withColumn("relative_error", error)
+
+
+for _i in ("filter", "exact"):
+    _f = "SELECT key, est AS f FROM (" + _ms_sql("part")[3] + ")" if _i == "filter" else _ms_sql("part")[0]
+
+    @query(f"frequency_index_{_i}", f"SELECT p_partkey AS key, coalesce(f, 0) AS f FROM part LEFT JOIN ({_f}) ON p_partkey = key")
+    def _(spark, sf, index=_i):
+        """What any join that looks up frequencies needs: the number of rows of every part, by a filter or exactly."""
+        probe = tables.table(spark, sf, "part").select(F.col("p_partkey").alias("key"))
+        df = keys(spark, sf, "part")
+        return apps.frequency(probe, df, sized(df, "part"), index)
+
+
 @query("frequency_profile", f"SELECT length({codes.bits_sql('est')}) - 1 AS bin, count(*) AS n_keys, sum(est)::BIGINT AS sum_est FROM ({_ms_sql('word')[3]}) GROUP BY 1")
 def _(spark, sf):
     counts, p, cells = _ms(spark, sf, "word")
@@ -667,13 +912,14 @@ def _(spark, sf):
     return measures.accuracy(apps.bucket_histogram(keys(spark, sf, "part"), 50))
 
 
-@query("range_count_dyadic", f"SELECT count(*) >= 0 AS not_below FROM lineitem WHERE l_partkey BETWEEN 13 AND 97")
+@query("range_count_dyadic", "SELECT count(*) AS f, true AS not_below, true AS near FROM lineitem WHERE l_partkey BETWEEN 13 AND 97")
 def _(spark, sf):
+    """The exact count, whether the estimate is not below it, and whether it is at most a hundredth above."""
     df = keys(spark, sf, "part")
     p = FilterParams(1 << 16, 5, family="xx")
     est = apps.range_count(spark, apps.range_filters(df, p, 12), p, 13, 97, 12)
     exact = df.where("key BETWEEN 13 AND 97").agg(F.count(F.lit(1)).alias("f"))
-    return est.crossJoin(exact).select((F.col("est") >= F.col("f")).alias("not_below"))
+    return est.crossJoin(exact).select("f", (F.col("est") >= F.col("f")).alias("not_below"), (F.col("est") <= 1.01 * F.col("f") + 1).alias("near"))
 
 
 # Workloads --------------------------------------------------------------------------------------------------------------

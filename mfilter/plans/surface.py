@@ -13,6 +13,7 @@ from ..functions.params import FilterParams
 from ..operators import filters
 from ..sources.tables import WORD
 from ..streaming import streams
+from . import sql
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -240,6 +241,35 @@ def _(spark, sf):
     return spark.sql("SELECT p_partkey, aggregate(mf_positions(p_partkey), 0L, (a, x) -> a + x) AS s FROM {part}", part=t(spark, sf, "part"))
 
 
+_EST = sql.estimates("SELECT p_partkey AS key FROM part", _CELLS, _P, str(_P.m))
+
+
+@query("op_udf_estimate", f"SELECT key AS p_partkey, est FROM ({_EST}) WHERE est >= 20")
+def _(spark, sf):
+    """A filter in a parameterised statement."""
+    from ..functions import registry
+
+    registry.register(spark, _P, filters.build(t(spark, sf, "lineitem"), _P, "l_partkey"))
+    return spark.sql("SELECT p_partkey, mf_estimate(p_partkey) AS est FROM {part} WHERE mf_estimate(p_partkey) >= :least", {"least": 20}, part=t(spark, sf, "part"))
+
+
+@query("op_udf_codes", "SELECT p_partkey, p_size::BIGINT AS by_elias, p_size::BIGINT AS by_steps FROM part")
+def _(spark, sf):
+    """Codes there and back again."""
+    from ..functions import registry
+
+    registry.register(spark, _P)
+    return spark.sql("SELECT p_partkey, mf_elias_decode(mf_elias(p_size)) AS by_elias, mf_steps_decode(mf_steps(p_size)) AS by_steps FROM {part}", part=t(spark, sf, "part"))
+
+
+@query("op_sink_bucketed", "SELECT o_custkey, count(*) AS n FROM orders GROUP BY 1")
+def _(spark, sf):
+    """A table bucketed by its key, which is then counted without an exchange."""
+    name = f"mf_{uuid.uuid4().hex}"
+    t(spark, sf, "orders").select("o_custkey", "o_orderkey").write.bucketBy(8, "o_custkey").option("path", work_folder(spark)).saveAsTable(name)
+    return spark.table(name).groupBy("o_custkey").agg(F.count(F.lit(1)).alias("n"))
+
+
 @query("op_udaf_filter", f"SELECT l_returnflag, sum(cnt)::BIGINT AS total FROM (SELECT l_returnflag, count(*) AS cnt FROM (SELECT l_returnflag, unnest({_P.positions_sql('l_partkey')}) AS pos FROM lineitem) GROUP BY l_returnflag, pos) GROUP BY 1")
 def _(spark, sf):
     from ..functions import registry
@@ -264,14 +294,25 @@ _S = FilterParams(1072, 5, seed=12)
 _S_SQL = f"SELECT pos, count(*) AS cnt FROM (SELECT unnest({_S.positions_sql('user_id')}) AS pos FROM events) GROUP BY 1"
 
 
-def _split(spark, sf, late: bool = False) -> str:
-    """events as ten files in the order of ts; late: a row of the first day comes once more at the end."""
+def _split(spark, sf) -> str:
+    """events as ten files in the order of ts."""
     path = work_folder(spark)
     e = t(spark, sf, "events")
     e.repartitionByRange(10, "ts").sortWithinPartitions("ts").write.parquet(path)
     return path
 
 
+_FIRST = "ts < TIMESTAMP '2024-01-03'"
+
+
+def _with_late(spark, sf, run) -> None:
+    """Runs a stream over all events, then lets the rows of the first days arrive once more and runs it on."""
+    path = _split(spark, sf)
+    run(path)
+    t(spark, sf, "events").where("ts < TIMESTAMP_NTZ '2024-01-03 00:00:00'").write.mode("append").parquet(path)
+    run(path)
+
+
 @query("stream_ms_build", _S_SQL)
 def _(spark, sf):
     return streams.run_to_memory(streams.counter_stream(streams.events_stream(spark, _split(spark, sf)), _S), "complete")
@@ -300,3 +341,47 @@ def _(spark, sf):
     signs = F.when(F.col("event_id") % 4 == 0, F.array(F.lit(1), F.lit(-1))).otherwise(F.array(F.lit(1)))
     out = streams.run_to_memory(streams.counter_stream(e.withColumn("w", F.explode(signs)), _S, weight="w"), "complete")
     return out.where("cnt <> 0")
+
+
+@query("stream_late_rows", f"SELECT start, pos, count(*) AS cnt FROM (SELECT date_trunc('day', ts) AS start, unnest({_S.positions_sql('user_id')}) AS pos FROM events) GROUP BY 1, 2")
+def _(spark, sf):
+    """Filters per day behind a watermark: rows of days that are over change nothing."""
+    store, checkpoint = work_folder(spark), work_folder(spark)
+
+    def run(path: str) -> None:
+        events = streams.events_stream(spark, path, 1000)
+        streams.store_updates(streams.window_counters(events, _S, late="2 hours"), store, checkpoint)
+
+    _with_late(spark, sf, run)
+    last = spark.read.parquet(store).groupBy("start", "pos").agg(F.max("cnt").alias("cnt"))
+    return last.select(F.col("start").cast("timestamp_ntz").alias("start"), "pos", "cnt")
+
+
+@query("stream_late_applied", f"SELECT pos, count(*) AS cnt FROM (SELECT unnest({_S.positions_sql('user_id')}) AS pos FROM (SELECT * FROM events UNION ALL SELECT * FROM events WHERE {_FIRST})) GROUP BY 1")
+def _(spark, sf):
+    """Without a watermark the same rows count, as the counters are free of order."""
+    store, checkpoint = work_folder(spark), work_folder(spark)
+    _with_late(spark, sf, lambda path: streams.merge_batches(streams.events_stream(spark, path, 1000), _S, store, checkpoint=checkpoint))
+    return streams.read_batches(spark, store)
+
+
+def _alerts_oracle() -> str:
+    from . import methods
+
+    return methods.ORACLES["trigger_alerts"]
+
+
+@query("stream_trigger", _alerts_oracle())
+def _(spark, sf):
+    """Alerts over a stream that arrives in four parts, with thresholds that change with time."""
+    from . import methods
+
+    path, store, checkpoint = work_folder(spark), work_folder(spark), work_folder(spark)
+    e = t(spark, sf, "events")
+    cuts = ["2024-01-01", "2024-01-08", "2024-01-15", "2024-01-22", "2100-01-01"]
+    for low, high in zip(cuts, cuts[1:]):
+        early = F.col("ts") >= F.expr(f"TIMESTAMP_NTZ '{low} 00:00:00'") if low != cuts[0] else F.lit(True)
+        e.where(early & (F.col("ts") < F.expr(f"TIMESTAMP_NTZ '{high} 00:00:00'"))).write.mode("append").parquet(path)
+        streams.alert_batches(streams.events_stream(spark, path, 1000), methods.rules(spark).withColumn("ts_from", F.col("ts_from").cast("timestamp")), methods.TRIG, store, checkpoint)
+    found = spark.read.parquet(f"{store}/alerts")
+    return found.select("event_id", F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id", "est", "threshold")

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions.params import FilterParams
-from ..operators import filters
+from ..operators import apps, filters
 
 SCHEMA = "event_id long, ts timestamp_ntz, user_id long, event_type string, value double, props string"
 
@@ -51,16 +51,48 @@ def run_to_memory(df: DataFrame, mode: str, checkpoint: str | None = None) -> Da
     return df.sparkSession.table(name)
 
 
-def merge_batches(events: DataFrame, params: FilterParams, store: str, key: str = "user_id") -> None:
+def _run(events: DataFrame, step, checkpoint: str | None, mode: str = "append") -> None:
+    writer = events.writeStream.foreachBatch(step).outputMode(mode).trigger(availableNow=True)
+    if checkpoint:
+        writer = writer.option("checkpointLocation", checkpoint)
+    query = writer.start()
+    query.awaitTermination()
+    if query.exception() is not None:
+        raise query.exception()
+
+
+def merge_batches(events: DataFrame, params: FilterParams, store: str, key: str = "user_id", checkpoint: str | None = None) -> None:
     """foreachBatch form for stores: every micro-batch appends its counters under its number, and writing a number again
-    replaces it, so that a repeated batch counts once; reading sums them."""
+    replaces it, so that a repeated batch counts once; reading sums them. With a checkpoint a later run goes on with what
+    is new, and rows count however late they come."""
 
     def add(batch: DataFrame, number: int) -> None:
         filters.build(batch, params, key).write.mode("overwrite").parquet(f"{store}/batch={number}")
 
-    query = events.writeStream.foreachBatch(add).trigger(availableNow=True).start()
-    query.awaitTermination()
+    _run(events, add, checkpoint)
 
 
 def read_batches(spark: SparkSession, store: str) -> DataFrame:
     return spark.read.parquet(store).groupBy("pos").agg(F.sum("cnt").alias("cnt")).where("cnt <> 0")
+
+
+def store_updates(df: DataFrame, store: str, checkpoint: str) -> None:
+    """A streaming aggregate's updated rows, batch by batch; rows behind the watermark change nothing."""
+    _run(df, lambda batch, number: batch.write.mode("overwrite").parquet(f"{store}/batch={number}"), checkpoint, "update")
+
+
+def alert_batches(events: DataFrame, rules: DataFrame, params: FilterParams, store: str, checkpoint: str, key: str = "user_id") -> None:
+    """Alerts of a stream, under thresholds that change with time: each micro-batch goes on from the counters that the batches
+    before it have left, and leaves its own. store/alerts and store/cells hold them under the batch's number, so that a batch
+    that is run again replaces what it wrote."""
+    spark = events.sparkSession
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{store}/cells")
+
+    def step(batch: DataFrame, number: int) -> None:
+        base = None
+        if path.getFileSystem(spark._jsc.hadoopConfiguration()).exists(path):
+            base = spark.read.parquet(f"{store}/cells").where(F.col("batch") < number).groupBy("pos").agg(F.sum("cnt").alias("cnt"))
+        apps.alerts(batch, rules, params, key, base=base).write.mode("overwrite").parquet(f"{store}/alerts/batch={number}")
+        filters.build(batch, params, key).write.mode("overwrite").parquet(f"{store}/cells/batch={number}")
+
+    _run(events, step, checkpoint)

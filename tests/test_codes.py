@@ -3,6 +3,7 @@ from hypothesis import given
 from hypothesis import strategies as st
 from pyspark.sql import functions as F
 
+from mfilter.codec import packed
 from mfilter.codec.string_array import Bits, CounterArray, ScannedCounters, SlackArray, StringArray
 from mfilter.functions import codes
 
@@ -68,11 +69,35 @@ def test_pushes_to_slack_are_short(eps):
     import random
 
     rng = random.Random(3)
-    a = SlackArray([rng.randint(0, 30) for _ in range(4000)], eps)
-    true = list(a.values)
+    true = [rng.randint(0, 30) for _ in range(4000)]
+    a = SlackArray(true, eps)
     for _ in range(3000):
         i = rng.randrange(len(true))
         a.add(i)
         true[i] += 1
-    assert a.values == true and a.refreshes >= 1
+    assert a.counts() == true and a.refreshes >= 1
     assert sum(a.pushes) / max(1, len(a.pushes)) <= 2 / eps
+
+
+def test_deletions_lead_to_a_rebuild_that_takes_room_back():
+    a = SlackArray([255] * 400, 0.5)
+    before = a.bits()
+    for i in range(400):
+        a.add(i, -255)
+    assert a.counts() == [0] * 400 and a.refreshes > 1 and a.bits() < before / 3
+    a.add(0, -5)
+    assert a.count(0) == 0
+
+
+@given(st.lists(st.one_of(st.just(0), st.integers(0, 2**62)), min_size=1, max_size=400))
+def test_stored_blocks_give_every_counter(counters):
+    block = packed.Block(*packed.encode(counters))
+    assert block.all() == counters and [block.count(i) for i in range(len(counters))] == counters
+    with pytest.raises(IndexError):
+        block.count(len(counters))
+
+
+def test_prefix_codes_are_free_of_prefixes():
+    lengths = [1] * 500 + [5] * 90 + [6] * 200 + [7] * 30 + [12]
+    codes_ = [format(c, "b").zfill(n) for c, n in packed.prefix_codes(packed.code_lengths(lengths)).values()]
+    assert not any(a != b and b.startswith(a) for a in codes_ for b in codes_) and len(set(codes_)) == 5
