@@ -51,10 +51,16 @@ def sized(df: DataFrame, name: str, **more) -> FilterParams:
     return FilterParams.exactly_for(df, family=FAMILY.get(name, "frac"), **more)
 
 
+def counted(spark, sf, name) -> tuple[DataFrame, FilterParams]:
+    """The key counts and the parameters that their number gives. Counts of keys cut out of texts are written once, as each
+    use would cut the texts again."""
+    counts = filters.key_counts(keys(spark, sf, name))
+    counts = tables.written(counts) if name in FAMILY else counts
+    return counts, FilterParams.for_load(max(1, counts.count()), family=FAMILY.get(name, "frac"))
+
+
 def _ms(spark, sf, name):
-    df = keys(spark, sf, name)
-    p = sized(df, name)
-    counts = filters.key_counts(df)
+    counts, p = counted(spark, sf, name)
     return counts, p, filters.build(counts, p, weight="f")
 
 
@@ -242,10 +248,8 @@ def _(spark, sf):
 
 
 def _rm_batch(spark, sf, name):
-    df = keys(spark, sf, name)
-    p = sized(df, name)
+    counts, p = counted(spark, sf, name)
     q = p.reseed(m=-(-p.m // 2))
-    counts = filters.key_counts(df)
     one = filters.build(counts, p, weight="f")
     single = filters.estimate(counts, one, p).where("n_min = 1")
     two = filters.build(single.select("key", "f"), q, weight="f")
@@ -546,9 +550,8 @@ for _n in ("line", "odate", "order", "word", "cust", "part", "user", "supp"):
 
     @query(f"counter_bits_{_n}", _bits_sql(_n))
     def _(spark, sf, name=_n):
-        df = keys(spark, sf, name)
-        _, p, cells = _ms(spark, sf, name)
-        return measures.encoded_bits(cells, p.m, df.count())
+        counts, p, cells = _ms(spark, sf, name)
+        return measures.encoded_bits(cells, p.m, counts.agg(F.sum("f")).first()[0])
 
 
 @query("base_array_roundtrip", "SELECT 0::BIGINT AS different")
@@ -693,9 +696,8 @@ for _v in (False, True):
 
     @query("iceberg_verified" if _v else "iceberg_candidates", "SELECT l_orderkey AS key, count(*) AS cnt FROM lineitem GROUP BY 1 HAVING count(*) >= 8" if _v else f"SELECT key, est AS cnt FROM ({_ms_sql('order')[3]}) WHERE est >= 8")
     def _(spark, sf, verify=_v):
-        df = keys(spark, sf, "order")
         _, p, cells = _ms(spark, sf, "order")
-        return apps.iceberg(df, cells, p, 8, verify=verify)
+        return apps.iceberg(keys(spark, sf, "order"), cells, p, 8, verify=verify)
 
 
 @query("fixed_threshold_rescan", "SELECT l_orderkey AS key, count(*) AS cnt FROM lineitem GROUP BY 1 HAVING count(*) >= 8")

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Callable
 
@@ -11,7 +10,7 @@ from pyspark.sql import functions as F
 
 from ..functions.params import FilterParams
 from ..operators import filters
-from ..sources.tables import WORD
+from ..sources.tables import WORD, work_folder
 from ..streaming import streams
 from . import sql
 
@@ -24,16 +23,6 @@ def t(spark: SparkSession, sf: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf}/{name}.parquet")
 
 
-def work_folder(spark: SparkSession) -> str:
-    """A folder that all executors share: below spark.checkpoint.dir, or in a local session a temporary one."""
-    root = spark.conf.get("spark.checkpoint.dir", None)
-    if root is None:
-        if not spark.sparkContext.master.startswith("local["):
-            raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
-        root = "file://" + tempfile.mkdtemp(prefix="mfilter-")
-    return f"{root.rstrip('/')}/{uuid.uuid4().hex}"
-
-
 def query(name: str, oracle: str | None = None):
     def add(f):
         QUERIES[name] = f
@@ -148,9 +137,11 @@ def _(spark, sf):
     return t(spark, sf, "orders").groupBy("o_custkey").agg(F.max_by("o_totalprice", "o_orderkey").alias("newest"))
 
 
-@query("op_agg_approx_distinct")
+@query("op_agg_approx_distinct", "SELECT count(DISTINCT o_custkey) AS n, true AS near FROM orders")
 def _(spark, sf):
-    return t(spark, sf, "orders").agg(F.approx_count_distinct("o_custkey", 0.02).alias("n"))
+    """The exact number, and whether the sketch comes within a tenth of it."""
+    both_ = t(spark, sf, "orders").agg(F.count_distinct("o_custkey").alias("n"), F.approx_count_distinct("o_custkey", 0.02).alias("a"))
+    return both_.select("n", (F.abs(F.col("a") - F.col("n")) <= 0.1 * F.col("n")).alias("near"))
 
 
 both("op_grouping_sets", "SELECT l_returnflag, l_linestatus, count(*) AS n FROM {lineitem} GROUP BY GROUPING SETS ((l_returnflag), (l_linestatus), ())")
