@@ -362,17 +362,52 @@ def _alerts_oracle() -> str:
     return methods.ORACLES["trigger_alerts"]
 
 
+def _in_parts(spark, sf, run) -> None:
+    """Runs a stream on after each of four parts of the events, in the order of ts, has arrived."""
+    path, e = work_folder(spark), t(spark, sf, "events")
+    cuts = ["2024-01-01", "2024-01-08", "2024-01-15", "2024-01-22", "2100-01-01"]
+    for low, high in zip(cuts, cuts[1:]):
+        early = F.col("ts") >= F.expr(f"TIMESTAMP_NTZ '{low} 00:00:00'") if low != cuts[0] else F.lit(True)
+        e.where(early & (F.col("ts") < F.expr(f"TIMESTAMP_NTZ '{high} 00:00:00'"))).write.mode("append").parquet(path)
+        run(streams.events_stream(spark, path, 1000))
+
+
 @query("stream_trigger", _alerts_oracle())
 def _(spark, sf):
     """Alerts over a stream that arrives in four parts, with thresholds that change with time."""
     from . import methods
 
-    path, store, checkpoint = work_folder(spark), work_folder(spark), work_folder(spark)
-    e = t(spark, sf, "events")
-    cuts = ["2024-01-01", "2024-01-08", "2024-01-15", "2024-01-22", "2100-01-01"]
-    for low, high in zip(cuts, cuts[1:]):
-        early = F.col("ts") >= F.expr(f"TIMESTAMP_NTZ '{low} 00:00:00'") if low != cuts[0] else F.lit(True)
-        e.where(early & (F.col("ts") < F.expr(f"TIMESTAMP_NTZ '{high} 00:00:00'"))).write.mode("append").parquet(path)
-        streams.alert_batches(streams.events_stream(spark, path, 1000), methods.rules(spark).withColumn("ts_from", F.col("ts_from").cast("timestamp")), methods.TRIG, store, checkpoint)
+    store, checkpoint = work_folder(spark), work_folder(spark)
+    rules = methods.rules(spark).withColumn("ts_from", F.col("ts_from").cast("timestamp"))
+    _in_parts(spark, sf, lambda events: streams.alert_batches(events, rules, methods.TRIG, store, checkpoint))
     found = spark.read.parquet(f"{store}/alerts")
     return found.select("event_id", F.col("ts").cast("timestamp_ntz").alias("ts"), "user_id", "est", "threshold")
+
+
+_MI = FilterParams(48, 5, seed=13, family="md5", blocks=16)
+
+
+def _mi_oracle() -> str:
+    from . import methods
+
+    return methods._mi_sql(_MI, "SELECT user_id AS key, epoch_us(ts) AS seq, 1 AS w FROM events", False)
+
+
+@query("stream_minimal_increase", _mi_oracle())
+def _(spark, sf):
+    """Minimal increase with the counters of each block as state, over a stream in four parts."""
+    store, checkpoint = work_folder(spark), work_folder(spark)
+    _in_parts(spark, sf, lambda events: streams.store_updates(streams.increase_stream(events, _MI), store, checkpoint))
+    last = spark.read.parquet(store).groupBy("block_id").agg(F.max_by("cells", "batch").alias("cells"))
+    cells = last.select("block_id", F.posexplode("cells").alias("slot", "cnt")).where("cnt > 0")
+    return cells.select((F.col("block_id") * _MI.m + F.col("slot")).alias("pos"), "cnt")
+
+
+@query("stream_sliding_filters", f"SELECT start, pos, count(*) AS cnt FROM (SELECT unnest([time_bucket(INTERVAL 12 HOUR, ts), time_bucket(INTERVAL 12 HOUR, ts) - INTERVAL 12 HOUR]) AS start, pos FROM (SELECT ts, unnest({_S.positions_sql('user_id')}) AS pos FROM events)) GROUP BY 1, 2")
+def _(spark, sf):
+    """One filter per sliding window of a day, every twelve hours."""
+    store, checkpoint = work_folder(spark), work_folder(spark)
+    events = streams.events_stream(spark, _split(spark, sf), 1000)
+    streams.store_updates(streams.window_counters(events, _S, late="40 days", slide="12 hours"), store, checkpoint)
+    last = spark.read.parquet(store).groupBy("start", "pos").agg(F.max("cnt").alias("cnt"))
+    return last.select(F.col("start").cast("timestamp_ntz").alias("start"), "pos", "cnt")

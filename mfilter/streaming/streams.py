@@ -3,9 +3,13 @@
 from __future__ import annotations
 
 import uuid
+from collections.abc import Iterator
 
+import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from ..functions.params import FilterParams
 from ..operators import apps, filters
@@ -27,17 +31,33 @@ def counter_stream(events: DataFrame, params: FilterParams, key: str = "user_id"
     return cells.groupBy("pos").agg(F.sum("w").alias("cnt"))
 
 
-def window_counters(events: DataFrame, params: FilterParams, width: str = "1 day", late: str = "2 hours", key: str = "user_id") -> DataFrame:
-    """One filter per tumbling window; rows behind the watermark are dropped. Filters of windows add up to that of a
-    longer span."""
+def window_counters(events: DataFrame, params: FilterParams, width: str = "1 day", late: str = "2 hours", key: str = "user_id", slide: str | None = None) -> DataFrame:
+    """One filter per tumbling window or, with a slide, per sliding one; rows behind the watermark are dropped. Filters of
+    windows that do not overlap add up to that of a longer span."""
     cells = events.withWatermark("ts", late).where(F.col(key).isNotNull()).select(
         "ts", F.explode(params.positions(F.col(key))).alias("pos")
     )
-    return cells.groupBy(F.window("ts", width).alias("w"), "pos").agg(F.count(F.lit(1)).alias("cnt")).select(
+    return cells.groupBy(F.window("ts", width, slide).alias("w"), "pos").agg(F.count(F.lit(1)).alias("cnt")).select(
         F.col("w.start").alias("start"), "pos", "cnt"
     )
 
 
+def increase_stream(events: DataFrame, params: FilterParams, key: str = "user_id") -> DataFrame:
+    """Minimal increase over a stream: the state of a block is its counters, and every micro-batch is walked in the order of
+    ts, so that batches in order give what one walk over all events gives. Updates: block_id, cells."""
+    rows = events.where(F.col(key).isNotNull()).select(params.block(F.col(key)).alias("block_id"), "ts", F.array_distinct(F.array(*[s.cast("int") for s in params.slots(F.col(key))])).alias("p"))
+    m = params.m
+
+    def walk(block: tuple, batches: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+        cells = np.array(state.get[0] if state.exists else [0] * m, np.int64)
+        for slots in pd.concat(batches).sort_values("ts", kind="stable").p:
+            cells[slots] = np.maximum(cells[slots], cells[slots].min() + 1)
+        state.update((cells.tolist(),))
+        yield pd.DataFrame({"block_id": [block[0]], "cells": [cells.tolist()]})
+
+    return rows.groupBy("block_id").applyInPandasWithState(walk, "block_id long, cells array<long>", "cells array<long>", "update", GroupStateTimeout.NoTimeout)
+
+
 def run_to_memory(df: DataFrame, mode: str, checkpoint: str | None = None) -> DataFrame:
     """Runs the stream over all that is there and returns its result table."""
     name = f"s{uuid.uuid4().hex}"
