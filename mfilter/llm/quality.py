@@ -1,8 +1,8 @@
 """Quality rules: minimum-covariance-determinant outliers of text statistics, per language and source.
 
 Every text gives a vector of transformed statistics. For each language and source the location and scatter come from
-the h = 75 % of its vectors with the least determinant, found from a robust start by concentration steps that all
-groups take together as aggregates; documents at a large Mahalanobis distance are rejected. A language and source with
+the h = 75 % of its vectors with the least determinant, found from two starts by concentration steps that all groups
+take together as aggregates, until no determinant falls any more; documents at a large Mahalanobis distance are rejected. A language and source with
 too few vectors for a scatter is judged by the estimate of its language, and a language with too few by that of all
 documents, so every document past the base rules is tested. DataFrame functions only.
 
@@ -24,14 +24,18 @@ NOT_WORD = "[\\x20\\x09-\\x0D]+"
 #: Base rules.
 MIN_WORDS = 50
 MAX_REPEAT_PERCENT = 50
-#: Method parameters: share of a group that the estimate covers, concentration steps, least rows of an estimate, least variance of
+#: Method parameters: share of a group that the estimate covers, most concentration steps, the fall of a log determinant
+#: that counts, least rows of an estimate, least variance of
 #: each transformed statistic (most texts have no symbol or repeated line, so their own scatter may vanish), and the
 #: squared distance beyond which a vector is rejected (above the 0.9999 quantile 23.5 of chi square with four degrees).
 COVER = 0.75
-STEPS = 3
+STEPS = 20
+FALL = 1e-6
 LEAST_GROUP = 30
 FLOORS = (0.0009, 0.0064, 0.25, 0.0064)
 CUTOFF = 48.0
+#: Fixed value: makes the scatter of the inner 75 % of four normal dimensions unbiased.
+SCALE = 1.86
 DIMS = 4
 
 
@@ -147,15 +151,17 @@ def _distance(rows: DataFrame, params: DataFrame, keys: list[str], scale: float)
 def robust_distances(rows: DataFrame, keys: list[str], steps: int = STEPS) -> DataFrame:
     """rows: keys and v0... Adds d2, the squared distance from the group's minimum-covariance-determinant estimate.
 
-    Start: the rows nearest to the group's medians, each value scaled by its spread. Step: the COVER share with the
-    least distances gives the next mean and scatter, of which the determinant never rises. The quantiles are the
-    sketched percentile aggregate at 1/10000 rank error, so a group of any size is summed map-side.
+    Starts: the group's medians with the spread of each value, and its mean with its whole scatter. Step: the COVER share
+    with the least distances gives the next mean and scatter, of which the determinant never rises; it is repeated until
+    none falls by more than FALL. Of the starts the one with the least determinant stays. The quantiles are the sketched
+    percentile aggregate at 1/10000 rank error, so a group of any size is summed map-side, and exact for groups of fewer
+    rows than that. Only the largest fall reaches the driver.
     """
     med = rows.groupBy(*keys).agg(
         *[F.percentile_approx(f"v{i}", [0.25, 0.5, 0.75], 10000).alias(f"q{i}") for i in range(DIMS)],
         F.count(F.lit(1)).alias("_n"),
     )
-    start = med.select(
+    medians = med.select(
         *keys, "_n",
         *[F.col(f"q{i}")[1].alias(f"m{i}") for i in range(DIMS)],
         *[
@@ -163,18 +169,30 @@ def robust_distances(rows: DataFrame, keys: list[str], steps: int = STEPS) -> Da
             for i in range(DIMS) for j in range(i + 1)
         ],
     )
-    params, scale = start, 1.0
-    for k in range(steps + 1):
-        seen = _distance(rows, params, keys, scale)
-        if k == steps:
-            return seen
-        cut = seen.groupBy(*keys).agg(F.percentile_approx("d2", COVER, 10000).alias("_cut"))
-        own = cut.select(*[F.col(c).alias(f"_c{c}") for c in keys], "_cut")
-        on = reduce(lambda a, c: a & F.col(c).eqNullSafe(F.col(f"_c{c}")), keys, F.lit(True))
+    means = _estimates(rows, keys)
+    by = [*keys, "start"]
+    params = medians.withColumn("start", F.lit(0)).unionByName(means.withColumn("start", F.lit(1)))
+    params = common.materialize(params.withColumn("log_det", F.lit(float("inf"))), "mcd")
+    twice = rows.select(*keys, *[f"v{i}" for i in range(DIMS)], F.explode(F.array(F.lit(0), F.lit(1))).alias("start"))
+    scale = 1.0
+    for _ in range(steps):
+        seen = _distance(twice, params, by, scale)
+        cut = seen.groupBy(*by).agg(F.percentile_approx("d2", COVER, 10000).alias("_cut"))
+        own = cut.select(*[F.col(c).alias(f"_c{c}") for c in by], "_cut")
+        on = reduce(lambda a, c: a & F.col(c).eqNullSafe(F.col(f"_c{c}")), by, F.lit(True))
         near = seen.drop("_n").join(own, on).where("d2 <= _cut")
-        params = common.materialize(_estimates(near, keys), "mcd")
-        scale = 1.86  # fixed value: makes the scatter of the inner 75 % of four normal dimensions unbiased
-    raise AssertionError
+        scale = SCALE
+        new = _factor(_estimates(near, by), scale).withColumn("log_det", reduce(lambda a, b: a + b, [2 * F.log(f"l{i}{i}") for i in range(DIMS)]))
+        new = common.materialize(new.select(*params.columns), "mcd")
+        before = params.select(*[F.col(c).alias(f"_c{c}") for c in by], F.col("log_det").alias("_before"))
+        fall = new.join(before, on).agg(F.max(F.col("_before") - F.col("log_det"))).first()[0]
+        common.drop_files(params)
+        params = new
+        if fall is None or fall <= FALL:
+            break
+    best = params.groupBy(*[F.col(c).alias(f"_c{c}") for c in keys]).agg(F.min(F.struct("log_det", "start")).alias("_best"))
+    on = reduce(lambda a, c: a & F.col(c).eqNullSafe(F.col(f"_c{c}")), keys, F.col("start") == F.col("_best.start"))
+    return _distance(rows, params.join(best, on).select(*params.columns), keys, scale)
 
 
 def pooled(rows: DataFrame) -> DataFrame:
