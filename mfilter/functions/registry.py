@@ -11,6 +11,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from ..codec import packed
 from . import codes
 from .params import FilterParams
 
@@ -63,8 +64,9 @@ def positions(values: pd.Series, params: FilterParams) -> pd.Series:
 
 
 def register(spark: SparkSession, params: FilterParams, cells: DataFrame | None = None) -> None:
-    """mf_positions(key), mf_elias(n), mf_elias_decode(text), mf_steps(n), mf_steps_decode(text), the table function
-    mf_cells(cells) and, with the counters of a filter of at most CELLS counters, mf_estimate(key)."""
+    """mf_positions(key), mf_elias(n), mf_elias_decode(text), mf_steps(n), mf_steps_decode(text), the table functions
+    mf_cells(cells) and mf_items(the stored columns of a block, from base to n_counters), and, with the counters of a filter of
+    at most CELLS counters, mf_estimate(key)."""
 
     @F.pandas_udf("array<long>")
     def mf_positions(key: pd.Series) -> pd.Series:
@@ -93,9 +95,16 @@ def register(spark: SparkSession, params: FilterParams, cells: DataFrame | None
                 if c:
                     yield i, c
 
+    @F.udtf(returnType="slot long, cnt long")
+    class Items:
+        def eval(self, base, base_bits, c1, c2, codes_, code_bits, table, n_counters):
+            block = packed.Block(base, base_bits, c1, c2, codes_, code_bits, table, n_counters)
+            yield from enumerate(block.all())
+
     for f in (mf_positions, mf_elias, mf_elias_decode, mf_steps, mf_steps_decode):
         spark.udf.register(f.__name__ if hasattr(f, "__name__") else f.func.__name__, f)
     spark.udtf.register("mf_cells", Cells)
+    spark.udtf.register("mf_items", Items)
     if cells is None:
         return
     size = params.m * params.blocks

@@ -331,6 +331,29 @@ def _(spark, sf):
     return ordered.estimate_recurring(df.select("key").distinct(), f["primary"], f["secondary"], RM1, RM2, marked=(f["marker"], RM3))
 
 
+def _rm_forms_sql() -> str:
+    one = sql.cells(sql.counts(_E_SQL), RM1, str(RM1.m))
+    single = f"SELECT key FROM ({sql.estimates(_E_SQL, one, RM1, str(RM1.m))}) WHERE n_min = 1"
+    two = sql.cells(f"SELECT key, f FROM ({sql.counts(_E_SQL)}) SEMI JOIN ({single}) USING (key)", RM2, str(RM2.m))
+    forms = {"two_pass": sql.recurring_estimates(_E_SQL, one, two, RM1, str(RM1.m), RM2, str(RM2.m)), "online": _rm_online_sql(False), "marked": _rm_online_sql(True)}
+    rows = " UNION ALL ".join(f"SELECT '{n}' AS method, key, f, est FROM ({sql.counts(_E_SQL)}) JOIN ({x}) USING (key)" for n, x in forms.items())
+    return measures.accuracy_sql(rows, "method")
+
+
+@query("rm_forms", _rm_forms_sql())
+def _(spark, sf):
+    """The two-pass, the online and the marked form on the same events and counters."""
+    df = _user_events(spark, sf)
+    counts = filters.key_counts(df)
+    one, two = ordered.secondary_batch(df, RM1, RM2)
+    seen = [ordered.estimate_recurring(counts, one, two, RM1, RM2).withColumn("method", F.lit("two_pass"))]
+    for name, marker in (("online", None), ("marked", RM3)):
+        f = ordered.recurring_minimum(df, RM1, RM2, marker=marker)
+        marked = (f["marker"], marker) if marker else None
+        seen.append(ordered.estimate_recurring(counts, f["primary"], f["secondary"], RM1, RM2, marked=marked).withColumn("method", F.lit(name)))
+    return measures.accuracy(functools.reduce(DataFrame.unionByName, seen), ("method",))
+
+
 @query("rm_insert_cost", f"""SELECT round(avg(single::INT), 6) AS share_single FROM (SELECT count(*) FILTER (c = low) = 1 AS single FROM (SELECT *, min(c) OVER (PARTITION BY seq, key) AS low FROM (
     SELECT seq, key, count(*) OVER (PARTITION BY pos ORDER BY seq) AS c FROM (SELECT seq, key, unnest({RM1.positions_sql('key')}) AS pos FROM ({_E_SQL})))) GROUP BY seq, key)""")
 def _(spark, sf):

@@ -279,6 +279,21 @@ def _(spark, sf):
     return spark.sql("SELECT c.pos, c.cnt FROM mf_filters f, LATERAL mf_cells(f.cells) c")
 
 
+_BLOCKS = FilterParams(512, 5, seed=9, family="md5", blocks=8)
+
+
+@query("op_udtf_items", f"SELECT pos, count(*) AS cnt FROM (SELECT unnest({_BLOCKS.positions_sql('l_partkey')}) AS pos FROM lineitem) GROUP BY 1")
+def _(spark, sf):
+    """The counters of stored blocks as rows."""
+    from ..codec import packed
+    from ..functions import registry
+
+    registry.register(spark, _BLOCKS)
+    stored = packed.pack(filters.build_blocks(t(spark, sf, "lineitem"), _BLOCKS, "l_partkey"))
+    columns = ", ".join(f"b.{c}" for c in packed.COLUMNS[1:])
+    return spark.sql(f"SELECT b.block_id * {_BLOCKS.m} + i.slot AS pos, i.cnt FROM {{blocks}} b, LATERAL mf_items({columns}) i WHERE i.cnt > 0", blocks=stored)
+
+
 # Streams ------------------------------------------------------------------------------------------------------------------------
 
 _S = FilterParams(1072, 5, seed=12)

@@ -5,7 +5,7 @@ from conftest import same
 
 from mfilter import catalogue
 
-SHORT = [n for n in catalogue.ORACLES if not re.match(r"sweep_|table2|counter_bits_(user|supp|odate|cust)|ms_one_sided_(order|user|odate)", n)]
+SHORT = [n for n in catalogue.ORACLES if not re.match(r"sweep_(gamma|k_|skew|occ)|table2|counter_bits_(user|supp|odate|cust)|ms_one_sided_(order|user|odate)", n)]
 
 
 @pytest.mark.parametrize("name", SHORT)
