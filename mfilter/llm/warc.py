@@ -27,6 +27,9 @@ MIN_REVISIT = 1000
 #: Records less than so many bytes apart are read by one request, of at most so many bytes unless one record is longer.
 GAP = 64 << 10
 SPAN = 8 << 20
+#: Bytes of archives that one task reads, about; heads of groups of equal payloads that may be broadcast.
+READ_BYTES = 4 << 20
+BROADCAST_HEADS = 200_000
 #: An archive is closed beyond this size and the next one begun.
 ARCHIVE_BYTES = 256 << 20
 LEVEL = 1
@@ -82,22 +85,30 @@ def parse(raw: bytes) -> tuple[dict[str, str], bytes]:
 
 
 def decide(pages: DataFrame, min_revisit: int = MIN_REVISIT) -> DataFrame:
-    """pages: page_id, url, html. Adds payload_digest, record_type and refers_to; groups of copies only as aggregates."""
+    """pages: page_id, url, html. Adds payload_digest, record_type and refers_to; groups of copies only as aggregates.
+
+    What has copies is found on digests alone. The pages meet it as a broadcast of at most BROADCAST_HEADS rows, so that no
+    html is shuffled, else by a join, which payloads below the limit pass under keys of their own.
+    """
     html = F.coalesce(F.col("html"), F.lit(""))
     keyed = pages.select(
         "page_id", "url", html.alias("html"), F.sha1(html.cast("binary")).alias("payload_digest"),
         F.octet_length(html).cast("long").alias("payload_bytes"),
     )
     row = F.xxhash64("payload_digest", "page_id", "url")
-    heads = keyed.where(F.col("payload_bytes") >= min_revisit).groupBy(F.col("payload_digest").alias("_d"), F.col("payload_bytes").alias("_n")).agg(
+    large = F.col("payload_bytes") >= min_revisit
+    heads = keyed.where(large).groupBy(F.col("payload_digest").alias("_d"), F.col("payload_bytes").alias("_n")).agg(
         F.max(F.struct("page_id", row.alias("r"))).alias("_head"), F.count(F.lit(1)).alias("_copies")
     ).where("_copies > 1")
-    same = (F.col("payload_digest") == F.col("_d")) & (F.col("payload_bytes") == F.col("_n"))
-    repeats = F.col("_head").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("_head.page_id"))
-    return keyed.join(heads, same, "left").select(
+    heads = common.materialize(heads.select("_d", "_n", F.col("_head.page_id").alias("_head")), "heads")
+    few = heads.count() <= BROADCAST_HEADS
+    keyed = keyed.withColumn("_k", F.when(large, F.col("payload_digest")).otherwise(F.concat(F.lit("-"), F.xxhash64("page_id", "url").cast("string"))))
+    same = (F.col("_k") == F.col("_d")) & (F.col("payload_bytes") == F.col("_n"))
+    repeats = F.col("_head").isNotNull() & ~F.col("page_id").eqNullSafe(F.col("_head"))
+    return keyed.join(F.broadcast(heads) if few else heads, same, "left").select(
         "page_id", "url", "html", "payload_digest", "payload_bytes",
         F.when(repeats, "revisit").otherwise("response").alias("record_type"),
-        F.when(repeats, F.col("_head.page_id")).alias("refers_to"),
+        F.when(repeats, F.col("_head")).alias("refers_to"),
     )
 
 
@@ -106,7 +117,7 @@ def _writer(folder: str, archive_bytes: int, level: int):
         store, root = file_system(folder)
         out, name, at = None, "", 0
         try:
-            for batch in batches:
+            for batch in common.slices(batches):
                 rows = []
                 for page_id, url, html, digest, size, kind, refers in zip(*(c.to_pylist() for c in batch.columns)):
                     if out is None or at >= archive_bytes:
@@ -163,7 +174,7 @@ def _reader(folder: str, with_payload: bool):
         names += ["block"] * with_payload
         types = [pa.string(), pa.int64(), pa.string(), pa.string(), pa.string(), pa.string(), pa.int64(), pa.string(), pa.string()]
         types += [pa.binary()] * with_payload
-        for batch in batches:
+        for batch in common.slices(batches, 1):
             rows = []
             for archive, start, stop, records in zip(*(c.to_pylist() for c in batch.columns)):
                 with store.open_input_file(f"{root}/{archive}") as f:
@@ -181,13 +192,32 @@ def _reader(folder: str, with_payload: bool):
     return read
 
 
-def read_records(index: DataFrame, folder: str, gap: int = GAP, span: int = SPAN, with_payload: bool = True) -> DataFrame:
-    """Reads the records that the index rows name: headers, the SHA-1 of the block as read and, if asked for, the block."""
+def read_records(index: DataFrame, folder: str, gap: int = GAP, span: int = SPAN, with_payload: bool = True, read_bytes: int = READ_BYTES) -> DataFrame:
+    """Reads the records that the index rows name: headers, the SHA-1 of the block as read and, if asked for, the block.
+    The ranges are dealt to tasks of about read_bytes each, whatever the few files of the index are."""
     schema = (
         "archive string, offset long, page string, url string, record_type string, refers_to string, payload_bytes long, "
         "payload_digest string, block_digest string" + ", block binary" * with_payload
     )
-    return spans(index, gap, span).mapInArrow(_reader(f"{folder}/archives", with_payload), schema)
+    total = index.agg(F.sum("length")).first()[0] or 0
+    ranges = spans(index, gap, min(span, read_bytes)).repartition(max(1, -(-total // read_bytes)), "archive", "start")
+    return ranges.mapInArrow(_reader(f"{folder}/archives", with_payload), schema)
+
+
+def resolve(back: DataFrame) -> DataFrame:
+    """back: materialised rows of read_records. Adds digest, the SHA-1 of the payload as read: of a response its own block, of a
+    revisit the block of the response that it refers to; null if that is not there or the headers say another digest."""
+    blocks = back.where("record_type = 'response'").select(F.col("page").alias("_page"), F.col("block_digest").alias("_digest"))
+    wanted = back.where("record_type = 'revisit'").select(F.col("refers_to").alias("_page"), F.col("payload_digest").alias("_digest")).distinct()
+    heads = common.materialize(wanted.join(blocks, ["_page", "_digest"], "left_semi").select("_page", "_digest"), "heads")
+    few = heads.count() <= BROADCAST_HEADS
+    # Responses look for nothing; their keys are their own, so that they stay spread.
+    page = F.when(F.col("record_type") == "revisit", F.col("refers_to")).otherwise(F.concat(F.lit("-"), F.col("archive"), F.col("offset").cast("string")))
+    same = (page == F.col("_page")) & (F.col("payload_digest") == F.col("_digest"))
+    own = F.when(F.col("block_digest") == F.col("payload_digest"), F.col("block_digest"))
+    return back.join(F.broadcast(heads) if few else heads, same, "left").select(
+        *back.columns, F.when(F.col("record_type") == "revisit", F.col("_digest")).otherwise(own).alias("digest")
+    )
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -195,11 +225,10 @@ def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     folder = common.work_path(spark, "warc")
     index = write_archives(common.table(spark, sf_dir, "pages"), folder)
     kind = index.schema["page_id"].dataType
-    back = read_records(index, folder, with_payload=False)
-    same = (F.col("record_type") == "revisit") | (F.col("block_digest") == F.col("payload_digest"))
-    checked = F.when(same, F.col("payload_digest")).otherwise(F.raise_error(F.concat(F.lit("payload changed: "), F.col("page"))))
+    back = resolve(common.materialize(read_records(index, folder, with_payload=False), "records"))
+    lost = F.raise_error(F.concat(F.lit("payload changed or lost: "), F.col("page")))
     return back.select(
-        F.expr(f"nullif(page, '')").cast(kind).alias("page_id"), "payload_bytes", checked.alias("payload_digest"),
+        F.expr("nullif(page, '')").cast(kind).alias("page_id"), "payload_bytes", F.when(F.col("digest").isNotNull(), F.col("digest")).otherwise(lost).alias("payload_digest"),
         "record_type", F.col("refers_to").cast(kind).alias("refers_to"),
     )
 
