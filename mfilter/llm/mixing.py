@@ -1,8 +1,10 @@
 """Mixing sources to target weights: highest-quotient apportionment of equal blocks of words.
 
-Targets come from the weights by water filling under a repeat limit. The blocks of the mix are then dealt to the
-sources by the quotients target / (2 * seats + 1), and each source's quota is spent on the blocks of its documents
-in a seeded order. DataFrame functions only.
+Targets come from the weights by water filling under a repeat limit. The mix is a row of shards of equal numbers of
+blocks, which are dealt to the sources by the quotients target / (2 * seats + 1): the quota of a source in a shard is
+what the apportionment of all blocks up to the shard's end gives it beyond that up to its start, which is never negative
+as seats are never taken back. A source's quotas are spent, shard after shard, on the blocks of its documents in a
+seeded order. DataFrame functions only.
 
 Defined cases: a null or wordless text has size 0 and is taken 0 times; null is a source of its own, ordered last;
 repeated rows each count and take for themselves; an empty table gives no rows; extra columns are ignored.
@@ -20,6 +22,8 @@ WEIGHTS = (5, 2, 1)
 BLOCK_WORDS = 128
 SHARE = 1.5
 REPEAT_LIMIT = 2
+#: Blocks in a shard of the mix.
+SHARD_BLOCKS = 1 << 16
 SEED = "mix-1"
 #: Documents in one bucket of a source's seeded order, about.
 BUCKET_ROWS = 20_000
@@ -55,33 +59,45 @@ def targets(sources: DataFrame, share: float, limit: int) -> DataFrame:
     ).drop("_want", "_full", "_rest", "_level", "_fits", "_final")
 
 
-def apportion(sources: DataFrame, block: int) -> DataFrame:
-    """Adds quota: whole blocks per source by the method of highest quotients target / (2k + 1).
+def shard_quotas(sources: DataFrame, block: int, shard_blocks: int = SHARD_BLOCKS) -> DataFrame:
+    """sources: source_key, target. Returns source_key, shard and quota: whole blocks by the method of highest quotients
+    target / (2k + 1).
 
     Seats that every divisor near the right one gives are dealt at once; the few left go by ranked quotients, so the
-    candidates are about two per source whatever the number of blocks.
+    candidates are about two per source and shard whatever the number of blocks.
     """
-    whole = Window.partitionBy()
-    total = F.sum("target").over(whole)
-    n = F.count(F.lit(1)).over(whole)
-    seats = F.floor(total / F.lit(block) + 0.5)
+    every, own = Window.partitionBy(), Window.partitionBy("shard")
+    total, n = F.col("_total"), F.col("_n")
     exact = lambda t: F.when(total > 0, F.col("target") * t / total).otherwise(0.0)
+    base = sources.select("source_key", "target", F.sum("target").over(every).alias("_total"), F.count(F.lit(1)).over(every).alias("_n"))
+    base = base.withColumn("_all", F.floor(total / F.lit(block) + 0.5))
+    last = F.greatest(F.lit(0), F.ceil(F.col("_all") / shard_blocks) - 1).cast("long")
+    base = base.withColumn("shard", F.explode(F.sequence(F.lit(0).cast("long"), last)))
+    seats = F.least(F.col("_all"), (F.col("shard") + 1) * shard_blocks)
     base = (
-        sources.withColumn("_seats", seats)
-        .withColumn("_low", F.greatest(F.lit(0), F.floor(exact(F.greatest(seats - n / 2, F.lit(0))) + 0.5 - 1e-9)).cast("long"))
-        .withColumn("_high", F.when(total > 0, F.ceil(exact(seats + n / 2) + 0.5).cast("long")).otherwise(F.col("_low")))
+        base.withColumn("_seats", seats)
+        .withColumn("_low", F.greatest(F.lit(0), F.floor(exact(F.greatest(F.col("_seats") - n / 2, F.lit(0))) + 0.5 - 1e-9)).cast("long"))
+        .withColumn("_high", F.when(total > 0, F.ceil(exact(F.col("_seats") + n / 2) + 0.5).cast("long")).otherwise(F.col("_low")))
     )
-    base = base.withColumn("_open", F.col("_seats") - F.sum("_low").over(whole))
+    base = base.withColumn("_open", F.col("_seats") - F.sum("_low").over(own))
     seat = base.select(
-        "source_key", "target", "_open", F.explode(F.sequence(F.col("_low"), F.greatest(F.col("_low"), F.col("_high")))).alias("_k")
+        "shard", "source_key", "target", "_open", F.explode(F.sequence(F.col("_low"), F.greatest(F.col("_low"), F.col("_high")))).alias("_k")
     ).withColumn("_q", F.col("target") / (2 * F.col("_k") + 1))
-    place = F.row_number().over(Window.orderBy(F.desc("_q"), F.col("source_key"), F.col("_k")))
+    place = F.row_number().over(own.orderBy(F.desc("_q"), F.col("source_key"), F.col("_k")))
     won = seat.withColumn("_place", place).where((F.col("_place") <= F.col("_open")) & (F.col("target") > 0)).groupBy(
-        F.col("source_key").alias("_sk")
+        F.col("shard").alias("_sh"), F.col("source_key").alias("_sk")
     ).agg(F.count(F.lit(1)).alias("_more"))
-    return base.join(won, F.col("source_key") == F.col("_sk"), "left").withColumn(
-        "quota", F.col("_low") + F.coalesce(F.col("_more"), F.lit(0))
-    ).drop("_seats", "_low", "_high", "_open", "_sk", "_more")
+    ends = base.join(won, (F.col("shard") == F.col("_sh")) & (F.col("source_key") == F.col("_sk")), "left").select(
+        "source_key", "shard", (F.col("_low") + F.coalesce(F.col("_more"), F.lit(0))).alias("_end")
+    )
+    before = F.lag("_end", 1, 0).over(Window.partitionBy("source_key").orderBy("shard"))
+    return ends.select("source_key", "shard", (F.col("_end") - before).alias("quota"))
+
+
+def apportion(sources: DataFrame, block: int, shard_blocks: int = SHARD_BLOCKS) -> DataFrame:
+    """Adds quota, the source's blocks in all shards."""
+    quotas = shard_quotas(sources, block, shard_blocks).groupBy(F.col("source_key").alias("_sk")).agg(F.sum("quota").alias("quota"))
+    return sources.join(quotas, F.col("source_key") == F.col("_sk")).drop("_sk")
 
 
 def mix(
@@ -93,7 +109,9 @@ def mix(
     seed: str = SEED,
     bucket_rows: int = BUCKET_ROWS,
 ) -> DataFrame:
-    """docs: doc_id, text, source. Returns doc_id, source, size, source_size, target, quota, taken.
+    """docs: doc_id, text, source. Returns doc_id, source, size, source_size, target, quota, start, taken; start is the place of
+    the document's first word in its source's run, of which each shard takes the words of its quota after those of the
+    shards before it, from the beginning again at the end.
 
     A source's documents stand in a seeded order, as one run of words cut into equal blocks; the quota takes the whole
     run as often as it fits and then the first blocks, so taken counts words with repeats and never passes limit * size.
@@ -132,7 +150,7 @@ def mix(
     rest = spend - passes * F.col("source_size")
     part = F.greatest(F.lit(0), F.least(F.col("size"), rest - F.col("_start")))
     return placed.select(
-        "doc_id", "source", "size", "source_size", "target", "quota",
+        "doc_id", "source", "size", "source_size", "target", "quota", F.col("_start").alias("start"),
         (passes * F.col("size") + part).cast("long").alias("taken"),
     )
 
