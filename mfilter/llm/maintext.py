@@ -34,15 +34,18 @@ ROLES = frozenset(("navigation", "banner", "contentinfo", "complementary", "sear
 OUT_WORDS = frozenset(("ad", "ads", "adv", "advert", "adverts", "advertisement", "adsense", "adbox", "sponsor", "sponsored", "promo", "promotion", "banner", "cookie", "cookies", "consent", "gdpr", "notice", "notices", "notification", "alert", "nav", "navbar", "navigation", "menu", "breadcrumb", "breadcrumbs", "sidebar", "footer", "header", "masthead", "topbar", "comment", "comments", "commentlist", "disqus", "reply", "replies", "respond", "share", "sharing", "social", "related", "recommended", "recommendations", "subscribe", "subscription", "newsletter", "popup", "modal", "overlay", "widget", "widgets", "pagination", "pager", "login", "signup", "register", "form", "copyright", "legal", "hidden", "toolbar", "tags", "skip", "outbrain", "taboola"))
 IN_WORDS = frozenset(("article", "content", "main", "body", "entry", "post", "text", "story", "page", "column"))
 BASE = {"article": 25.0, "main": 25.0, "div": 5.0, "section": 3.0, "pre": 3.0, "td": 3.0, "blockquote": 3.0, "ul": -3.0, "ol": -3.0, "dl": -3.0, "address": -3.0, "h1": -5.0, "h2": -5.0, "h3": -5.0, "h4": -5.0, "th": -5.0}
+#: Commas of the scripts in use.
+COMMAS = re.compile("[,\u060c\u1363\u3001\ufe50\uff0c]")
 #: Method parameters: characters for a point, most points for length, share of the best score that a sibling needs,
-#: link density above which a sibling or a list is menu.
+#: link density above which a sibling, or a list outside a container, is menu.
 CHARS_A_POINT = 100
 LENGTH_POINTS = 3
 SIBLING_SHARE = 0.2
 LINKY = 0.5
 
-_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|\Z)", re.S)
-_LOOSE = re.compile(r"<(/?)([a-zA-Z][a-zA-Z0-9:-]*)([^>]*)(?:>|\Z)")
+# A quoted value is one that a blank, a slash or the tag's end follows; a quote of any other kind is a plain character,
+# so that a tag whose quotes do not balance still ends at its next ">".
+_TOKEN = re.compile(r"<!--.*?(?:-->|\Z)|<[!?][^>]*(?:>|\Z)|<(/?)([a-zA-Z][a-zA-Z0-9:-]*)((?:[^>=]+|=\s*\"[^\"]*\"(?=[\s/>])|=\s*'[^']*'(?=[\s/>])|=)*)(?:>|\Z)", re.S)
 _ATTR = re.compile(r"(class|id|role|hidden|aria-hidden|style)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>\"']+)))?(?=[\s/]|\Z)", re.I)
 _NAME_WORDS = re.compile(r"[a-z]+|[A-Z][a-z]*|[A-Z]+")
 
@@ -188,7 +191,7 @@ def main_nodes(root: Node) -> list[Node]:
     scored: list[Node] = []
     for node, direct in found:
         text = _plain(node) if node.tag in ("p", "pre", "blockquote", "td") else "".join(k for k in node.kids if isinstance(k, str))
-        points = 1 + text.count(",") + min(direct / CHARS_A_POINT, LENGTH_POINTS)
+        points = 1 + len(COMMAS.findall(text)) + min(direct / CHARS_A_POINT, LENGTH_POINTS)
         up, level = (node.parent, 0) if node.tag in ("p", "pre", "blockquote") else (node, 0)
         while up is not None and up.tag != "#root" and level < 5:
             if up.tag not in INLINE:
@@ -218,6 +221,8 @@ def main_nodes(root: Node) -> list[Node]:
 
 
 def blocks(nodes: list[Node]) -> list[str]:
+    """The text of the nodes by blocks. Lists and tables of links are menus where no container was found, so that a node is
+    the page itself; inside a container they belong to the text."""
     out: list[str] = []
     parts: list[str] = []
 
@@ -229,6 +234,7 @@ def blocks(nodes: list[Node]) -> list[str]:
 
     # An explicit stack, as unclosed tags can nest deeper than Python calls may.
     stack: list = [(n, False) for n in reversed(nodes)]
+    whole = any(n.tag in ("#root", "html", "body") for n in nodes)
     while stack:
         item, done = stack.pop()
         if isinstance(item, str):
@@ -237,7 +243,7 @@ def blocks(nodes: list[Node]) -> list[str]:
         if done:
             flush()
             continue
-        if not item.keep or item.tag in ("ul", "ol", "dl", "table") and item.links > LINKY * item.chars:
+        if not item.keep or whole and item.tag in ("ul", "ol", "dl", "table") and item.links > LINKY * item.chars:
             continue
         if item.tag in ("br", "hr", "wbr"):
             parts.append(" " if item.tag != "wbr" else "")
