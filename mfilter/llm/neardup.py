@@ -24,12 +24,14 @@ from pyspark.sql import functions as F
 from . import common
 
 COSINE = 0.9
-BLOCK_DIMS = 8
-#: Coordinates of a block that make its grid, and the cell's side in ranges. More coordinates suit more vectors.
-GRID_DIMS = 2
+BLOCK_DIMS = 16
+#: The cell's side in ranges. The grid has one coordinate of the block up to so many vectors, and one more for each further
+#: factor of four, at most so many: each prunes some pairs and adds about half a copy of every vector and block.
 CELL_RANGES = 2.0
+GRID_ROWS = 1 << 20
+MOST_GRID_DIMS = 5
 #: Vectors of one side in a tile: larger cells are cut into tiles, each pair of home and visiting tiles a task.
-TILE = 16_384
+TILE = 1 << 16
 SEED = 20_011
 SLACK = 1e-6
 
@@ -81,7 +83,10 @@ class Layout:
 def _matrix(column: pa.ChunkedArray | pa.Array, dims: int) -> np.ndarray:
     if isinstance(column, pa.ChunkedArray):
         column = column.combine_chunks()
-    return column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dims)
+    x = column.flatten().to_numpy(zero_copy_only=False).astype(np.float64).reshape(-1, dims)
+    # Each row times a power of two, which changes no cosine, so that no square overflows or vanishes.
+    _, top = np.frexp(np.abs(x).max(axis=1, initial=0))
+    return np.ldexp(x, -top[:, None])
 
 
 def _by_length(batch: pa.RecordBatch):
@@ -107,7 +112,7 @@ def _counter(shape: tuple):
 
 def _dealer(shape: tuple, counts: dict, tile: int):
     def deal(batches):
-        for batch in batches:
+        for batch in common.slices(batches, 10_000):
             for dims, part in _by_length(batch):
                 layout = Layout(dims, *shape)
                 rid = part.column("rid").to_numpy()
@@ -234,7 +239,7 @@ def near_duplicates(
     vectors: DataFrame,
     cosine: float = COSINE,
     block_dims: int = BLOCK_DIMS,
-    grid_dims: int = GRID_DIMS,
+    grid_dims: int | None = None,
     cell_ranges: float = CELL_RANGES,
     tile: int = TILE,
 ) -> DataFrame:
@@ -243,7 +248,6 @@ def near_duplicates(
     The counts of home and visiting vectors by cell go through the driver: a grid on coordinates of unit vectors has a
     number of cells that depends on dims, cosine and grid_dims only.
     """
-    spark, shape = vectors.sparkSession, (cosine, block_dims, grid_dims, cell_ranges)
     fine = F.forall("embedding", lambda v: v.isNotNull() & ~F.isnan(v) & (F.abs(v) < float("inf"))) & F.exists("embedding", lambda v: v != 0)
     rows = vectors.select(
         "vec_id", "embedding", (F.col("vec_id").isNotNull() & F.coalesce(fine, F.lit(False))).alias("fine"),
@@ -255,6 +259,9 @@ def near_duplicates(
     ).withColumn("dims", F.size("embedding").cast("long"))
     classes = common.materialize(classes, "vectors")
     base = classes.select("dims", "rid", "size", "embedding")
+    if grid_dims is None:
+        grid_dims = min(MOST_GRID_DIMS, 1 + max(0, math.ceil(math.log(max(1, base.count()) / GRID_ROWS, 4))))
+    shape = (cosine, block_dims, grid_dims, cell_ranges)
     counted = base.mapInArrow(_counter(shape), "dims long, block long, cell long, side long, n long")
     counts = {tuple(r[:4]): r[4] for r in counted.groupBy("dims", "block", "cell", "side").agg(F.sum("n")).collect()}
     dealt = base.mapInArrow(
