@@ -50,6 +50,12 @@ class FilterParams:
         blocks = more.get("blocks", 1)
         return FilterParams(max(k, math.ceil(n * k / gamma / blocks)), k, **more)
 
+    @staticmethod
+    def in_blocks(n: int, k: int = 5, gamma: float = BEST_LOAD, keys: int = 1 << 14, **more) -> FilterParams:
+        """For methods that walk a block alone: as many blocks as n keys need at about `keys` each, so that a walk does not
+        grow with the data."""
+        return FilterParams.for_load(n, k, gamma, blocks=max(1, math.ceil(n / keys)), **more)
+
     @staticmethod
     def exactly_for(df: DataFrame, key: str = "key", k: int = 5, gamma: float = BEST_LOAD, **more) -> FilterParams:
         """Sized by the exact distinct count."""

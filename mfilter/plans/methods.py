@@ -577,6 +577,25 @@ for _n in ("line", "odate", "order", "word", "cust", "part", "user", "supp"):
         return measures.encoded_bits(cells, p.m, counts.agg(F.sum("f")).first()[0])
 
 
+def _bounds_sql(name: str) -> str:
+    counts, _, cells, _ = _ms_sql(name)
+    return f"""SELECT '{name}' AS key_set, (SELECT sum(length({codes.bits_sql('cnt')})) FROM ({cells}))::BIGINT AS bits, round((5 * (n - 1 + log2(total::DOUBLE)))::DOUBLE, 3) AS low,
+      round((5 * n * log2(total::DOUBLE / n))::DOUBLE, 3) AS high FROM (SELECT count(*) AS n, sum(f) AS total FROM ({counts}))"""
+
+
+@query("bits_bounds", " UNION ALL ".join(_bounds_sql(n) for n in ("order", "cust", "part", "user", "supp")))
+def _(spark, sf):
+    """Bits of the counters that are not 0, beside the bounds for all ways to spread the occurrences over the keys."""
+    out = []
+    for name in ("order", "cust", "part", "user", "supp"):
+        counts, _, cells = _ms(spark, sf, name)
+        size = counts.agg(F.count(F.lit(1)).alias("n"), F.sum("f").alias("total"))
+        bits = cells.agg(F.sum(codes.bit_length(F.col("cnt"))).cast("long").alias("bits"))
+        n, total = F.col("n"), F.col("total").cast("double")
+        out.append(bits.crossJoin(size).select(F.lit(name).alias("key_set"), "bits", F.round(5 * (n - 1 + F.log2(total)), 3).alias("low"), F.round(5 * n * F.log2(total / n), 3).alias("high")))
+    return functools.reduce(DataFrame.unionByName, out)
+
+
 @query("base_array_roundtrip", "SELECT 0::BIGINT AS different")
 def _(spark, sf):
     blocks = filters.build_blocks(keys(spark, sf, "part"), BLK)
