@@ -226,10 +226,10 @@ def run_sql(rows: list[tuple], methods: tuple[str, ...] = ("ms", "mi", "rm"), se
 # Sequential experiments -------------------------------------------------------------------------------------------------
 
 
-def ordered_run(events: DataFrame, k: int = 5, gamma: float = 0.7, share: float = 1 / 3, seeds: tuple[int, ...] = SEEDS, methods: tuple[str, ...] = ("ms", "mi", "rm")) -> DataFrame:
+def ordered_run(events: DataFrame, k: int = 5, gamma: float = 0.7, share: float = 1 / 3, seeds: tuple[int, ...] = SEEDS, methods: tuple[str, ...] = ("ms", "mi", "rm", "rm_marked")) -> DataFrame:
     """Experiments with deletions: events has cfg, key, seq, w. Every method has m = n * k / gamma counters in all, n being the
     configuration's keys, cut into blocks of about BLOCK_KEYS keys, and a block of a run is walked alone in the order of
-    seq. Returns cfg, method, runs and the means over the seeds of the accuracy over the keys ever seen."""
+    seq; rm_marked has a marker of m bits on top, by which a key that has moved stays in the secondary. Returns cfg, method, runs and the means over the seeds of the accuracy over the keys ever seen."""
     size = events.groupBy(F.col("cfg").alias("_g")).agg(F.count_distinct("key").alias("n"))
     size = size.withColumn("blocks", F.greatest(F.lit(1), F.floor(F.col("n") / BLOCK_KEYS)).cast("long")).withColumn("m", F.ceil(F.col("n") * k / gamma / F.col("blocks")))
     seeded = F.explode(F.array(*[F.struct(F.lit(s).alias("seed"), F.lit(alphas(s)[MOST_K]).alias("a0")) for s in seeds])).alias("_r")
@@ -244,8 +244,8 @@ def ordered_run(events: DataFrame, k: int = 5, gamma: float = 0.7, share: float
         spots = lambda a, m: {v: sorted({int(m * (x * v - np.floor(x * v))) for x in a}) for v in keys}
         m2 = max(k, round(m * share))
         m1 = max(k, m - m2)
-        pm, p1, p2 = spots(a1, m), spots(a1, m1), spots(a2, m2)
-        ms, mi, one, two = [0] * m, [0] * m, [0] * m1, [0] * m2
+        pm, p1, p2, p3 = spots(a1, m), spots(a1, m1), spots(a2, m2), spots(alphas(seed + 900)[:k], m)
+        ms, mi, one, two, kept, marks = [0] * m, [0] * m, [0] * m1, [0] * m2, [0] * m2, [0] * m
         true: dict[int, int] = dict.fromkeys(keys, 0)
         for v, w in zip(pdf.key, pdf.w):
             true[v] += w
@@ -262,20 +262,28 @@ def ordered_run(events: DataFrame, k: int = 5, gamma: float = 0.7, share: float
                 one[i] += w
             cells = [one[i] for i in p1[v]]
             low = min(cells)
-            if cells.count(low) == 1:
-                held = min(two[i] for i in p2[v])
+            alone, marked = cells.count(low) == 1, all(marks[i] for i in p3[v])
+            for second, moves in ((two, alone), (kept, alone or marked)):
+                if not moves:
+                    continue
+                held = min(second[i] for i in p2[v])
                 if w > 0:
                     for i in p2[v]:
-                        two[i] += w if held else low
+                        second[i] += w if held else low
                 elif held:
                     for i in p2[v]:
-                        two[i] = max(0, two[i] + w)
+                        second[i] = max(0, second[i] + w)
+            if alone and w > 0:
+                for i in p3[v]:
+                    marks[i] = 1
         rows = []
         for v in keys:
             cells = [one[i] for i in p1[v]]
             low, other = min(cells), min(two[i] for i in p2[v])
             rm = low if cells.count(low) > 1 or not other else other
-            for method, est in (("ms", min(ms[i] for i in pm[v])), ("mi", min(mi[i] for i in pm[v])), ("rm", rm)):
+            marked, own = all(marks[i] for i in p3[v]), min(kept[i] for i in p2[v])
+            stays = min(low, own) if marked and own else low
+            for method, est in (("ms", min(ms[i] for i in pm[v])), ("mi", min(mi[i] for i in pm[v])), ("rm", rm), ("rm_marked", stays)):
                 if method in methods:
                     rows.append((cfg, seed, method, int(v), int(true[v]), int(est)))
         return pd.DataFrame(rows, columns=["cfg", "seed", "method", "key", "f", "est"])
