@@ -25,5 +25,8 @@ ORACLE_SQL = None
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = common.table(spark, sf_dir, "documents")
     for name, stage in STAGES[:-1]:
-        docs = common.materialize(stage(spark, docs, sf_dir), f"stage-{name}")
+        since, before = common.made(), docs
+        docs = common.settle(stage(spark, docs, sf_dir), f"stage-{name}", since)
+        if name != STAGES[0][0]:
+            common.drop_files(before)
     return STAGES[-1][1](spark, docs, sf_dir)
