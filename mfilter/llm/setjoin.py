@@ -28,7 +28,7 @@ from functools import reduce
 
 import numpy as np
 import pyarrow as pa
-import xxhash
+from pandas.util import hash_array
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -40,7 +40,7 @@ SIMILARITY = 0.8
 RECALL = 0.999
 TOKENS = 128
 #: Sets in a node that is not split further, depth of the paths, sets in a tile, shingles in a tile, rows in a task's bin.
-LEAF = 256
+LEAF = 1024
 DEPTH = 3
 TILE = 1024
 TILE_SHINGLES = 1 << 20
@@ -54,9 +54,6 @@ SALT = 16
 BROADCAST_ROWS = 2_000_000
 SEED = 7_919
 
-#: Words kept with their hashes in a worker, and the longest such word.
-CACHE_WORDS = 150_000
-CACHE_BYTES = 64
 _ODD = (np.random.default_rng(SEED).integers(0, 2**31, TOKENS, dtype=np.uint32) * np.uint32(2) + np.uint32(1))[:, None]
 _XOR = np.random.default_rng(SEED + 2).integers(0, 2**32, TOKENS, dtype=np.uint32)[:, None]
 _FACTORS = np.random.default_rng(SEED + 1).integers(0, 2**63, 64, dtype=np.uint64) * np.uint64(2) + np.uint64(1)
@@ -117,20 +114,12 @@ def rate_for(recall: float, depth: int, runs: int) -> float:
     return rate
 
 
-class Words(dict):
-    """Word, as bytes, to its hash. bytes.split() parts at the six characters of the contract and at no other."""
-
-    def __missing__(self, word: bytes) -> int:
-        value = xxhash.xxh64_intdigest(word)
-        if len(word) <= CACHE_BYTES:
-            if len(self) >= CACHE_WORDS:
-                self.clear()
-            self[word] = value
-        return value
-
-    def of(self, text: bytes | None) -> np.ndarray:
-        words = text.split() if text else ()
-        return np.fromiter(map(self.__getitem__, words), np.uint64, len(words))
+def word_hashes(text: bytes | None) -> np.ndarray:
+    """Hashes of the words. bytes.split() parts at the six characters of the contract and at no other."""
+    words = text.split() if text else ()
+    held = np.empty(len(words), object)
+    held[:] = words
+    return hash_array(held, categorize=False)
 
 
 def digest(hashes: np.ndarray) -> tuple[np.int64, np.int64]:
@@ -141,11 +130,10 @@ def digest(hashes: np.ndarray) -> tuple[np.int64, np.int64]:
 
 def _sketcher(size: int):
     def sketch(batches):
-        words = Words()
         for batch in common.slices(batches):
             counts, first, second, tokens, marks = [], [], [], [], []
             for text in batch.column("text").cast(pa.binary()):
-                h = shingles(words.of(text.as_py()), size)
+                h = shingles(word_hashes(text.as_py()), size)
                 token = tokens_of(h) if len(h) else np.zeros(0, TOKEN)
                 a, b = digest(h)
                 for column, value in zip((counts, first, second, tokens, marks), (len(h), a, b, token.tobytes(), token.astype("u1").tobytes())):
@@ -298,12 +286,12 @@ def _verifier(similarity: float, size: int):
     def verify(key: tuple[pa.Scalar, ...], group: pa.Table) -> pa.Table:
         names = ("component", "t0", "t1", "own", "cid", "size", "s1", "s2")
         comp, t0, t1, own, cid, copies, s1, s2 = (group.column(c).to_numpy() for c in names)
-        words, texts = Words(), group.column("text").cast(pa.binary())
+        texts = group.column("text").cast(pa.binary())
         order = np.lexsort((cid, t1, t0, comp))
         new = np.flatnonzero(np.r_[True, np.diff(comp[order]) != 0])
         out: tuple[list, list, list] = ([], [], [])
         for rows in np.split(order, new[1:]):
-            sets = [shingles(words.of(texts[int(i)].as_py()), size) for i in rows]
+            sets = [shingles(word_hashes(texts[int(i)].as_py()), size) for i in rows]
             # Rows that share an id: of each class one that has its text.
             own_text = [digest(s) == (s1[i], s2[i]) for s, i in zip(sets, rows)]
             _, once = np.unique(np.where(own_text, cid[rows], -1), return_index=True)
