@@ -2,7 +2,8 @@
 
 Features are the relative frequencies of hashed letter pairs and triples, with word ends, of the whole lowered text.
 One linear support vector machine per family (against the rest) picks the family; one per pair of its languages votes
-within it. The machines are fitted on the driver on a bounded sample of the labelled rows, at most SAMPLE per language.
+within it. The machines are fitted on the driver on a bounded sample of the labelled rows, about SAMPLE per language and
+SAMPLE_ROWS in all, which bounds the driver's memory at any number of languages.
 
 Defined cases: a null text, or one without a letter, is `und` with score 0, as is every text if no row is labelled;
 repeated rows are predicted alike; texts of any length are taken whole; an empty table gives no rows; extra columns
@@ -21,6 +22,7 @@ from pyspark.sql import functions as F
 from . import common
 
 SAMPLE = 300
+SAMPLE_ROWS = 12_000
 BUCKETS = 1 << 13
 UNKNOWN = "und"
 #: Language families by ISO 639-1 code; a code that is not listed is a family of its own.
@@ -60,7 +62,7 @@ def features(text: str, letters: np.ndarray) -> np.ndarray | None:
 def fit_machine(x: np.ndarray, y: np.ndarray, penalty: float = 1e-5, steps: int = 150) -> tuple[np.ndarray, float]:
     """Linear support vector machine by accelerated descent on the squared hinge loss; y is -1 or 1, classes balanced."""
     n, weight = len(y), np.where(y > 0, 0.5 / max(1, (y > 0).sum()), 0.5 / max(1, (y < 0).sum())).astype(np.float32)
-    bound = float((weight * ((x * x).sum(axis=1) + 1)).sum()) * 2 + penalty
+    bound = float((weight * (np.einsum("ij,ij->i", x, x) + 1)).sum()) * 2 + penalty
     w, v, b, c, t = np.zeros(x.shape[1], np.float32), np.zeros(x.shape[1], np.float32), 0.0, 0.0, 1.0
     for _ in range(steps):
         slack = np.maximum(0, 1 - y * (x @ v + c)) * weight * y
@@ -72,7 +74,8 @@ def fit_machine(x: np.ndarray, y: np.ndarray, penalty: float = 1e-5, steps: int
 
 
 class Model:
-    """languages; weights (buckets x machines) and biases; the machines: families first, then language pairs."""
+    """languages; weights (buckets x machines) and biases; the machines: families first, then language pairs. x, the
+    features, are scaled in place, so that the sample is held once."""
 
     def __init__(self, x: np.ndarray, langs: list[str]):
         self.languages = sorted(set(langs))
@@ -80,9 +83,14 @@ class Model:
         self.members = {f: [x for x in self.languages if family_of(x) == f] for f in self.families}
         of = np.array(langs)
         fam = np.array([family_of(x) for x in langs])
-        self.scale = np.sqrt(1e-6 + x.var(axis=0)).astype(np.float32) ** -1 if len(x) else None
-        x = x * self.scale if len(x) else x
-        x = x / max(1e-9, float(np.sqrt((x * x).sum(axis=1).mean()))) if len(x) else x
+        scale = np.ones(BUCKETS, np.float32)
+        if len(x):
+            mean = x.mean(axis=0)
+            scale = (1e-6 + np.maximum(0, np.einsum("ij,ij->j", x, x) / len(x) - mean * mean)).astype(np.float32) ** -0.5
+            x *= scale
+            size = max(1e-9, float(np.sqrt(np.einsum("ij,ij->", x, x) / len(x))))
+            x /= size
+            scale /= size
         self.rows: list[np.ndarray] = []
         self.bias: list[float] = []
         self.pairs: dict[tuple[str, str], int] = {}
@@ -92,24 +100,21 @@ class Model:
                 self.roots[f] = self._add(x, np.where(fam == f, 1, -1).astype(np.float32))
         for f in self.families:
             for a, b in combinations(self.members[f], 2):
-                own = (of == a) | (of == b)
-                self.pairs[a, b] = self._add(x[own], np.where(of[own] == a, 1, -1).astype(np.float32))
-        self.weights = np.stack(self.rows, axis=1) if self.rows else np.zeros((BUCKETS, 0), np.float32)
+                own = x[(of == a) | (of == b)]
+                norm = float(np.sqrt(np.einsum("ij,ij->", own, own) / len(own))) or 1.0
+                own /= norm
+                self.pairs[a, b] = self._add(own, np.where(of[(of == a) | (of == b)] == a, 1, -1).astype(np.float32), norm)
+        # The scaling of the features is folded into the weights.
+        self.weights = (np.stack(self.rows, axis=1) * scale[:, None]).astype(np.float32) if self.rows else np.zeros((BUCKETS, 0), np.float32)
         self.biases = np.array(self.bias)
         del self.rows, self.bias
 
-    def _add(self, x, y) -> int:
-        norm = float(np.sqrt((x * x).sum(axis=1).mean())) or 1.0
-        w, b = fit_machine(x / norm, y)
+    def _add(self, x, y, norm: float = 1.0) -> int:
+        w, b = fit_machine(x, y)
         self.rows.append(w / norm)
         self.bias.append(b)
         return len(self.rows) - 1
 
-    def finish(self, x: np.ndarray) -> None:
-        """Fold the scaling of the features into the weights."""
-        y = x * self.scale
-        self.weights = (self.weights * self.scale[:, None] / max(1e-9, float(np.sqrt((y * y).sum(axis=1).mean())))).astype(np.float32)
-
     def predict(self, buckets: np.ndarray | None) -> tuple[str, float]:
         if buckets is None or not self.languages:
             return UNKNOWN, 0.0
@@ -152,6 +157,7 @@ def fit(labelled: DataFrame, sample: int = SAMPLE) -> Model:
     labelled = labelled.where(F.col("lang").isNotNull() & (F.col("lang") != UNKNOWN) & F.col("text").isNotNull())
     counts = {r["lang"]: r["n"] for r in labelled.groupBy("lang").agg(F.count(F.lit(1)).alias("n")).collect()}
     place = F.pmod(F.xxhash64(F.coalesce(F.col("doc_id").cast("string"), F.lit(""))), F.lit(1 << 30))
+    sample = min(sample, max(1, SAMPLE_ROWS // max(1, len(counts))))
     share = F.lit(0)
     for lang, n in counts.items():
         share = F.when(F.col("lang") == lang, F.lit(int(min(1.0, sample / n) * (1 << 30)))).otherwise(share)
@@ -161,10 +167,7 @@ def fit(labelled: DataFrame, sample: int = SAMPLE) -> Model:
     x = np.zeros((len(found), BUCKETS), np.float32)
     for i, r in enumerate(found):
         x[i, np.frombuffer(r["at"], "<u2")] = np.frombuffer(r["freq"], "<f4")
-    model = Model(x, [r["lang"] for r in found])
-    if len(found):
-        model.finish(x)
-    return model
+    return Model(x, [r["lang"] for r in found])
 
 
 def _predictor(shared):
