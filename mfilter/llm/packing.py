@@ -13,6 +13,7 @@ from __future__ import annotations
 
 import heapq
 import re
+import struct
 import zlib
 from collections import defaultdict
 from collections.abc import Iterator
@@ -27,19 +28,23 @@ from . import common
 SEQUENCE = 4096
 END_ID = 2
 #: Words kept with their ids in a worker, and the longest such word.
-CACHE_WORDS = 150_000
+CACHE_WORDS = 400_000
 CACHE_CHARS = 64
 #: Rows of one length in a bucket of the ranking, about.
 BUCKET_ROWS = 50_000
 
 #: Separators of Python's split() that the tokenizer does not count as white space.
-_ODD = re.compile("[\x1c-\x1f]")
+_ODD = "\x1c\x1d\x1e\x1f"
 #: The tokenizer's splitting pattern, for words of Latin letters, where it means the same in this library,
 #: and the characters of such words: composed, with no letters or digits of other kinds.
 _PARTS = re.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[^\W\d_]+|\d|(?:[^\s\w]|_)+")
 _PLAIN = re.compile("[!-~\xa1-\xb1\xb4-\xb8\xba\xbb\xbf-\u012f\u0131-\u024f]*")
 
 
+def _packed(ids: list[int]) -> bytes:
+    return struct.pack(f"<{len(ids)}I", *ids)
+
+
 class _Ids(dict):
     """Word to its ids as little-endian bytes; the tokenizer drops white space, so words can be encoded one by one.
 
@@ -58,13 +63,13 @@ class _Ids(dict):
         self.bytes = {b: chr(b) for b in shown} | {b: chr(256 + i) for i, b in enumerate(rest)}
 
     def encode(self, text: str) -> bytes:
-        return np.array(self.tokenizer.encode(text, add_special_tokens=False).ids, "<u4").tobytes()
+        return _packed(self.tokenizer.encode(text, add_special_tokens=False).ids)
 
     def part(self, part: str) -> bytes:
         ids = self.parts.get(part)
         if ids is None:
             shown = part if part.isascii() else part.encode().decode("latin1").translate(self.bytes)
-            ids = np.array([t.id for t in self.merge(shown)], "<u4").tobytes()
+            ids = _packed([t.id for t in self.merge(shown)])
             if len(part) <= CACHE_CHARS:
                 if len(self.parts) >= CACHE_WORDS:
                     self.parts.clear()
@@ -72,7 +77,9 @@ class _Ids(dict):
         return ids
 
     def __missing__(self, word: str) -> bytes:
-        if _PLAIN.fullmatch(word) and "<|" not in word:
+        if word.isascii() and word.isalpha():
+            ids = self.part(word.lower())
+        elif _PLAIN.fullmatch(word) and "<|" not in word:
             ids = b"".join([self.part(p) for p in _PARTS.findall(word.lower())])
         else:
             ids = self.encode(word)
@@ -83,7 +90,7 @@ class _Ids(dict):
         return ids
 
     def document(self, text: str) -> bytes:
-        if _ODD.search(text):
+        if any(c in text for c in _ODD):
             return self.encode(text)
         return b"".join(map(self.__getitem__, text.split()))
 
@@ -92,7 +99,7 @@ def _cutter(path: str, sequence: int, end_id: int, with_ids: bool):
     def cut(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         words, end, step = _Ids(path), np.array([end_id], "<u4").tobytes(), 4 * sequence
         names = ["doc_id", "start", "length", "ids_crc32", "doc_tokens"] + ["ids"] * with_ids
-        for batch in common.slices(batches):
+        for batch in common.slices(batches, 2000):
             rows: tuple[list, ...] = tuple([] for _ in names)
             for doc, text in zip(batch.column(0).to_pylist(), batch.column(1)):
                 ids = words.document(text.as_py() or "") + end
