@@ -28,6 +28,11 @@ def bloom_error(n: int, k: int, m: int, exact: bool = False) -> float:
     return (1 - (1 - 1 / m) ** (k * n)) ** k if exact else (1 - math.exp(-n * k / m)) ** k
 
 
+def load_for_error(error: float, k: int) -> float:
+    """Load at which a key's estimate is too high with the given probability."""
+    return -math.log1p(-(error ** (1 / k)))
+
+
 def optimum_error(m: int, n: int) -> float:
     return 0.6185 ** (m / n)
 

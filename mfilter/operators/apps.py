@@ -216,11 +216,16 @@ def bucket_histogram(df: DataFrame, width: int, key: str = "key") -> DataFrame:
     return counts.join(mean, F.col("_b") == F.col("_k")).select("key", "f", "est")
 
 
+def range_nodes(df: DataFrame, levels: int, key: str = "key") -> DataFrame:
+    """The dyadic nodes of all levels of an integer key with their rows: key, f. The key of a node of level l is
+    l * 2^40 + (key >> l). Rows are summed per key before the levels."""
+    level = filters.key_counts(df, key).select(F.explode(F.sequence(F.lit(0), F.lit(levels - 1))).alias("_l"), F.col("key").alias("_v"), "f")
+    return filters.key_counts(level.select((F.col("_l").cast("long") * (1 << 40) + F.expr("shiftright(_v, _l)")).alias("key"), "f"), weight="f")
+
+
 def range_filters(df: DataFrame, params: FilterParams, levels: int, key: str = "key") -> DataFrame:
-    """One filter for all dyadic levels of an integer key: the key of level l is l * 2^40 + (key >> l)."""
-    level = df.select(F.explode(F.sequence(F.lit(0), F.lit(levels - 1))).alias("_l"), F.col(key).alias("_v"))
-    keyed = level.select((F.col("_l").cast("long") * (1 << 40) + F.expr("shiftright(_v, _l)")).alias("key"))
-    return filters.build(keyed, params)
+    """One filter for all dyadic levels of an integer key, whose range_nodes are its keys."""
+    return filters.build(range_nodes(df, levels, key), params, weight="f")
 
 
 def range_count(spark, cells: DataFrame, params: FilterParams, low: int, high: int, levels: int) -> DataFrame:

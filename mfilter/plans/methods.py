@@ -4,13 +4,14 @@ from __future__ import annotations
 
 import functools
 from collections.abc import Callable
+from dataclasses import replace
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..codec import packed, string_array
 from ..functions import codes
-from ..functions.params import FilterParams, bloom_error, optimum_error
+from ..functions.params import FilterParams, bloom_error, load_for_error, optimum_error
 from ..operators import apps, filters, ordered
 from ..sources import tables
 from . import measures, sql, sweeps
@@ -958,9 +959,11 @@ def _(spark, sf):
 
 @query("range_count_dyadic", "SELECT count(*) AS f, true AS not_below, true AS near FROM lineitem WHERE l_partkey BETWEEN 13 AND 97")
 def _(spark, sf):
-    """The exact count, whether the estimate is not below it, and whether it is at most a hundredth above."""
+    """The exact count, whether the estimate is not below it, and whether it is at most a hundredth above. The filter has
+    1 << 16 counters or more: a node of the range errs with a probability of one in a million, however many nodes there are."""
     df = keys(spark, sf, "part")
-    p = FilterParams(1 << 16, 5, family="xx")
+    p = FilterParams.for_load(apps.range_nodes(df, 12).count(), gamma=load_for_error(1e-6, 5), family="xx")
+    p = replace(p, m=max(1 << 16, p.m))
     est = apps.range_count(spark, apps.range_filters(df, p, 12), p, 13, 97, 12)
     exact = df.where("key BETWEEN 13 AND 97").agg(F.count(F.lit(1)).alias("f"))
     return est.crossJoin(exact).select("f", (F.col("est") >= F.col("f")).alias("not_below"), (F.col("est") <= 1.01 * F.col("f") + 1).alias("near"))
