@@ -1,11 +1,26 @@
 """Queries on tables with more keys than those of the smallest tables, and the shortened forms of walks against plain ones."""
 
+import pytest
 from pyspark.sql import functions as F
 
 from mfilter import catalogue
+from mfilter.plans import sweeps
 
 
 def test_range_count_is_near_with_many_parts(spark, tmp_path):
     spark.range(60_000).select((F.col("id") % 20_000).alias("l_partkey")).write.parquet(f"{tmp_path}/lineitem.parquet")
     row = catalogue.QUERIES["range_count_dyadic"](spark, str(tmp_path)).first()
     assert (row["f"], row["not_below"], row["near"]) == (255, True, True)
+
+
+@pytest.mark.parametrize("name", ["sweep_gamma_cust", "sweep_gamma_part", "sweep_k_part"])
+def test_sweeps_in_blocks_shuffle_keys_and_no_positions(spark, sf, name):
+    plan = catalogue.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and plan.count("Generate explode") <= 1
+
+
+def test_sweeps_in_blocks_equal_the_joined_form(spark, tmp_path):
+    spark.range(9_000).select((F.col("id") * F.col("id") % 3_500).alias("l_partkey")).write.parquet(f"{tmp_path}/lineitem.parquet")
+    rows = [(0, "part", 0.7, 5, 1 / 3, 0.0), (1, "part", 2.0, 7, 0.5, 0.5), (2, "part", 1.0, 1, 1 / 3, 0.0)]
+    ours, plain = (sorted(map(tuple, f(spark, str(tmp_path), rows).collect()), key=repr) for f in (sweeps.run, sweeps.run_joined))
+    assert len(ours) == 9 and ours == plain
