@@ -24,3 +24,16 @@ def test_sweeps_in_blocks_equal_the_joined_form(spark, tmp_path):
     rows = [(0, "part", 0.7, 5, 1 / 3, 0.0), (1, "part", 2.0, 7, 0.5, 0.5), (2, "part", 1.0, 1, 1 / 3, 0.0)]
     ours, plain = (sorted(map(tuple, f(spark, str(tmp_path), rows).collect()), key=repr) for f in (sweeps.run, sweeps.run_joined))
     assert len(ours) == 9 and ours == plain
+
+
+@pytest.mark.parametrize("name", ["table1_rows", "table2_rows"])
+def test_sweeps_without_blocks_shuffle_keys_and_no_positions(spark, sf, name):
+    plan = catalogue.QUERIES[name](spark, sf)._jdf.queryExecution().executedPlan().toString()
+    assert "Join" not in plan and plan.count("Generate explode") <= 1
+
+
+def test_sweeps_without_blocks_equal_the_joined_form(spark, tmp_path):
+    spark.range(9_000).select((F.col("id") * F.col("id") % 3_500).alias("l_partkey")).write.parquet(f"{tmp_path}/lineitem.parquet")
+    rows = [(0, "part", 0.7, 5, 0.5, 0.5), (1, "part", 2.0, 10, 0.5, 0.1)]
+    run = lambda most: sorted(map(tuple, sweeps.run(spark, str(tmp_path), rows, ("ms", "rm"), blocked=False, task_keys=most).collect()), key=repr)
+    assert len(run(0)) == 4 and run(0) == run(10_000)
