@@ -18,11 +18,15 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.params import FilterParams
+from ..operators import filters
+from ..sources import tables
 from .string_array import SlackArray, StringArrayIndex
 
 PACKED = "block_id long, base binary, base_bits long, c1 binary, c2 binary, codes binary, code_bits long, table binary, n_counters long"
 COLUMNS = [c.split()[0] for c in PACKED.split(", ")]
 GROUP, CHUNK = 128, 16
+#: Counters of a large block that are packed at once.
+SEGMENT = 1 << 20
 #: Types of the stored offsets: of groups, into the base and the codes; of chunks, likewise.
 C1, C2 = np.dtype(">u4"), np.dtype(">u2")
 
@@ -36,9 +40,9 @@ def read_bits(raw: bytes, at: int, n: int) -> int:
 
 def join_bits(values: list[int], lengths: list[int]) -> bytes:
     """The values' bits, each in its length, one after the other."""
-    out = np.zeros(sum(lengths), np.uint8)
-    ends = np.cumsum(lengths)
-    value, length = np.array(values, np.int64), np.array(lengths, np.int64)
+    value, length = np.asarray(values, np.int64), np.asarray(lengths, np.int64)
+    out = np.zeros(int(length.sum()), np.uint8)
+    ends = np.cumsum(length)
     for bit in range(int(length.max(initial=0))):  # the last bits of all values, those before them, and so on
         some = length > bit
         out[ends[some] - 1 - bit] = value[some] >> bit & 1
@@ -48,12 +52,17 @@ def join_bits(values: list[int], lengths: list[int]) -> bytes:
 def code_lengths(lengths: list[int]) -> dict[int, int]:
     """Length of the prefix code of each symbol, by the frequencies of the symbols."""
     seen, times = np.unique(lengths, return_counts=True)
-    if len(seen) == 1:
-        return {int(seen[0]): 1}
+    return depths(dict(zip(seen.tolist(), times.tolist())))
+
+
+def depths(times: dict[int, int]) -> dict[int, int]:
+    """The same from the frequencies."""
+    if len(times) == 1:
+        return dict.fromkeys(times, 1)
     order = count()
-    heap = [(int(n), next(order), [int(s)]) for s, n in zip(seen, times)]
+    heap = [(n, next(order), [s]) for s, n in sorted(times.items())]
     heapq.heapify(heap)
-    depth = dict.fromkeys(map(int, seen), 0)
+    depth = dict.fromkeys(sorted(times), 0)
     while len(heap) > 1:
         (n1, _, a), (n2, _, b) = heapq.heappop(heap), heapq.heappop(heap)
         for s in a + b:
@@ -72,20 +81,28 @@ def prefix_codes(depth: dict[int, int]) -> dict[int, tuple[int, int]]:
     return out
 
 
-def encode(cells) -> tuple:
-    """The stored columns of a block's counters, from base to n_counters."""
-    cells = [int(c) for c in cells]
-    lengths = [max(1, c.bit_length()) for c in cells]
-    depth = code_lengths(lengths)
-    code = prefix_codes(depth)
-    sizes = [code[n][1] for n in lengths]
+def bit_lengths(cells: np.ndarray) -> np.ndarray:
+    """Bits of the plain binary forms; at least one."""
+    return np.maximum(1, np.searchsorted(np.int64(1) << np.arange(63), cells, side="right"))
+
+
+def encode(cells, depth: dict[int, int] | None = None) -> tuple:
+    """The stored columns of a block's counters, from base to n_counters. depth: the lengths of the codes, if not those
+    that these counters give."""
+    cells = np.asarray(cells, np.int64)
+    lengths = bit_lengths(cells)
+    depth = depth or code_lengths(lengths)
+    number, size = np.zeros((2, max(depth) + 1), np.int64)
+    for n, (c, bits) in prefix_codes(depth).items():
+        number[n], size[n] = c, bits
+    sizes = size[lengths]
     starts = np.stack([np.r_[0, np.cumsum(x)[:-1]] for x in (lengths, sizes)], axis=1)
     groups = starts[::GROUP]
     chunks = starts[::CHUNK] - np.repeat(groups, GROUP // CHUNK, axis=0)[: len(starts[::CHUNK])]
     table = bytes(depth.get(n, 0) for n in range(max(depth) + 1))
     return (
-        join_bits(cells, lengths), sum(lengths), groups.astype(C1).tobytes(), chunks.astype(C2).tobytes(),
-        join_bits([code[n][0] for n in lengths], sizes), sum(sizes), table, len(cells),
+        join_bits(cells, lengths), int(lengths.sum()), groups.astype(C1).tobytes(), chunks.astype(C2).tobytes(),
+        join_bits(number[lengths], sizes), int(sizes.sum()), table, len(cells),
     )
 
 
@@ -131,6 +148,49 @@ def pack(blocks: DataFrame) -> DataFrame:
     return blocks.select("block_id", "cells").mapInPandas(run, PACKED)
 
 
+def pack_segments(df: DataFrame, params: FilterParams, key: str = "key", segment: int = SEGMENT) -> DataFrame:
+    """The stored form of a filter of one block of any size, PACKED with `segment`: a row per so many counters, a multiple of
+    GROUP, which hold offsets of their own. All are in the prefix code of the whole block, whose table the first row holds, so
+    that the components have the bits of the block packed as one row. Only the frequencies of the lengths reach the driver."""
+    if params.blocks != 1:
+        raise ValueError("the filter has blocks of its own")
+    spark, m = df.sparkSession, params.m
+    size = lambda i: min(segment, m - i * segment)
+
+    def fill(group: tuple, pdf: pd.DataFrame) -> pd.DataFrame:
+        cells = np.zeros(size(int(group[0])), np.int64)
+        np.add.at(cells, pdf["slot"].to_numpy(), pdf["w"].to_numpy())
+        width = next(w for w in (1, 2, 4, 8) if int(cells.max()) < 1 << (8 * w - 1))
+        return pd.DataFrame({"segment": [group[0]], "width": [width], "cells": [cells.astype(f"<i{width}").tobytes()]})
+
+    def lengths(batches):
+        for pdf in batches:
+            for width, raw in zip(pdf.width, pdf.cells):
+                seen, times = np.unique(bit_lengths(np.frombuffer(raw, f"<i{width}").astype(np.int64)), return_counts=True)
+                yield pd.DataFrame({"length": seen, "n": times})
+
+    rows = filters.spread(filters.key_counts(df, key), params)
+    rows = rows.select(F.floor(F.col("pos") / segment).cast("long").alias("segment"), (F.col("pos") % segment).alias("slot"), "w")
+    held = tables.written(rows.groupBy("segment").applyInPandas(fill, "segment long, width int, cells binary"))
+    times = {r["length"]: r["n"] for r in held.mapInPandas(lengths, "length int, n long").groupBy("length").agg(F.sum("n").alias("n")).collect()}
+    if not times:
+        return spark.createDataFrame([], f"segment long, {PACKED}")
+    if absent := m - sum(times.values()):  # segments without a key
+        times[1] = times.get(1, 0) + absent
+        every = spark.range(-(-m // segment)).select(F.col("id").alias("segment")).join(held.select("segment"), "segment", "left_anti")
+        held = held.unionByName(every.select("segment", F.lit(0).alias("width"), F.lit(b"").alias("cells")))
+    depth = depths(times)
+
+    def run(batches):
+        for pdf in batches:
+            for i, width, raw in zip(pdf.segment, pdf.width, pdf.cells):
+                cells = np.frombuffer(raw, f"<i{width}") if width else np.zeros(size(int(i)), np.int64)
+                row = dict(zip(COLUMNS, (0, *encode(cells, depth))))
+                yield pd.DataFrame([{"segment": i, **row, "table": b"" if i else row["table"]}])
+
+    return held.mapInPandas(run, f"segment long, {PACKED}")
+
+
 def unpack(packed: DataFrame) -> DataFrame:
     """Back to block_id, cells."""
 

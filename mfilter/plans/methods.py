@@ -649,7 +649,7 @@ def _(spark, sf):
 def _stored(spark, sf, name: str) -> DataFrame:
     df = keys(spark, sf, name)
     p = sized(df, name)
-    return packed.pack(filters.build_blocks(df, p))
+    return packed.pack_segments(df, p)
 
 
 @query("stored_bits", f"""SELECT * FROM (VALUES {', '.join(f"('{n}')" for n in ('line', 'odate', 'order', 'cust', 'part', 'user', 'supp', 'word'))}) v(key_set), (SELECT true AS below_fixed)""")

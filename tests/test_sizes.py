@@ -4,6 +4,9 @@ import pytest
 from pyspark.sql import functions as F
 
 from mfilter import catalogue
+from mfilter.codec import packed
+from mfilter.functions.params import FilterParams
+from mfilter.operators import filters
 from mfilter.plans import sweeps
 
 
@@ -37,3 +40,25 @@ def test_sweeps_without_blocks_equal_the_joined_form(spark, tmp_path):
     rows = [(0, "part", 0.7, 5, 0.5, 0.5), (1, "part", 2.0, 10, 0.5, 0.1)]
     run = lambda most: sorted(map(tuple, sweeps.run(spark, str(tmp_path), rows, ("ms", "rm"), blocked=False, task_keys=most).collect()), key=repr)
     assert len(run(0)) == 4 and run(0) == run(10_000)
+
+
+@pytest.mark.parametrize("segment", [128, 1024, 1 << 20])
+def test_packed_segments_have_the_bits_of_one_row(spark, segment):
+    df = spark.range(40_000).select((F.col("id") * F.col("id") % 997).alias("key"))
+    p = FilterParams.exactly_for(df)
+    parts = ["base_bits", "coarse_bits", "chunk_bits", "code_bits", "table_bits", "n_counters"]
+    sums = lambda x: x.agg(*[F.sum(c).alias(c) for c in parts]).first()
+    rows = packed.pack_segments(df, p, segment=segment)
+    assert sums(packed.stored_bits(rows)) == sums(packed.stored_bits(packed.pack(filters.build_blocks(df, p))))
+    held = sorted(rows.collect(), key=lambda r: r["segment"])
+    assert max(r["n_counters"] for r in held) <= segment
+    cells = [c for r in held for c in packed.Block(*[held[0]["table"] if n == "table" else r[n] for n in packed.COLUMNS[1:]]).all()]
+    assert cells == filters.build_blocks(df, p).first()["cells"]
+
+
+def test_packed_segments_of_few_keys_hold_the_empty_ones(spark):
+    df = spark.range(3).select(F.col("id").alias("key"))
+    p = FilterParams(5000, 2)
+    rows = packed.pack_segments(df, p, segment=128)
+    assert rows.count() == 40 and rows.agg(F.sum("n_counters")).first()[0] == 5000
+    assert packed.pack_segments(df.where("key < 0"), p, segment=128).count() == 0
