@@ -240,19 +240,22 @@ def estimate(probe: DataFrame, packed: DataFrame, params: FilterParams, key: str
     return asked.groupBy("block_id").cogroup(packed.groupBy("block_id")).applyInPandas(read, f"key {kind}, est long")
 
 
-def insert_with_slack(blocks: DataFrame, deltas: DataFrame, eps: float) -> DataFrame:
-    """Insertions and deletions in the blocks' arrays with slack. deltas: block_id, seq, slot, w. Returns block_id, cells (read
-    back from the bits), the pushes' number and total distance, the bits moved, and the refreshes."""
-    names = ["block_id", "cells", "pushes", "distance", "moved_bits", "refreshes"]
+def insert_with_slack(blocks: DataFrame, deltas: DataFrame, *eps: float) -> DataFrame:
+    """Insertions and deletions in the blocks' arrays with slack of every eps. deltas: block_id, seq, slot, w. Returns eps,
+    block_id, cells (read back from the bits), the pushes' number and total distance, the bits moved, and the refreshes."""
+    names = ["eps", "block_id", "cells", "pushes", "distance", "moved_bits", "refreshes"]
 
     def run(left: pd.DataFrame, right: pd.DataFrame) -> pd.DataFrame:
         if not len(left):
             return pd.DataFrame({c: [] for c in names})
-        a = SlackArray(left.iloc[0].cells, eps)
-        for slot, w in right.sort_values("seq", kind="stable")[["slot", "w"]].itertuples(index=False):
-            a.add(int(slot), int(w))
-        return pd.DataFrame([(left.iloc[0].block_id, a.counts(), len(a.pushes), sum(a.pushes), a.moved, a.refreshes)], columns=names)
+        order = np.argsort(right["seq"].to_numpy(), kind="stable")
+        slots, w, out = right["slot"].to_numpy()[order], right["w"].to_numpy()[order], []
+        for e in eps:
+            a = SlackArray(left.iloc[0].cells, e)
+            a.add_many(slots, w)
+            out.append((e, left.iloc[0].block_id, a.counts(), len(a.pushes), sum(a.pushes), a.moved, a.refreshes))
+        return pd.DataFrame(out, columns=names)
 
     return blocks.groupBy("block_id").cogroup(deltas.groupBy("block_id")).applyInPandas(
-        run, "block_id long, cells array<long>, pushes long, distance long, moved_bits long, refreshes long"
+        run, "eps double, block_id long, cells array<long>, pushes long, distance long, moved_bits long, refreshes long"
     )

@@ -689,14 +689,11 @@ def _slack_parts(spark, sf):
 def _(spark, sf):
     """Insertions and deletions in blocks with slack, by slack density."""
     blocks, deltas = _slack_parts(spark, sf)
-    out = []
-    for eps in (0.25, 0.5, 1.0):
-        mean = F.round(F.sum("distance") / F.greatest(F.sum("pushes"), F.lit(1)), 6)
-        out.append(packed.insert_with_slack(blocks, deltas, eps).agg(
-            F.lit(eps).alias("eps"), F.sum("pushes").alias("pushes"), mean.alias("mean_distance"), F.sum("moved_bits").alias("moved_bits"), F.sum("refreshes").alias("refreshes"),
-            (mean <= 2 / eps).alias("within_bound"),
-        ))
-    return functools.reduce(DataFrame.unionByName, out)
+    mean = F.round(F.sum("distance") / F.greatest(F.sum("pushes"), F.lit(1)), 6)
+    return packed.insert_with_slack(blocks, deltas, 0.25, 0.5, 1.0).groupBy("eps").agg(
+        F.sum("pushes").alias("pushes"), mean.alias("mean_distance"), F.sum("moved_bits").alias("moved_bits"), F.sum("refreshes").alias("refreshes"),
+        (mean <= 2 / F.col("eps")).alias("within_bound"),
+    )
 
 
 @query("slack_roundtrip", "SELECT 0::BIGINT AS different")

@@ -1,10 +1,12 @@
 """Queries on tables with more keys than those of the smallest tables, and the shortened forms of walks against plain ones."""
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 from mfilter import catalogue
 from mfilter.codec import packed
+from mfilter.codec.string_array import SlackArray
 from mfilter.functions.params import FilterParams
 from mfilter.operators import filters
 from mfilter.plans import sweeps
@@ -62,3 +64,25 @@ def test_packed_segments_of_few_keys_hold_the_empty_ones(spark):
     rows = packed.pack_segments(df, p, segment=128)
     assert rows.count() == 40 and rows.agg(F.sum("n_counters")).first()[0] == 5000
     assert packed.pack_segments(df.where("key < 0"), p, segment=128).count() == 0
+
+
+@pytest.mark.parametrize("eps", [0.25, 0.5, 1.0])
+@pytest.mark.parametrize("mixed", [False, True])
+def test_many_insertions_with_slack_equal_single_ones(eps, mixed):
+    rng = np.random.default_rng(5)
+    start, slots = rng.integers(0, 400, 256), rng.integers(0, 256, 8000)
+    w = np.where(rng.random(8000) < 0.12, -1, 1)
+    w = w * rng.integers(1, 4, 8000) if mixed else -np.sort(-w)
+    one, many = SlackArray(start, eps), SlackArray(start, eps)
+    for i, x in zip(slots.tolist(), w.tolist()):
+        one.add(i, x)
+    many.add_many(slots, w)
+    assert vars(one) == vars(many)
+
+
+def test_slack_spreads_once_for_many_insertions_that_need_no_room(monkeypatch):
+    array, done = SlackArray([1 << 20] * 1024, 0.5), []
+    spread = SlackArray._spread
+    monkeypatch.setattr(SlackArray, "_spread", lambda self, counters: (done.append(1), spread(self, counters)))
+    array.add_many(np.arange(100_000) % 1024, np.ones(100_000, np.int64))
+    assert len(done) < 100 < array.refreshes and array.counts()[0] == (1 << 20) + 98
