@@ -1023,32 +1023,42 @@ def _(spark, sf):
 _SKEWS = (0.0, 0.4, 0.8, 1.2, 1.6, 2.0)
 
 
-def _streams(spark, sf):
-    """cfg, key, o: the Zipf keys of lineitem in the order of a digest, then users by event and customers by order."""
-    df = tables.table(spark, sf, "lineitem").select(tables.line_digest().alias("d"))
-    u = tables.digits(F.col("d"), 1).cast("double") / 4294967296.0
-    every = [df.select(F.lit(i).alias("cfg"), tables.zipf_rank(u, t, 1000).alias("key"), F.conv(F.substring("d", 9, 10), 16, 10).cast("long").alias("o")) for i, t in enumerate(_SKEWS)]
+def _natural(spark, sf):
+    """cfg, key, o: users by event and customers by order."""
     natural = (("events", "user_id", "event_id"), ("orders", "o_custkey", "o_orderkey"))
-    every += [tables.table(spark, sf, t).select(F.lit(len(_SKEWS) + i).alias("cfg"), F.col(k).alias("key"), F.col(o).cast("long").alias("o")) for i, (t, k, o) in enumerate(natural)]
+    every = [tables.table(spark, sf, t).select(F.lit(len(_SKEWS) + i).alias("cfg"), F.col(k).alias("key"), F.col(o).cast("long").alias("o")) for i, (t, k, o) in enumerate(natural)]
     return functools.reduce(DataFrame.unionByName, every)
 
 
-def _phases(spark, sf):
-    """Five rounds of insertions, each followed by the deletion of all occurrences so far of one key in twenty."""
-    df = _streams(spark, sf).withColumn("phase", F.col("o") % 5)
+def _gone_after(key):
+    """The phase after which a key is deleted, if it is one of the five."""
+    return F.pmod(F.xxhash64(key), F.lit(20))
+
+
+def _phases(spark, sf, deletions=True):
+    """Five rounds of insertions, each followed by the deletion of all occurrences so far of one key in twenty: natural keys as
+    events, and the Zipf keys of lineitem in the order of a digest in pieces."""
+    df = _natural(spark, sf).withColumn("phase", F.col("o") % 5)
     ins = df.select("cfg", "key", (F.col("phase") * (1 << 42) + F.col("o")).alias("seq"), F.lit(1).alias("w"))
-    gone = df.withColumn("at", F.pmod(F.xxhash64("key"), F.lit(20))).where("at < 5 AND phase <= at")
-    return ins.unionByName(gone.select("cfg", "key", (F.col("at") * (1 << 42) + (1 << 41) + F.col("o")).alias("seq"), F.lit(-1).alias("w")))
+    gone = df.withColumn("at", _gone_after("key")).where("at < 5 AND phase <= at")
+    gone = gone.select("cfg", "key", (F.col("at") * (1 << 42) + (1 << 41) + F.col("o")).alias("seq"), F.lit(-1).alias("w"))
+    lines = tables.table(spark, sf, "lineitem").select(tables.line_digest().alias("d"))
+    lines = lines.select(F.conv(F.substring("d", 9, 10), 16, 10).cast("long").alias("o"), tables.digits(F.col("d"), 1).alias("u"))
+    zipf = {i: tables.zipf_rank(F.col("u").cast("double") / 4294967296.0, t, 1000) for i, t in enumerate(_SKEWS)}
+    pieces = sweeps.packed(lines, {i: (key, _gone_after(key)) for i, key in zipf.items()}, 5, deletions)
+    return ins.unionByName(gone) if deletions else ins, pieces
 
 
 @query("sweep_delete")
 def _(spark, sf):
-    return sweeps.ordered_run(_phases(spark, sf))
+    events, pieces = _phases(spark, sf)
+    return sweeps.ordered_run(events, pieces=pieces)
 
 
 @query("sweep_insert_order")
 def _(spark, sf):
-    return sweeps.ordered_run(_phases(spark, sf).where("w > 0"))
+    events, pieces = _phases(spark, sf, deletions=False)
+    return sweeps.ordered_run(events, pieces=pieces)
 
 
 @query("sweep_window")

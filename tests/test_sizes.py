@@ -9,7 +9,7 @@ from mfilter.codec import packed
 from mfilter.codec.string_array import SlackArray
 from mfilter.functions.params import FilterParams
 from mfilter.operators import filters
-from mfilter.plans import sweeps
+from mfilter.plans import sweeps, walks
 
 
 def test_range_count_is_near_with_many_parts(spark, tmp_path):
@@ -86,3 +86,41 @@ def test_slack_spreads_once_for_many_insertions_that_need_no_room(monkeypatch):
     monkeypatch.setattr(SlackArray, "_spread", lambda self, counters: (done.append(1), spread(self, counters)))
     array.add_many(np.arange(100_000) % 1024, np.ones(100_000, np.int64))
     assert len(done) < 100 < array.refreshes and array.counts()[0] == (1 << 20) + 98
+
+
+def _phased(rng, n, total, skew, share):
+    """Keys and weights of five rounds of insertions, after each of which some keys lose a share of their occurrences."""
+    p = np.arange(1, n + 1.0) ** -skew
+    key, w, held = [], [], np.zeros(0, np.int64)
+    for phase in range(5):
+        more = rng.choice(n, total // 5, p=p / p.sum()) + 1
+        held = rng.permutation(np.append(held, more))
+        out = np.flatnonzero(held % 7 == phase)
+        out = out[: int(len(out) * share)]
+        key += [more, held[out]]
+        w += [np.ones(len(more), np.int64), -np.ones(len(out), np.int64)]
+        held = np.delete(held, out)
+    return np.concatenate(key), np.concatenate(w)
+
+
+@pytest.mark.parametrize("chunk", [300, walks.CHUNK])
+@pytest.mark.parametrize(("n", "skew", "gamma", "share"), [(1000, 0.0, 0.7, 1), (1000, 0.8, 3.0, 0.5), (200, 2.0, 0.7, 1), (20, 1.6, 1.5, 0.5)])
+def test_walks_in_chunks_equal_those_one_by_one(monkeypatch, chunk, n, skew, gamma, share):
+    monkeypatch.setattr(walks, "CHUNK", chunk)
+    key, w = _phased(np.random.default_rng(n), n, 10_000, skew, share)
+    one, many = (f(key, w, 23, int(n * 5 / gamma), 5, 1 / 3) for f in (sweeps.walk_one_by_one, sweeps.walk_in_chunks))
+    assert {k: v.tolist() for k, v in one.items()} == {k: v.tolist() for k, v in many.items()}
+
+
+def test_packed_streams_equal_their_events_and_are_shuffled_once(spark):
+    draws = spark.range(20_000).select((F.xxhash64("id").bitwiseAND(F.lit((1 << 40) - 1))).alias("o"), (F.col("id") * F.col("id") % 977).alias("u"))
+    keys = {0: F.col("u") % 700 + 1, 1: F.floor(F.sqrt("u")).cast("long")}
+    after = lambda c: c % 20
+    pieces = sweeps.packed(draws, {i: (c, after(c)) for i, c in keys.items()}, 5, True)
+    assert pieces._jdf.queryExecution().executedPlan().toString().count("Exchange") == 1
+    rows = draws.select("o", (F.col("o") % 5).alias("phase"), F.explode(F.array(*[F.struct(F.lit(i).alias("cfg"), c.alias("key")) for i, c in keys.items()])).alias("x")).select("o", "phase", "x.*")
+    ins = rows.select("cfg", "key", (F.col("phase") * (1 << 42) + F.col("o")).alias("seq"), F.lit(1).alias("w"))
+    gone = rows.where((after(F.col("key")) < 5) & (F.col("phase") <= after(F.col("key"))))
+    events = ins.unionByName(gone.select("cfg", "key", (after(F.col("key")) * (1 << 42) + (1 << 41) + F.col("o")).alias("seq"), F.lit(-1).alias("w")))
+    got = lambda *a, **b: sorted(map(tuple, sweeps.ordered_run(*a, seeds=(11, 23), **b).collect()), key=repr)
+    assert len(got(events)) == 8 and got(events) == got(events.where("false"), pieces=pieces)
