@@ -70,7 +70,7 @@ class Walk:
 
     def _alone(self, e: np.ndarray, times: np.ndarray, w: int) -> tuple[np.ndarray, np.ndarray]:
         """For every event whether the least primary counter of its key stands alone just after it, and that least. A key with two
-        counters of its own has two equal least ones; only the counters of the others are followed."""
+        counters of its own has two equal least ones, its count; only the counters of the others (open) are followed."""
         p, size = self.places[1], len(self.one)
         users = np.bincount(p.ravel(), minlength=size)
         users[-1] = 0
@@ -85,10 +85,13 @@ class Walk:
         start = np.cumsum(np.bincount(c, minlength=size)) - np.bincount(c, minlength=size)
         vals = np.full(len(flat), BIG)
         vals[which] = self.one[c] + w * (np.arange(len(c)) - start[c] + 1)
-        vals = vals.reshape(len(e), -1)
-        low = vals.min(axis=1)
         self.one += w * self._sum(1, times, size)
-        return open_[e] & ((vals == low[:, None]).sum(axis=1) == 1), low
+        self.open, of = open_, np.flatnonzero(open_[e])
+        vals = np.ascontiguousarray(vals.reshape(len(e), -1)[of].T)
+        alone, low = np.zeros(len(e), bool), np.full(len(e), -1)
+        low[of] = least = vals.min(axis=0)
+        alone[of] = (vals == least).sum(axis=0) == 1
+        return alone, low
 
     def _insert(self, e: np.ndarray, times: np.ndarray, alone: np.ndarray, low: np.ndarray) -> None:
         self._increase(e, times)
@@ -119,7 +122,7 @@ class Walk:
         late = np.flatnonzero((add > 0) & ~there[p].all(axis=1))
         for v in late[np.argsort(first[late])].tolist():
             if not there[p[v]].all():
-                add[v] += low[first[v]] - 1
+                add[v] += (low[first[v]] if self.open[v] else self.net[v] + np.count_nonzero(e[: first[v] + 1] == v)) - 1
                 there[p[v]] = True
         second += self._sum(2, add, len(second))
         second[-1] = BIG

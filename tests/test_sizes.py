@@ -104,11 +104,11 @@ def _phased(rng, n, total, skew, share):
 
 
 @pytest.mark.parametrize("chunk", [300, walks.CHUNK])
-@pytest.mark.parametrize(("n", "skew", "gamma", "share"), [(1000, 0.0, 0.7, 1), (1000, 0.8, 3.0, 0.5), (200, 2.0, 0.7, 1), (20, 1.6, 1.5, 0.5)])
-def test_walks_in_chunks_equal_those_one_by_one(monkeypatch, chunk, n, skew, gamma, share):
+@pytest.mark.parametrize(("n", "skew", "gamma", "share", "k"), [(1000, 0.0, 0.7, 1, 5), (1000, 0.8, 3.0, 0.5, 5), (200, 2.0, 0.7, 1, 5), (20, 1.6, 1.5, 0.5, 5), (1000, 0.5, 0.7, 1, 2), (800, 0.5, 1.0, 0.5, 3)])
+def test_walks_in_chunks_equal_those_one_by_one(monkeypatch, chunk, n, skew, gamma, share, k):
     monkeypatch.setattr(walks, "CHUNK", chunk)
     key, w = _phased(np.random.default_rng(n), n, 10_000, skew, share)
-    one, many = (f(key, w, 23, int(n * 5 / gamma), 5, 1 / 3) for f in (sweeps.walk_one_by_one, sweeps.walk_in_chunks))
+    one, many = (f(key, w, 23, int(n * k / gamma), k, 1 / 3) for f in (sweeps.walk_one_by_one, sweeps.walk_in_chunks))
     assert {k: v.tolist() for k, v in one.items()} == {k: v.tolist() for k, v in many.items()}
 
 
